@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grammargraph.llm import line_dedup, packing, simhash
+from grammargraph.llm import line_dedup, line_rules, mixing, packing, simhash, tiff
 from grammargraph.llm.common import documents
 
 
@@ -19,6 +19,18 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.dedup_lines(documents(spark, sf_dir), full=False)
 
 
+def op4_entropy_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(documents(spark, sf_dir)).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op5_line_frequency_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_rules.judge(documents(spark, sf_dir)).drop("n_lost_words")
+
+
+def op8_tiff_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tiff.text_digests(documents(spark, sf_dir))
+
+
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
@@ -39,6 +51,9 @@ from marked group by doc_id
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_simhash_groups": op2_simhash_groups,
     "op3_line_dedup": op3_line_dedup,
+    "op4_entropy_mixing": op4_entropy_mixing,
+    "op5_line_frequency_rules": op5_line_frequency_rules,
+    "op8_tiff_media": op8_tiff_media,
     "op10_best_fit_packing": op10_best_fit_packing,
 }
 ORACLE_SQL: dict[str, str] = {"op3_line_dedup": OP3_SQL}
