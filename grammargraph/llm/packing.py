@@ -8,6 +8,8 @@ size depends on the window, not on the corpus. Pieces then look up their place b
 
 from __future__ import annotations
 
+import re
+import struct
 import zlib
 from collections import deque
 from collections.abc import Callable
@@ -22,7 +24,7 @@ from grammargraph.llm.common import cut
 WINDOW = 2048
 END_ID = 1
 #: Distinct words kept per Python worker.
-CACHE = 300_000
+CACHE = 400_000
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -31,30 +33,70 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return str(_tokenizer_assets.path(name))
 
 
+#: Parts of which the tokenizer's normaliser only lowers the case: printable ASCII and Latin-1 letters.
+_PLAIN = re.compile("[!-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+")
+#: The tokenizer's own word pattern, written for such parts in lower case. Fixed values of its file.
+_SPLIT = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\u00df-\u00f6\u00f8-\u00ff]+|[0-9]|[^a-z0-9\u00df-\u00f6\u00f8-\u00ff]+")
+
+
+def _byte_letters() -> dict[int, int]:
+    """Byte-level vocabularies spell a byte as its Latin-1 character if that is printable, the rest from U+0100 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: 256 + i for i, b in enumerate(hidden)}
+
+
 class WordEncoder:
-    """Ids of a text by a tokenizer that drops white space, so that space-separated parts are encoded apart and kept."""
+    """Ids of a text by a tokenizer that drops white space, so that space-separated parts are encoded apart and kept.
+
+    Plain parts are cut into the tokenizer's words and given to its model; all others take its whole encoder.
+    """
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known = Tokenizer.from_file(path), {}
+        self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
+        self.known: dict[bytes, bytes] = {}
+        self.words: dict[str, bytes] = {}
+        self.letters = _byte_letters()
 
     def __call__(self, text: bytes) -> bytes:
         """The ids as little-endian unsigned 32-bit numbers."""
-        words = text.split()
-        try:
-            return b"".join(map(self.known.__getitem__, words))
-        except KeyError:
-            distinct = dict.fromkeys(words)
-        ids = {w: self.known[w] for w in distinct if w in self.known}
-        new = [w for w in distinct if w not in ids]
-        made = self.tokenizer.encode_batch([w.decode("utf-8", "replace") for w in new], add_special_tokens=False)
-        fresh = {w: b"".join(i.to_bytes(4, "little") for i in e.ids) for w, e in zip(new, made)}
+        parts = (text if b"<|" in text else text.lower()).split()
         if len(self.known) > CACHE:
             self.known.clear()
-        self.known.update((w, x) for w, x in fresh.items() if len(w) <= 64)
-        ids.update(fresh)
-        return b"".join(map(ids.__getitem__, words))
+        if len(self.words) > CACHE:
+            self.words.clear()
+        known = self.known
+        found = list(map(known.get, parts))
+        if None in found:
+            for i, got in enumerate(found):
+                if got is None:
+                    part = parts[i]
+                    found[i] = got = known.get(part) or self.part(part)
+                    if len(part) <= 64:
+                        known[part] = got
+        return b"".join(found)
+
+    def part(self, part: bytes) -> bytes:
+        text = part.decode("utf-8", "replace")
+        if not _PLAIN.fullmatch(text) or "<|" in text:
+            return self.spelled(self.tokenizer.encode(text, add_special_tokens=False).ids)
+        out = []
+        for word in _SPLIT.findall(text.lower()):
+            got = self.words.get(word)
+            if got is None:
+                letters = word if word.isascii() else word.encode().decode("latin-1").translate(self.letters)
+                got = self.spelled([t.id for t in self.model.tokenize(letters)])
+                if len(word) <= 64:
+                    self.words[word] = got
+            out.append(got)
+        return out[0] if len(out) == 1 else b"".join(out)
+
+    @staticmethod
+    def spelled(ids: list[int]) -> bytes:
+        return struct.pack(f"<{len(ids)}I", *ids)
 
 
 _ENCODERS: dict[str, WordEncoder] = {}
