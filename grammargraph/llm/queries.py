@@ -6,10 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grammargraph.llm import line_dedup, line_rules, mixing, packing, simhash, tiff
+from grammargraph.llm import line_dedup, line_rules, mixing, packing, quality_crf, simhash, tiff
 from grammargraph.llm.common import documents
 
 
+def op1_crf_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    model = quality_crf.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    scored = quality_crf.classify(docs, model)
+    return scored.selectExpr("doc_id", "crc32(cast(doc_id as string)) % 5 = 0 as held_out", "score", "predicted", "n_lines", "n_good_lines")
+
+
 def op2_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = simhash.near_duplicate_groups(documents(spark, sf_dir), size=3)
     return groups.selectExpr("doc_id", "lpad(lower(hex(fp)), 16, '0') as fingerprint", "component_id")
@@ -49,6 +56,7 @@ from marked group by doc_id
 """
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_crf_quality": op1_crf_quality,
     "op2_simhash_groups": op2_simhash_groups,
     "op3_line_dedup": op3_line_dedup,
     "op4_entropy_mixing": op4_entropy_mixing,
