@@ -6,6 +6,8 @@ its host hold is removed; a document that loses most of itself, or keeps too lit
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -27,17 +29,30 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), SPACES + "+"), lambda w: w != "")
 
 
-def repeated_words(hashes: Column, window: int = WINDOW) -> Column:
-    """How many words lie in windows of so many words that occur twice or more; hashes has one hash per word."""
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value) with value computed once; an expression used inside a lambda is otherwise computed for each element."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def window_hashes(hashes: Column, window: int = WINDOW) -> Column:
+    """A hash of every run of window words, by its first word; hashes has one hash per word."""
     starts = F.sequence(F.lit(1), F.greatest(F.size(hashes) - (window - 1), F.lit(1)))
-    windows = F.transform(starts, lambda i: F.xxhash64(F.slice(hashes, i, window)))
-    sorted_ = F.array_sort(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
-    same = lambda arr, i, j: (j >= 0) & (j < F.size(arr)) & (F.get(arr, i)["h"] == F.get(arr, j)["h"])
-    twice = lambda arr: F.array_sort(F.transform(F.filter(F.transform(arr, lambda x, i: F.struct(x["i"].alias("i"), (same(arr, i, i - 1) | same(arr, i, i + 1)).alias("t"))), lambda x: x["t"]), lambda x: x["i"]))
-    covered = lambda at: F.aggregate(at, F.struct(F.lit(0).alias("n"), F.lit(-window).alias("last")), lambda acc, x: F.struct((acc["n"] + F.least(F.lit(window), x - acc["last"])).cast("int").alias("n"), x.alias("last")), lambda acc: acc["n"])
-    enough = F.size(hashes) > window
-    repeats = F.size(F.array_distinct(windows)) < F.size(windows)
-    return F.when(enough & repeats, covered(twice(sorted_))).otherwise(F.lit(0)).cast("long")
+    return F.transform(starts, lambda i: F.xxhash64(F.slice(hashes, i, window)))
+
+
+def covered_words(windows: Column, window: int = WINDOW) -> Column:
+    """How many words lie in windows whose hash occurs twice or more; windows must be a plain column."""
+
+    def places(ordered: Column) -> Column:
+        hash_at = lambda i: F.get(ordered, i)["h"]
+        twice = lambda i: ((i > 0) & (hash_at(i - 1) == hash_at(i))) | (F.coalesce(hash_at(i + 1) == hash_at(i), F.lit(False)))
+        return F.array_sort(F.transform(F.filter(ordered, lambda x, i: twice(i)), lambda x: x["i"]))
+
+    def total(at: Column) -> Column:
+        return F.aggregate(F.transform(at, lambda x, k: F.when(k == 0, F.lit(window)).otherwise(F.least(F.lit(window), x - F.get(at, k - 1)))), F.lit(0), lambda n, x: n + x)
+
+    ordered = F.array_sort(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
+    return _let(_let(ordered, places), total)
 
 
 def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
@@ -45,7 +60,8 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hos
     text = F.coalesce(F.col(text_col), F.lit(""))
     split = docs.select(F.col(id_col).alias("id"), F.col(host_col).cast("string").alias("host"), text.alias("t"))
     parts = split.withColumn("w", words_of(F.col("t"))).withColumn("l", F.filter(F.split("t", "\n"), lambda x: F.regexp_like(x, F.lit(WORD))))
-    hashed = parts.withColumn("h", F.transform("w", lambda x: F.xxhash64(x)))
+    hashed = parts.withColumn("h", F.transform("w", lambda x: F.xxhash64(x))).withColumn("win", window_hashes(F.col("h")))
+    repeats = (F.size("h") > WINDOW) & (F.size(F.array_distinct("win")) < F.size("win"))
     normal = lambda x: F.regexp_replace(F.regexp_replace(F.lower(x), r"\p{Nd}", "0"), SPACES + "+", " ")
     lines = F.transform("l", lambda x: F.struct(F.xxhash64(F.trim(normal(x))).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("n")))
     return hashed.select(
@@ -54,7 +70,7 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hos
         F.char_length(F.array_join("w", "")).cast("long").alias("word_chars"),
         F.regexp_count("t", F.lit(SYMBOLS)).cast("long").alias("n_symbols"),
         (F.size("l") - F.size(F.array_distinct("l"))).cast("long").alias("n_dup_lines"),
-        repeated_words(F.col("h")).alias("n_repeat_words"),
+        F.when(repeats, covered_words(F.col("win"))).otherwise(F.lit(0)).cast("long").alias("n_repeat_words"),
         lines.alias("lines"),
     )
 
