@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grammargraph.llm import line_dedup, line_rules, mixing, packing, quality_crf, simhash, tiff
+from grammargraph.llm import html_blocks, line_dedup, line_rules, mixing, packing, quality_crf, secrets, simhash, tiff
 from grammargraph.llm.common import documents
 
 
@@ -34,10 +34,18 @@ def op5_line_frequency_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_rules.judge(documents(spark, sf_dir)).drop("n_lost_words")
 
 
+def op7_block_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.extract(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
 def op8_tiff_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tiff.text_digests(documents(spark, sf_dir))
 
 
+def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.find_secrets(documents(spark, sf_dir))
+
+
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
@@ -61,7 +69,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_line_dedup": op3_line_dedup,
     "op4_entropy_mixing": op4_entropy_mixing,
     "op5_line_frequency_rules": op5_line_frequency_rules,
+    "op7_block_extraction": op7_block_extraction,
     "op8_tiff_media": op8_tiff_media,
+    "op9_secret_scan": op9_secret_scan,
     "op10_best_fit_packing": op10_best_fit_packing,
 }
 ORACLE_SQL: dict[str, str] = {"op3_line_dedup": OP3_SQL}
