@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from grammargraph.llm import html_blocks, line_dedup, line_rules, mixing, packing, quality_crf, secrets, simhash, tiff
+from grammargraph.llm import html_blocks, line_dedup, line_rules, mixing, packing, pii, quality_crf, secrets, simhash, tiff
 from grammargraph.llm.common import documents
 
 
@@ -34,6 +34,10 @@ def op5_line_frequency_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_rules.judge(documents(spark, sf_dir)).drop("n_lost_words")
 
 
+def op6_pii_bootstrap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find_personal_data(documents(spark, sf_dir))
+
+
 def op7_block_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_blocks.extract(spark.read.parquet(f"{sf_dir}/pages.parquet"))
 
@@ -69,6 +73,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_line_dedup": op3_line_dedup,
     "op4_entropy_mixing": op4_entropy_mixing,
     "op5_line_frequency_rules": op5_line_frequency_rules,
+    "op6_pii_bootstrap": op6_pii_bootstrap,
     "op7_block_extraction": op7_block_extraction,
     "op8_tiff_media": op8_tiff_media,
     "op9_secret_scan": op9_secret_scan,
