@@ -143,6 +143,15 @@ def _strip(doc: int, lines: list[bytes], at: np.ndarray, gone: np.ndarray, full:
     return (len(lines), len(drop), hashlib.sha256(kept).hexdigest(), *([kept.decode("utf-8", "replace")] if full else []))
 
 
+def _rows(batch: pa.RecordBatch, made: list[tuple], width: int, schema: pa.Schema) -> pa.RecordBatch:
+    """The id, what was made of each row, and the columns of batch that follow the first width ones."""
+    carried = [batch.column(i) for i in range(width, batch.num_columns)]
+    fields = list(schema)[1 : len(schema) - len(carried)]
+    columns = [pa.array(list(c), t.type) for c, t in zip(zip(*made), fields)] if made else [pa.array([], t.type) for t in fields]
+    kept = [c.cast(schema.field(len(schema) - len(carried) + i).type) for i, c in enumerate(carried)]
+    return pa.RecordBatch.from_arrays([batch.column(0), *columns, *kept], schema=schema)
+
+
 def _probe_all(blobs, shards: int, least: int, full: bool, schema: pa.Schema) -> Callable:
     def run(batches):
         arrays = {row["shard"]: Shard(row) for row in blobs.value}
@@ -158,8 +167,7 @@ def _probe_all(blobs, shards: int, least: int, full: bool, schema: pa.Schema) ->
                     owner[mine] = arrays[s].owner(h[mine], f[mine])
             bounds = np.cumsum([len(x[0]) for x in hashed])[:-1]
             made = [_strip(d, x, k[0], o < (NO_ID if d is None else d), full) for d, x, k, o in zip(ids, docs, hashed, np.split(owner, bounds))]
-            columns = [pa.array(list(c), t.type) for c, t in zip(zip(*made), list(schema)[1:])] if made else [pa.array([], t.type) for t in list(schema)[1:]]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], schema=schema)
+            yield _rows(batch, made, 2, schema)
 
     return run
 
@@ -201,24 +209,24 @@ def _probe_answers(least: int, full: bool, schema: pa.Schema) -> Callable:
                 at, h, f = line_hashes(lines, least)
                 drop = {(x["h"], x["f"]) for x in gone or []}
                 made.append(_strip(doc, lines, at, np.array([p in drop for p in zip(h.view(np.int64).tolist(), f.view(np.int64).tolist())], bool), full))
-            columns = [pa.array(list(c), t.type) for c, t in zip(zip(*made), list(schema)[1:])] if made else [pa.array([], t.type) for t in list(schema)[1:]]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], schema=schema)
+            yield _rows(batch, made, 3, schema)
 
     return run
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = 10, full: bool = True, max_broadcast: int = MAX_BROADCAST) -> DataFrame:
-    """(id, n_lines, n_dropped, kept_sha256[, kept]) per row: repeated lines stay in their smallest document only.
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = 10, full: bool = True, max_broadcast: int = MAX_BROADCAST, carry: str | None = None) -> DataFrame:
+    """(id, n_lines, n_dropped, kept_sha256[, kept][, carried]) per row: repeated lines stay in their smallest document only.
 
     A line's key is the line without white space at its ends, A-Z lower-cased; shorter keys always stay. A
     null or empty text is one empty line. Rows that repeat an id count as one document; a null id sorts last.
     Where the arrays exceed max_broadcast bytes, the documents' line hashes travel to the shards instead, in
-    salted streams that hold one shard at a time, and the answers come back by document.
+    salted streams that hold one shard at a time, and the answers come back by document. carry names a column of docs that is passed through.
     """
     id_type = docs.schema[id_col].dataType
     named = "n_lines long, n_dropped long, kept_sha256 string" + (", kept string" if full else "")
-    schema = T.StructType([T.StructField(id_col, T.LongType()), *T._parse_datatype_string(named).fields])
-    chosen = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("binary").alias("_bytes"))
+    extra = [T.StructField(carry, docs.schema[carry].dataType)] if carry else []
+    schema = T.StructType([T.StructField(id_col, T.LongType()), *T._parse_datatype_string(named).fields, *extra])
+    chosen = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("binary").alias("_bytes"), *([carry] if carry else []))
     repeated = cut(repeated_lines(docs, id_col, text_col, least))
     shards = max(1, -(-repeated.count() // KEYS_A_SHARD))
     blobs = cut(build_shards(repeated, shards))
@@ -231,7 +239,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         arrays = blobs.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1))))
         mixed = arrays.unionByName(asks, allowMissingColumns=True).repartition("shard", "salt").sortWithinPartitions("shard", "salt", F.col("sizes").isNull())
         gone = mixed.drop("salt").mapInArrow(_answer, "doc long, h long, f long").groupBy("doc").agg(F.collect_set(F.struct("h", "f")).alias("gone"))
-        joined = chosen.join(gone, F.coalesce(F.col(id_col), F.lit(NO_ID)) == F.col("doc"), "left").select(id_col, "_bytes", "gone")
+        joined = chosen.join(gone, F.coalesce(F.col(id_col), F.lit(NO_ID)) == F.col("doc"), "left").select(id_col, "_bytes", "gone", *([carry] if carry else []))
         out = joined.mapInArrow(_probe_answers(least, full, _arrow(schema)), schema)
     return out.withColumn(id_col, F.col(id_col).cast(id_type))
 

@@ -215,3 +215,17 @@ def classify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(score), pa.array((score >= accept).astype(np.int32)), pa.array(per_text.astype(np.int64)), pa.array(np.bincount(text, weights=good > 0.5, minlength=j - i).astype(np.int64))], names=[id_col, "score", "predicted", "n_lines", "n_good_lines"])
 
     return chosen.mapInArrow(run, schema)
+
+
+def keep_good(docs: DataFrame, model: Model, text_col: str = "text", accept: float = ACCEPT) -> DataFrame:
+    """The rows of docs, with all their columns, whose text scores accept or more. Nothing is shuffled."""
+    sent, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)
+
+    def run(batches):
+        for batch in batches:
+            texts = [(x or "").encode() for x in batch.column(at).to_pylist()]
+            for i, j in _chunks(texts):
+                score = scores(sent.value, texts[i:j])[0]
+                yield batch.slice(i, j - i).filter(pa.array(score >= accept))
+
+    return docs.mapInArrow(run, docs.schema)

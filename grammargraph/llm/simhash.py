@@ -108,3 +108,74 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id"
     groups = connected_components(links_within_two(distinct.where("node is not null")))
     named = distinct.join(groups, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return salted_lookup(marked, named, ["fp"], F.coalesce(F.col(id_col), F.lit(-1)), 8)
+
+
+#: Segments of two 64-bit fingerprints for similarity search: (word, first bit, bits).
+SEGMENTS = tuple((word, at, bits) for word in (0, 1) for at, bits in ((0, 21), (21, 21), (42, 22)))
+#: Pairs whose two fingerprints differ in more bits than this, of 128, are not looked at. At a similarity of
+#: 0.8 about 19 bits differ, at random 64; the distance lies 4 standard deviations from the former.
+FAR = 35
+
+
+def _pair_of_fingerprints(size: int):
+    def both(text: bytes) -> tuple:
+        hashes = shingle_hashes(text, size)
+        with np.errstate(over="ignore"):
+            other = (hashes ^ (hashes >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+            other = other ^ (other >> np.uint64(29))
+        return _signed(majority(hashes)), _signed(majority(other))
+
+    return lambda: both
+
+
+def _shingle_sets(size: int):
+    return lambda: lambda text: (np.unique(shingle_hashes(text, size)).view(np.int64).tolist(),)
+
+
+def segment_keys(words: list[Column]) -> Column:
+    """Keys of all segments, whole and under each one-bit wildcard. A wildcard key serves pairs that differ in that bit."""
+    keys = []
+    for n, (word, at, bits) in enumerate(SEGMENTS):
+        part = F.shiftrightunsigned(words[word], at).bitwiseAND(F.lit((1 << bits) - 1))
+        for bit in range(bits + 1):
+            kept = part if bit == bits else part.bitwiseAND(F.lit(((1 << bits) - 1) & ~(1 << bit)))
+            keys.append(kept.bitwiseOR(F.lit((n * 64 + bit) << 32).cast("long")))
+    return F.array(*keys)
+
+
+def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", pairwise: int = PAIRWISE) -> DataFrame:
+    """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
+
+    Candidates share one of six segments of a 128-bit fingerprint up to one bit; pairs with at most 11
+    differing bits always do. Candidates are compared by fingerprints, then exactly by their sets (Jaccard).
+    Equal fingerprints are one node; texts without words are alike. A key with more than pairwise
+    fingerprints is not expanded: its fingerprints are candidates of the smallest one at each of their
+    one-bit stars, in either word, so families of near copies stay together without all their pairs.
+    """
+    marked = cut(map_texts(docs, _pair_of_fingerprints(size), "f long, g long", (id_col,), text_col))
+    distinct = cut(marked.groupBy("f", "g").agg(F.min(id_col).alias("node")))
+    nodes = distinct.where("node is not null")
+    keyed = nodes.select("node", F.explode(segment_keys([F.col("f"), F.col("g")])).alias("key"))
+    counts = cut(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
+    normal = salted_lookup(keyed, counts.where(f"n <= {pairwise}").select("key"), ["key"], F.col("node"), 2)
+    together = normal.select("key", F.col("node").alias("a")).join(normal.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b").distinct()
+    full = salted_lookup(keyed, counts.where(f"n > {pairwise}").select("key"), ["key"], F.col("node"))
+    hot = cut(full.select("node").distinct().join(nodes, "node"))
+    starred = []
+    for word in ("f", "g"):
+        stars = hot.select("node", F.explode(one_bit_stars(F.col(word))).alias("star"))
+        centres = stars.groupBy("star").agg(F.min("node").alias("a"), F.count("*").alias("n")).where("n > 1").select("star", "a")
+        starred.append(salted_lookup(stars, centres, ["star"], F.col("node")).where("node <> a").select("a", F.col("node").alias("b")))
+    pairs = together.union(starred[0]).union(starred[1]).distinct()
+    first = nodes.select(F.col("node").alias("a"), F.col("f").alias("fa"), F.col("g").alias("ga"))
+    second = nodes.select(F.col("node").alias("b"), F.col("f").alias("fb"), F.col("g").alias("gb"))
+    near = cut(pairs.join(first, "a").join(second, "b").where(f"bit_count(fa ^ fb) + bit_count(ga ^ gb) <= {FAR}").select("a", "b"))
+    wanted = near.select(F.col("a").alias(id_col)).union(near.select("b")).distinct()
+    sets = cut(map_texts(docs.select(id_col, text_col).join(wanted, id_col, "left_semi"), _shingle_sets(size), "s array<bigint>", (id_col,), text_col)).dropDuplicates([id_col])
+    with_a = near.join(sets.select(F.col(id_col).alias("a"), F.col("s").alias("sa")), "a")
+    with_b = with_a.join(sets.select(F.col(id_col).alias("b"), F.col("s").alias("sb")), "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    alike = shared >= least * (F.size("sa") + F.size("sb") - shared)
+    groups = connected_components(cut(with_b.where(alike).select("a", "b")))
+    named = distinct.join(groups, "node", "left").select("f", "g", F.coalesce("component", "node").alias("component_id"))
+    return salted_lookup(marked, named, ["f", "g"], F.coalesce(F.col(id_col), F.lit(-1)), 8).drop("f", "g")
