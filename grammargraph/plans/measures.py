@@ -6,6 +6,8 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from grammargraph.functions import bits as bt
 from grammargraph.operators import codecs, ids, lists, measure, pieces, traverse
@@ -92,6 +94,7 @@ def side_by_side(built: DataFrame, named: dict[str, codecs.Codec], read: bool =
     spark = built.sparkSession
     names = spark.createDataFrame([(n,) for n in named], "variant string")
     dealt = built.select("node", F.col("syms").cast("array<bigint>").alias("syms")).crossJoin(F.broadcast(names))
+    schema = to_arrow_schema(T._parse_datatype_string(_ROW))
 
     def run(tab):
         import time
@@ -115,18 +118,11 @@ def side_by_side(built: DataFrame, named: dict[str, codecs.Codec], read: bool =
         total = sum(size.values())
         rest = total - size.get("dictionary", 0) - size.get("starts", 0)
         row = (name, m, total, total / m, rest, size.get("dictionary", 0), size.get("starts", 0), meta["c"], meta.get("dictionary", {}).get("rules", 0), kept["plain"] / m, kept["packed"] / m, meta.get("passes", 0), built_in, read_in if read else None, same)
-        return pa.table({f.split()[0]: [v] for f, v in zip(_ROW.split(", "), row)}, schema=_row_schema())
+        return pa.table({f.split()[0]: [v] for f, v in zip(_ROW.split(", "), row)}, schema=schema)
 
     return materialise(dealt.groupBy("variant").applyInArrow(run, _ROW))
 
 
-def _row_schema():
-    from pyspark.sql import types as T
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    return to_arrow_schema(T._parse_datatype_string(_ROW))
-
-
 def _g5(s: SparkSession, d: str) -> DataFrame:
     return adjacency(s, d, "g5")
 

@@ -13,14 +13,15 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from grammargraph.operators import codecs, lists, pieces
 from grammargraph.operators.components import materialise
 
-EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
+EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
 def events(spark: SparkSession, path: str, files_per_batch: int | None = None) -> DataFrame:
+    """A stream of the files at path, which may be a folder or a single file (the pattern stands for both)."""
     reader = spark.readStream.schema(EVENTS)
     if files_per_batch:
         reader = reader.option("maxFilesPerTrigger", files_per_batch)
-    return reader.parquet(path)
+    return reader.parquet(f"{path}*")
 
 
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
