@@ -110,72 +110,84 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id"
     return salted_lookup(marked, named, ["fp"], F.coalesce(F.col(id_col), F.lit(-1)), 8)
 
 
-#: Segments of two 64-bit fingerprints for similarity search: (word, first bit, bits).
-SEGMENTS = tuple((word, at, bits) for word in (0, 1) for at, bits in ((0, 21), (21, 21), (42, 22)))
-#: Pairs whose two fingerprints differ in more bits than this, of 128, are not looked at. At a similarity of
-#: 0.8 about 19 bits differ, at random 64; the distance lies 4 standard deviations from the former.
-FAR = 35
+#: Words of the fingerprint for similarity search, and how its 32 bytes form segments of four: row by row, then
+#: column-wise at two slants, so that every byte stands in three segments of different company.
+WORDS = 4
+SEGMENTS = tuple([(w, b), (w, b + 1), (w, b + 2), (w, b + 3)] for w in range(WORDS) for b in (0, 4)) + tuple([(w, (b + slant * w) % 8) for w in range(WORDS)] for slant in (1, 3) for b in range(8))
+#: Bits of a word in which a candidate pair may differ: about 10 do at a similarity of 0.8, 32 at random.
+FAR = 20
+_DEALT = 8
 
 
-def _pair_of_fingerprints(size: int):
-    def both(text: bytes) -> tuple:
-        hashes = shingle_hashes(text, size)
-        with np.errstate(over="ignore"):
-            other = (hashes ^ (hashes >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
-            other = other ^ (other >> np.uint64(29))
-        return _signed(majority(hashes)), _signed(majority(other))
+def _fingerprint_words(size: int):
+    def words(text: bytes) -> tuple:
+        mixed, out = shingle_hashes(text, size), []
+        for _ in range(WORDS):
+            out.append(_signed(majority(mixed)))
+            with np.errstate(over="ignore"):
+                mixed = (mixed ^ (mixed >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+                mixed = mixed ^ (mixed >> np.uint64(29))
+        return (out,)
 
-    return lambda: both
+    return lambda: words
 
 
 def _shingle_sets(size: int):
     return lambda: lambda text: (np.unique(shingle_hashes(text, size)).view(np.int64).tolist(),)
 
 
-def segment_keys(words: list[Column]) -> Column:
-    """Keys of all segments, whole and under each one-bit wildcard. A wildcard key serves pairs that differ in that bit."""
-    keys = []
-    for n, (word, at, bits) in enumerate(SEGMENTS):
-        part = F.shiftrightunsigned(words[word], at).bitwiseAND(F.lit((1 << bits) - 1))
-        for bit in range(bits + 1):
-            kept = part if bit == bits else part.bitwiseAND(F.lit(((1 << bits) - 1) & ~(1 << bit)))
-            keys.append(kept.bitwiseOR(F.lit((n * 64 + bit) << 32).cast("long")))
-    return F.array(*keys)
+def _keys(batches):
+    """Keys of all segments, each under every wildcard of one of its four bytes; one row per node and key."""
+    for batch in batches:
+        node, n = batch.column(0), batch.num_rows
+        words = np.array(batch.column(1).to_pylist(), np.int64).reshape(n, WORDS)
+        data = words.astype("<i8").view(np.uint8).reshape(n, WORDS, 8).astype(np.int64)
+        keys = []
+        for k, segment in enumerate(SEGMENTS):
+            for gone in range(4):
+                kept = [x for i, x in enumerate(segment) if i != gone]
+                keys.append(((k * 4 + gone) << 24) + sum(data[:, w, b] << 8 * place for place, (w, b) in enumerate(kept)))
+        every = np.arange(n).repeat(len(keys))
+        yield pa.RecordBatch.from_arrays([node.take(pa.array(every)), pa.array(words[every, 0]), pa.array(np.stack(keys, 1).ravel())], names=["node", "f", "key"])
 
 
-def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", pairwise: int = PAIRWISE) -> DataFrame:
-    """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
+def candidate_links(nodes: DataFrame) -> DataFrame:
+    """(a, b) among nodes(node, words): neighbours, by fingerprint, in the list of some key.
 
-    Candidates share one of six segments of a 128-bit fingerprint up to one bit; pairs with at most 11
-    differing bits always do. Candidates are compared by fingerprints, then exactly by their sets (Jaccard).
-    Equal fingerprints are one node; texts without words are alike. A key with more than pairwise
-    fingerprints is not expanded: its fingerprints are candidates of the smallest one at each of their
-    one-bit stars, in either word, so families of near copies stay together without all their pairs.
+    A list is first dealt into parts, each node there following the one before it, and the parts' heads follow
+    each other; so a key with two nodes gives their pair, a full one a chain and not all its pairs, and no
+    task holds a whole list but of heads.
     """
-    marked = cut(map_texts(docs, _pair_of_fingerprints(size), "f long, g long", (id_col,), text_col))
-    distinct = cut(marked.groupBy("f", "g").agg(F.min(id_col).alias("node")))
-    nodes = distinct.where("node is not null")
-    keyed = nodes.select("node", F.explode(segment_keys([F.col("f"), F.col("g")])).alias("key"))
-    counts = cut(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"))
-    normal = salted_lookup(keyed, counts.where(f"n <= {pairwise}").select("key"), ["key"], F.col("node"), 2)
-    together = normal.select("key", F.col("node").alias("a")).join(normal.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b").distinct()
-    full = salted_lookup(keyed, counts.where(f"n > {pairwise}").select("key"), ["key"], F.col("node"))
-    hot = cut(full.select("node").distinct().join(nodes, "node"))
-    starred = []
-    for word in ("f", "g"):
-        stars = hot.select("node", F.explode(one_bit_stars(F.col(word))).alias("star"))
-        centres = stars.groupBy("star").agg(F.min("node").alias("a"), F.count("*").alias("n")).where("n > 1").select("star", "a")
-        starred.append(salted_lookup(stars, centres, ["star"], F.col("node")).where("node <> a").select("a", F.col("node").alias("b")))
-    pairs = together.union(starred[0]).union(starred[1]).distinct()
-    first = nodes.select(F.col("node").alias("a"), F.col("f").alias("fa"), F.col("g").alias("ga"))
-    second = nodes.select(F.col("node").alias("b"), F.col("f").alias("fb"), F.col("g").alias("gb"))
-    near = cut(pairs.join(first, "a").join(second, "b").where(f"bit_count(fa ^ fb) + bit_count(ga ^ gb) <= {FAR}").select("a", "b"))
-    wanted = near.select(F.col("a").alias(id_col)).union(near.select("b")).distinct()
+    keyed = nodes.select("node", "words").mapInArrow(_keys, f"node {nodes.schema['node'].dataType.simpleString()}, f long, key long")
+    dealt = keyed.withColumn("part", F.pmod(F.xxhash64("node"), F.lit(_DEALT)))
+    chained = dealt.selectExpr("node", "f", "key", "lag(struct(node, f)) over (partition by key, part order by f, node) as before")
+    near = f"bit_count(f ^ before.f) <= {FAR}"
+    kept = chained.where(f"before is null or {near}").withColumn("head", F.col("before").isNull()).withColumn("at", F.expr("if(head, key, xxhash64(node))"))
+    heads = kept.selectExpr("node", "f", "coalesce(before, lag(struct(node, f)) over (partition by head, at order by f, node)) as before", "head")
+    return heads.where(f"before is not null and (not head or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").distinct()
+
+
+def similar_pairs(docs: DataFrame, links: DataFrame, size: int, least: float, id_col: str, text_col: str) -> DataFrame:
+    """The links (a, b) whose texts' sets of word runs have a Jaccard similarity of at least `least`."""
+    wanted = links.select(F.col("a").alias(id_col)).union(links.select("b")).distinct()
     sets = cut(map_texts(docs.select(id_col, text_col).join(wanted, id_col, "left_semi"), _shingle_sets(size), "s array<bigint>", (id_col,), text_col)).dropDuplicates([id_col])
-    with_a = near.join(sets.select(F.col(id_col).alias("a"), F.col("s").alias("sa")), "a")
+    with_a = links.join(sets.select(F.col(id_col).alias("a"), F.col("s").alias("sa")), "a")
     with_b = with_a.join(sets.select(F.col(id_col).alias("b"), F.col("s").alias("sb")), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
-    alike = shared >= least * (F.size("sa") + F.size("sb") - shared)
-    groups = connected_components(cut(with_b.where(alike).select("a", "b")))
-    named = distinct.join(groups, "node", "left").select("f", "g", F.coalesce("component", "node").alias("component_id"))
-    return salted_lookup(marked, named, ["f", "g"], F.coalesce(F.col(id_col), F.lit(-1)), 8).drop("f", "g")
+    return with_b.where(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+
+
+def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
+
+    A 256-bit fingerprint is cut into overlapping segments of four bytes. Two similar texts have a segment in
+    which all that differs lies in one byte; they meet under that byte's wildcard. Candidates that are near by
+    fingerprint are confirmed by their exact sets. Equal fingerprints are one node, so exact copies cost
+    nothing; texts without words are alike.
+    """
+    marked = cut(map_texts(docs, _fingerprint_words(size), "words array<bigint>", (id_col,), text_col).withColumn("print", F.xxhash64("words")))
+    distinct = cut(marked.groupBy("print", "words").agg(F.min(id_col).alias("node")))
+    links = cut(candidate_links(distinct.where("node is not null")))
+    groups = connected_components(cut(similar_pairs(docs, links, size, least, id_col, text_col)))
+    named = distinct.join(groups, "node", "left").select("print", F.coalesce("component", "node").alias("component_id"))
+    return salted_lookup(marked.drop("words"), named, ["print"], F.coalesce(F.col(id_col), F.lit(-1)), 8).drop("print")
