@@ -157,7 +157,7 @@ def scores(model: Model, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np
 
 
 #: Bytes of text that are scored in one go.
-_CHUNK = 8 << 20
+_CHUNK = 1 << 20
 
 
 def _chunks(texts: list[bytes]):
