@@ -21,15 +21,15 @@ def _customers(s: SparkSession, d: str) -> DataFrame:
     return graph(s, d, "g1").join(who, F.col("src") == F.col("c_custkey"))
 
 
-@query("rollup_degree", "select c_mktsegment as segment, c_nationkey as nation, count(*) as edges from {g1} join customer on src = c_custkey group by rollup (1, 2)")
+@query("rollup_degree", "select coalesce(c_mktsegment, 'all') as segment, coalesce(cast(c_nationkey as varchar), 'all') as nation, count(*) as edges from {g1} join customer on src = c_custkey group by rollup (c_mktsegment, c_nationkey)")
 def rollup_degree(s: SparkSession, d: str) -> DataFrame:
-    return _customers(s, d).rollup(F.col("c_mktsegment").alias("segment"), F.col("c_nationkey").alias("nation")).agg(F.count("*").alias("edges"))
+    return _customers(s, d).rollup(F.col("c_mktsegment").alias("segment"), F.col("c_nationkey").cast("string").alias("nation")).agg(F.count("*").alias("edges")).na.fill("all", ["segment", "nation"])
 
 
-@query("cube_events", "select event_type, cast(date_trunc('day', ts) as timestamp) as day, count(*) as events from events group by cube (1, 2)")
+@query("cube_events", "select coalesce(event_type, 'all') as event_type, coalesce(strftime(day, '%Y-%m-%d'), 'all') as day, count(*) as events from (select event_type, cast(ts as date) as day from events) group by cube (event_type, day)")
 def cube_events(s: SparkSession, d: str) -> DataFrame:
-    dated = table(s, d, "events", "event_type", "ts").select("event_type", F.date_trunc("day", "ts").alias("day"))
-    return dated.cube("event_type", "day").agg(F.count("*").alias("events"))
+    dated = table(s, d, "events", "event_type", "ts").select("event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"))
+    return dated.cube("event_type", "day").agg(F.count("*").alias("events")).na.fill("all", ["event_type", "day"])
 
 
 @query("grouping_sets_pages", f"select host, scheme, count(*) as links from (select lower(regexp_extract(url, '^[a-zA-Z]+://([^/?#:]*)', 1)) as host, regexp_extract(url, '^([a-zA-Z]+):', 1) as scheme from ({_LINKS})) group by grouping sets ((host), (scheme), ())")
@@ -154,11 +154,11 @@ def json_props(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "events", "event_type", "props").groupBy("event_type").agg(F.round(F.avg(F.get_json_object("props", "$.k").cast("double")), 6).alias("mean_k"))
 
 
-@query("date_slices", "select cast(date_trunc('month', o_orderdate) as timestamp) as month, count(*) as edges from (select distinct o_orderdate, o_custkey, l_partkey from orders join lineitem on o_orderkey = l_orderkey) group by 1")
+@query("date_slices", "select strftime(o_orderdate, '%Y-%m') as month, count(*) as edges from (select distinct o_orderdate, o_custkey, l_partkey from orders join lineitem on o_orderkey = l_orderkey) group by 1")
 def date_slices(s: SparkSession, d: str) -> DataFrame:
     items = table(s, d, "lineitem", "l_orderkey", "l_partkey")
     dated = table(s, d, "orders", "o_orderkey", "o_custkey", "o_orderdate").join(items, F.col("o_orderkey") == F.col("l_orderkey"))
-    return dated.select("o_orderdate", "o_custkey", "l_partkey").distinct().groupBy(F.date_trunc("month", "o_orderdate").alias("month")).agg(F.count("*").alias("edges"))
+    return dated.select("o_orderdate", "o_custkey", "l_partkey").distinct().groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count("*").alias("edges"))
 
 
 @query("pivot_degree", "select user_id, cast(coalesce(sum(case when event_type = 'click' then 1 end), 0) as bigint) as click, cast(coalesce(sum(case when event_type = 'purchase' then 1 end), 0) as bigint) as purchase from events group by user_id")
@@ -212,19 +212,19 @@ def _events(s: SparkSession, d: str) -> DataFrame:
 _SEEN = "(select max(ts) - interval 1 hour as mark from events)"
 
 
-@query("stream_windows_tumbling", f"select * from (select cast(time_bucket(interval 1 hour, ts) as timestamp) as start, event_type, count(*) as events from events group by 1, 2), {_SEEN} where start + interval 1 hour <= mark".replace("select * from (", "select start, event_type, events from (", 1))
+@query("stream_windows_tumbling", f"select * from (select cast(time_bucket(interval 1 hour, ts) as timestamp) as start, event_type, count(*) as events from events group by 1, 2), {_SEEN} where start + interval 1 hour <= mark".replace("select * from (", "select cast(floor(epoch(start)) as bigint) as start, event_type, events from (", 1))
 def stream_windows_tumbling(s: SparkSession, d: str) -> DataFrame:
-    return streams.run_to_end(streams.tumbling(_events(s, d)))
+    return streams.run_to_end(streams.tumbling(_events(s, d))).withColumn("start", F.col("start").cast("long"))
 
 
-@query("stream_windows_sliding", f"select start, event_type, events from (select cast(time_bucket(interval 30 minute, ts) - k * interval 30 minute as timestamp) as start, event_type, count(*) as events from events, (values (0), (1)) v(k) group by 1, 2), {_SEEN} where start + interval 1 hour <= mark")
+@query("stream_windows_sliding", f"select cast(floor(epoch(start)) as bigint) as start, event_type, events from (select cast(time_bucket(interval 30 minute, ts) - k * interval 30 minute as timestamp) as start, event_type, count(*) as events from events, (values (0), (1)) v(k) group by 1, 2), {_SEEN} where start + interval 1 hour <= mark")
 def stream_windows_sliding(s: SparkSession, d: str) -> DataFrame:
-    return streams.run_to_end(streams.tumbling(_events(s, d), slide="30 minutes"))
+    return streams.run_to_end(streams.tumbling(_events(s, d), slide="30 minutes")).withColumn("start", F.col("start").cast("long"))
 
 
-@query("stream_windows_session", f"select user_id, start, events from (select user_id, min(ts) as start, max(ts) + interval 30 minute as until, count(*) as events from (select *, sum(new) over (partition by user_id order by ts, event_id) as part from (select *, case when ts < lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minute then 0 else 1 end as new from events)) group by user_id, part), {_SEEN} where until <= mark")
+@query("stream_windows_session", f"select user_id, cast(floor(epoch(start)) as bigint) as start, events from (select user_id, min(ts) as start, max(ts) + interval 30 minute as until, count(*) as events from (select *, sum(new) over (partition by user_id order by ts, event_id) as part from (select *, case when ts < lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minute then 0 else 1 end as new from events)) group by user_id, part), {_SEEN} where until <= mark")
 def stream_windows_session(s: SparkSession, d: str) -> DataFrame:
-    return streams.run_to_end(streams.sessions(_events(s, d)))
+    return streams.run_to_end(streams.sessions(_events(s, d))).withColumn("start", F.col("start").cast("long"))
 
 
 @query("stream_transitions", "select user_id, prev_id, event_id from (select user_id, lag(event_id) over (partition by user_id order by ts, event_id) as prev_id, event_id from events) where prev_id is not null")
