@@ -21,7 +21,6 @@ MAX_SHARE = 0.005
 #: A document is depleted if its frequent lines hold more than this share of its words.
 MAX_LOST = 0.7
 MIN_WORDS = 20
-_NONE = F.lit(0).cast("long")
 
 
 def words_of(text: Column) -> Column:
@@ -62,7 +61,7 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hos
     parts = split.withColumn("w", words_of(F.col("t"))).withColumn("l", F.filter(F.split("t", "\n"), lambda x: F.regexp_like(x, F.lit(WORD))))
     hashed = parts.withColumn("h", F.transform("w", lambda x: F.xxhash64(x))).withColumn("win", window_hashes(F.col("h")))
     repeats = (F.size("h") > WINDOW) & (F.size(F.array_distinct("win")) < F.size("win"))
-    normal = lambda x: F.regexp_replace(F.regexp_replace(F.lower(x), r"\p{Nd}", "0"), SPACES + "+", " ")
+    normal = lambda x: F.regexp_replace(F.lower(x), SPACES + "+", " ")
     lines = F.transform("l", lambda x: F.struct(F.xxhash64(F.trim(normal(x))).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("n")))
     return hashed.select(
         "id", "host",
@@ -96,5 +95,5 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_
     lost = salted_lookup(rows.select("row", "k", "n"), frequent, ["k"], F.col("row")).groupBy("row").agg(F.sum("n").alias("lost"))
     base_failed = F.expr(f"n_words < {MIN_WORDS} or 100 * n_repeat_words > 30 * n_words")
     depleted = F.expr(f"lost > {MAX_LOST} * n_words or n_words - lost < {MIN_WORDS}")
-    judged = measured.drop("lines").join(lost, "row", "left").withColumn("lost", F.coalesce("lost", _NONE)).withColumn("base_failed", base_failed)
+    judged = measured.drop("lines").join(lost, "row", "left").withColumn("lost", F.coalesce("lost", F.lit(0).cast("long"))).withColumn("base_failed", base_failed)
     return judged.select(F.col("id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", F.col("lost").alias("n_lost_words"), (~F.col("base_failed") & ~depleted).alias("kept"))

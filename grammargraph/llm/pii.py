@@ -27,7 +27,7 @@ CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 #: A token that may be an identifier: has a digit, an at sign or a spelled-out one, and no more than so many characters.
-_CANDIDATE = re.compile(r"(?<!\S)(?:[A-Za-z0-9._%+-]+\s?[\[(]\s?at\s?[\])]\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+|(?=\S*[0-9@])\S{4,64}(?:\x20(?=[(0-9])[()0-9.-]{2,9}){0,4})")
+_CANDIDATE = re.compile(r"(?<!\S)(?:[A-Za-z0-9._%+-]+\s?[\[(]\s?at\s?[\])]\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+|(?=\S*[0-9@])\S{2,64}(?:\x20(?=[(0-9])[()0-9.-]{2,9}){0,4})")
 _EDGE = "\"'`.,;:!?()[]{}<>"
 _WORD_BEFORE = re.compile(r"\S+")
 #: Words of context on the left; the whole of them and the nearest one are patterns.

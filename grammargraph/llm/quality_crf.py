@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from grammargraph.llm.line_features import BINS, line_bins
+from grammargraph.llm.line_features import BINS, EDGES, line_bins
 
 #: Labelled documents that training reads at most, chosen by a hash of their id.
 TRAIN_DOCS = 8000
@@ -195,7 +195,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     rows = joined.select("_label", "_bytes").mapInArrow(_featured, "label int, bins binary, lengths binary").collect()
     rows.sort(key=lambda r: (r["label"], r["bins"], r["lengths"]))
     per_text = np.array([len(r["lengths"]) // 8 for r in rows], np.int64)
-    bins = np.frombuffer(b"".join(r["bins"] for r in rows), np.int16).reshape(int(per_text.sum()), -1)
+    bins = np.frombuffer(b"".join(r["bins"] for r in rows), np.int16).reshape(-1, len(EDGES))
     length = np.frombuffer(b"".join(r["lengths"] for r in rows), np.int64)
     return train(bins, length, per_text, np.array([r["label"] for r in rows], np.int64))
 
