@@ -66,3 +66,20 @@ def register(spark: SparkSession, packed=None) -> None:
                         yield (x,)
 
     spark.udtf.register("gg_neighbors", Neighbors)
+
+
+def register_rules(spark: SparkSession, compressed) -> None:
+    """Register gg_expand(sym), the symbols that a nonterminal of a Compressed graph stands for."""
+    from grammargraph.functions.flat import Flat, expand
+
+    rules = compressed.rules.orderBy("sym").select("left", "right").collect()
+    left, right = np.array([r[0] for r in rules], np.int64), np.array([r[1] for r in rules], np.int64)
+    first = compressed.first
+
+    @F.udtf(returnType="sym: bigint")
+    class Expand:
+        def eval(self, sym: int):
+            for x in expand(Flat.of([[sym]]), first, left, right).values.tolist() if sym is not None else ():
+                yield (x,)
+
+    spark.udtf.register("gg_expand", Expand)

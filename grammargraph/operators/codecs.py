@@ -6,6 +6,7 @@ Each codec encodes lists into arrays, counts its bits by component, and decodes
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 from dataclasses import asdict, dataclass
 from typing import Any
 
@@ -19,6 +20,13 @@ from grammargraph.operators import kernels, wavelet
 Arrays = dict[str, np.ndarray]
 
 
+def _once(arrays: Arrays, name: str, make: Callable[[], Any]) -> Any:
+    """Directories and dictionaries of an opened blob are derived at its first read and stay with its arrays."""
+    if name not in arrays:
+        arrays[name] = make()
+    return arrays[name]
+
+
 class Starts:
     """Where each list begins in a sequence of c symbols: pointers (all or every q-th), or two bit vectors."""
 
@@ -43,7 +51,8 @@ class Starts:
         """First symbol and number of symbols of the lists at the given places."""
         n, c, every = meta["n"], meta["c"], meta.get("every", 1)
         if "b1" in arrays:
-            filled, marks = bt.BitVector(arrays["b1"], n), bt.BitVector(arrays["b2"], c)
+            filled = _once(arrays, "_filled", lambda: bt.BitVector(arrays["b1"], n))
+            marks = _once(arrays, "_marks", lambda: bt.BitVector(arrays["b2"], c))
             some = filled.get(at)
             rank = filled.rank(at)
             first = np.where(some, marks.select(rank), 0)
@@ -191,7 +200,7 @@ class GrammarCodec:
             c = wavelet.Wavelet(meta["wavelet"], arrays).access(places)
         else:
             c = bt.unpack(arrays["sequence"], meta["width"], places)
-        left, right = Dictionary.pairs(meta["dictionary"], arrays, meta["first"])
+        left, right = _once(arrays, "_pairs", lambda: Dictionary.pairs(meta["dictionary"], arrays, meta["first"]))
         out = fl.expand(Flat(c, offsets), meta["first"], left, right)
         return fl.ungaps(out) if meta["gaps"] else out
 
@@ -431,6 +440,9 @@ class VirtualNodeCodec:
     hashes: int = 2
     zeta: int | None = None
     seed: int = 1
+    coding: str = "fixed"
+    sample: int | None = 32
+    noptrs: bool = False
 
     def mine(self, lists: Flat) -> tuple[list[list[int]], int]:
         """Rewritten lists with the virtual nodes' own lists behind them, and the first virtual id."""
@@ -485,12 +497,16 @@ class VirtualNodeCodec:
         rows, first = self.mine(lists)
         seqs = Flat.of(rows)
         width = bt.width_of(int(seqs.values.max(initial=0)))
-        starts, bits = Starts.encode(seqs.sizes, "pointers")
+        starts, bits = Starts.encode(seqs.sizes, "bitmaps" if self.noptrs else "pointers")
+        meta = {"n": len(rows), "real": len(lists.sizes), "c": len(seqs.values), "width": width, "first": first, "every": 1}
+        if self.coding == "wavelet":
+            tree = wavelet.build(seqs.values, self.sample)
+            return meta | {"wavelet": tree.meta}, tree.arrays | starts, {"lists": tree.bits()} | bits
         size = len(seqs.values) * width
         if self.zeta:
             # virtual ids come last in the rising rows, so gaps stay positive; a first value is coded as it is
             size = int(bt.zeta_length(fl.gaps(seqs).values + 1, self.zeta).sum())
-        return {"n": len(rows), "real": len(lists.sizes), "c": len(seqs.values), "width": width, "first": first, "every": 1}, {"sequence": bt.pack(seqs.values, width)} | starts, {"lists": size} | bits
+        return meta, {"sequence": bt.pack(seqs.values, width)} | starts, {"lists": size} | bits
 
     def read(self, meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
         out = self._rows(meta, arrays, at)
@@ -509,6 +525,8 @@ class VirtualNodeCodec:
     @staticmethod
     def _rows(meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
         places, offsets = _spread(*Starts.ranges(meta, arrays, at))
+        if "wavelet" in meta:
+            return Flat(wavelet.Wavelet(meta["wavelet"], arrays).access(places), offsets)
         return Flat(bt.unpack(arrays["sequence"], meta["width"], places), offsets)
 
 

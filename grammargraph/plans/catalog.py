@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grammargraph.operators import compress as gc
-from grammargraph.operators import ids, lists, measure, pieces, traverse
-from grammargraph.operators.codecs import Codec, CopyListCodec, GrammarCodec, LzCodec, PlainCodec, VirtualNodeCodec
+from grammargraph.operators import communities, ids, lists, pieces, shared, traverse
+from grammargraph.operators.codecs import Codec, GrammarCodec
 from grammargraph.operators.components import materialise
 from grammargraph.plans import variants
 from grammargraph.sources import graphs
@@ -215,7 +215,7 @@ CODECS: dict[str, Codec] = {
     "wavelet": GrammarCodec(gaps=True, coding="wavelet"), "wavelet_reorder_noptrs": GrammarCodec(reorder=True, noptrs=True, coding="wavelet", sample=8),
 }
 #: Codecs whose kernels walk lists symbol by symbol in Python are tried on the small graph.
-_SLOW = {"copylist", "copylist_unlimited", "vnodes", "vnodes_zeta", "exact", "serial", "serial_reorder"}
+_SLOW = {"vnodes_wavelet", "copylist", "copylist_unlimited", "vnodes", "vnodes_zeta", "exact", "serial", "serial_reorder"}
 for _name, _codec in CODECS.items():
     _on = "g5" if _name in _SLOW else "g2"
     query(f"roundtrip_{_name}_{_on}", f"select src, dst from {{{_on}}}")(lambda s, d, c=_codec, g=_on: pieces.edges(_pack(s, d, g, c)))
@@ -244,6 +244,12 @@ def roundtrip_tokens_q1(s: SparkSession, d: str) -> DataFrame:
     return gc.expand(gc.compress(graphs.q1(s, d), k=2000, max_passes=4)).select("node", F.posexplode("syms").alias("pos", "sym"))
 
 
+@query("roundtrip_shared_rules_g1", "select src, dst from {g1}")
+def roundtrip_shared_rules_g1(s: SparkSession, d: str) -> DataFrame:
+    built = materialise(adjacency(s, d, "g1"))
+    return shared.edges(shared.pack(built, GrammarCodec(cdict=True, noptrs=True), pieces.cut(built, 8000), most=500))
+
+
 # Lookup -----------------------------------------------------------------------------------------------------
 def _packed_g1(s: SparkSession, d: str) -> pieces.Packed:
     return _pack(s, d, "g1", CODECS["gaps_cdict_noptrs"], 8000)
@@ -339,6 +345,21 @@ def scc_g5(s: SparkSession, d: str) -> DataFrame:
     return traverse.scc(graph(s, d, "g5"))
 
 
+@query("communities_g5")
+def communities_g5(s: SparkSession, d: str) -> DataFrame:
+    return communities.labels(graph(s, d, "g5"))
+
+
+_PART = "(select src, dst, cast(src // 20 as int) as p, cast(dst // 20 as int) as q from {g5})"
+
+
+@query("external_share_g5", f"select count(*) as edges, cast(sum(cast(p <> q as int)) as bigint) as outside, round(avg(cast(p <> q as int)), 6) as share from {_PART}")
+def external_share_g5(s: SparkSession, d: str) -> DataFrame:
+    edges = materialise(graph(s, d, "g5"))
+    cut = edges.select((F.col("src") - F.col("src") % 20).alias("first_node")).distinct().withColumn("piece", (F.col("first_node") / 20).cast("int"))
+    return communities.external_share(edges, cut).select("edges", "outside", F.round("share", 6).alias("share"))
+
+
 @query("dfs_g5")
 def dfs_g5(s: SparkSession, d: str) -> DataFrame:
     return traverse.dfs(_pack(s, d, "g5", CODECS["gaps_cdict_noptrs"], 2000))

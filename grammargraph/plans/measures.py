@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 
+from dataclasses import astuple
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,11 +12,11 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from grammargraph.functions import bits as bt
-from grammargraph.operators import codecs, ids, lists, measure, pieces, traverse
+from grammargraph.operators import codecs, communities, ids, lists, measure, pieces, traverse
 from grammargraph.operators import compress as gc
 from grammargraph.operators.codecs import GrammarCodec
 from grammargraph.operators.components import materialise
-from grammargraph.plans import variants
+from grammargraph.plans import budget, variants
 from grammargraph.plans.catalog import _GAPS, _LINKS, EDGES, adjacency, graph, query
 from grammargraph.sources.tables import links, table
 
@@ -142,7 +144,7 @@ def variants_access(s: SparkSession, d: str) -> DataFrame:
 def integers_kept(s: SparkSession, d: str) -> DataFrame:
     g = variants.grid()
     named = {"gaps": g["gaps"], "reorder": g["reorder"], "vnodes": variants.baselines()["vnodes"]}
-    return _union([side_by_side(adjacency(s, d, n), named, False).select(F.lit(n).alias("graph"), "variant", "plain_integers", "packed_integers") for n in ("g3", "g5")])
+    return _union([side_by_side(adjacency(s, d, n), named, False).select(F.lit(n).alias("graph"), "variant", "plain_integers", "packed_integers", ((F.col("sequence_bits") + F.col("dictionary_bits")) / (32 * F.col("edges"))).alias("width_aware")) for n in ("g3", "g5")])
 
 
 @query("sweep_k")
@@ -227,6 +229,21 @@ def compare_plain_g1(s: SparkSession, d: str) -> DataFrame:
     return measure.compare(small, plain)
 
 
+@query("community_cut_g5")
+def community_cut_g5(s: SparkSession, d: str) -> DataFrame:
+    """Links that leave their piece when nine pieces are cut by id, and after ordering nodes by community."""
+    edges = materialise(graph(s, d, "g5"))
+    named = materialise(ids.relabel(edges, communities.order(edges)))
+    most = max(1, edges.count() // 9)
+    return _union([communities.external_share(e, pieces.cut(lists.build(e), most)).withColumn("order", F.lit(n)) for n, e in (("by id", edges), ("by community", named))])
+
+
+@query("budget_100tb")
+def budget_100tb(s: SparkSession, d: str) -> DataFrame:
+    rows = [(m, *astuple(budget.plan(m))) for m in (10**8, 10**10, 10**12, 6_250_000_000_000)]
+    return s.createDataFrame(rows, "edges long, strategy string, piece_edges long, pieces long, max_rules long, offsets_bytes long, shuffle_bytes long")
+
+
 @query("order_effect")
 def order_effect(s: SparkSession, d: str) -> DataFrame:
     """Bits per edge under natural, hashed and similarity order of the nodes, with and without gaps."""

@@ -32,4 +32,4 @@ def evaluated(k: int = 10_000) -> dict[str, Codec]:
 
 
 def baselines(ids: int | None = None) -> dict[str, Codec]:
-    return {"plain": PlainCodec(), "compact": PlainCodec(True, ids), "copylist": CopyListCodec(), "copylist_unlimited": CopyListCodec(max_chain=None), "vnodes": VirtualNodeCodec(), "vnodes_zeta": VirtualNodeCodec(zeta=3)}
+    return {"plain": PlainCodec(), "compact": PlainCodec(True, ids), "copylist": CopyListCodec(), "copylist_unlimited": CopyListCodec(max_chain=None), "vnodes": VirtualNodeCodec(), "vnodes_zeta": VirtualNodeCodec(zeta=3), "vnodes_wavelet": VirtualNodeCodec(coding="wavelet", noptrs=True)}

@@ -16,7 +16,7 @@ from grammargraph.plans import variants
 
 ALL = [GrammarCodec(gaps=o == "g", reorder=o == "r", cdict=c, noptrs=p, dictionary=d, coding=w, every=e, k=30) for o, c, p, d, w, e in product(" gr", (False, True), (False, True), ("forest", "pairs"), ("fixed", "wavelet"), (1, 4))]
 ALL += [GrammarCodec(kernel="exact"), GrammarCodec(kernel="serial", gaps=True), *(LzCodec(g, p, m) for g, p, m in product((False, True), (False, True), (None, 5)))]
-ALL += [PlainCodec(), PlainCodec(True, 60), CopyListCodec(), CopyListCodec(window=3, max_chain=None), VirtualNodeCodec(), VirtualNodeCodec(zeta=3)]
+ALL += [PlainCodec(), PlainCodec(True, 60), CopyListCodec(), CopyListCodec(window=3, max_chain=None), VirtualNodeCodec(), VirtualNodeCodec(zeta=3), VirtualNodeCodec(coding="wavelet", noptrs=True)]
 
 
 def similar_lists(seed: int) -> list[list[int]]:
@@ -41,7 +41,7 @@ def test_round_trips(seed):
 @pytest.mark.parametrize("lists", [[[]], [[], []], [[0]], [[5]], [[1, 2], [1, 2], [1, 2]], [[2**40, 2**41], [2**40, 2**41]]])
 def test_edge_cases(lists):
     for codec in ALL:
-        if isinstance(codec, GrammarCodec) and codec.coding == "wavelet" and not any(lists):
+        if getattr(codec, "coding", "") == "wavelet" and not any(lists):
             continue
         meta, arrays = bt.load(codecs.to_blob(codec, Flat.of(lists))[0])
         assert fl.sorted_lists(codec.read(meta, arrays, np.arange(len(lists)))).lists() == lists, codec
