@@ -159,12 +159,13 @@ def candidate_links(nodes: DataFrame) -> DataFrame:
     task holds a whole list but of heads.
     """
     keyed = nodes.select("node", "words").mapInArrow(_keys, f"node {nodes.schema['node'].dataType.simpleString()}, f long, key long")
-    dealt = keyed.withColumn("part", F.pmod(F.xxhash64("node"), F.lit(_DEALT)))
-    chained = dealt.selectExpr("node", "f", "key", "lag(struct(node, f)) over (partition by key, part order by f, node) as before")
+    dealt = keyed.select("node", "f", (F.col("key") * _DEALT + F.pmod(F.xxhash64("node"), F.lit(_DEALT))).alias("part"))
+    chained = dealt.selectExpr("node", "f", "part", "lag(struct(node, f)) over (partition by part order by f, node) as before")
     near = f"bit_count(f ^ before.f) <= {FAR}"
-    kept = chained.where(f"before is null or {near}").withColumn("head", F.col("before").isNull()).withColumn("at", F.expr("if(head, key, xxhash64(node))"))
-    heads = kept.selectExpr("node", "f", "coalesce(before, lag(struct(node, f)) over (partition by head, at order by f, node)) as before", "head")
-    return heads.where(f"before is not null and (not head or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").distinct()
+    # heads meet under their key; links already found stay apart, under negative numbers of their own
+    kept = chained.where(f"before is null or {near}").selectExpr("node", "f", "before", f"if(before is null, part div {_DEALT}, -1 - abs(xxhash64(node) div 2)) as at")
+    heads = kept.selectExpr("node", "f", "coalesce(before, lag(struct(node, f)) over (partition by at order by f, node)) as before", "at")
+    return heads.where(f"before is not null and (at < 0 or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").distinct()
 
 
 def similar_pairs(docs: DataFrame, links: DataFrame, size: int, least: float, id_col: str, text_col: str) -> DataFrame:
