@@ -93,6 +93,22 @@ class Packed:
 _BLOB = "piece int, first_node long, last_node long, nodes array<long>, lists long, edges long, blob binary, bits map<string,long>, meta string"
 
 
+def _with_piece(rows: DataFrame, pieces: DataFrame) -> DataFrame:
+    """rows(node, syms) with their piece, found in the broadcast table of first nodes; nothing is shuffled."""
+    first = sorted((r["first_node"], r["piece"]) for r in pieces.select("first_node", "piece").collect())
+    sent = rows.sparkSession.sparkContext.broadcast((np.array([f for f, _ in first], np.int64), np.array([p for _, p in first], np.int32)))
+
+    def run(batches):
+        starts, names = sent.value
+        for batch in batches:
+            at = np.searchsorted(starts, batch.column(0).to_numpy(), "right") - 1
+            ok = at >= 0
+            out = batch.filter(pa.array(ok))
+            yield pa.RecordBatch.from_arrays([*out.columns, pa.array(names[at[ok]] if len(names) else np.empty(0, np.int32))], names=["node", "syms", "piece"])
+
+    return rows.select("node", "syms").mapInArrow(run, "node long, syms array<bigint>, piece int")
+
+
 def _encode(codec: codecs.Codec):
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("node").combine_chunks()
@@ -113,7 +129,7 @@ def pack(lists: DataFrame, codec: codecs.Codec, pieces: DataFrame | None = None)
     if pieces is None:
         dealt = rows.withColumn("piece", F.lit(0))
     else:
-        dealt = rows.join(locate(rows.select("node"), pieces).select("node", "piece"), "node")
+        dealt = _with_piece(rows, pieces)
     return Packed(materialise(dealt.groupBy("piece").applyInArrow(_encode(codec), _BLOB)), codec)
 
 

@@ -35,7 +35,8 @@ def bfs(neighbors: Neighbors, sources: DataFrame, max_depth: int | None = None)
         depth += 1
         found = neighbors(level).select(F.col("nbr").alias("node")).distinct()
         level = materialise(found.join(seen, "node", "left_anti").withColumn("depth", F.lit(depth)))
-        seen = materialise(seen.union(level))
+        # levels are written once; on long paths they are put together now and then, so that plans stay small
+        seen = seen.union(level) if depth % 16 else materialise(seen.union(level))
     return seen
 
 
@@ -86,11 +87,12 @@ def scc(edges: DataFrame) -> DataFrame:
         colored = pairs.join(color.select(F.col("node").alias("src"), F.col("color").alias("c")), "src").join(color.select(F.col("node").alias("dst"), F.col("color").alias("d")), "dst").where("c = d")
         back = materialise(colored.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
         found = materialise(color.where("node = color"))
-        level = found
+        level, rounds = found, 0
         while not level.isEmpty():
             more = back.join(level.select(F.col("node").alias("src"), "color"), "src").select(F.col("dst").alias("node"), "color").distinct()
             level = materialise(more.join(found, "node", "left_anti"))
-            found = materialise(found.union(level))
+            rounds += 1
+            found = found.union(level) if rounds % 16 else materialise(found.union(level))
         done.append(found.select("node", F.col("color").alias("component")))
         left = materialise(left.join(found, "node", "left_anti"))
         pairs = materialise(pairs.join(left.withColumnRenamed("node", "src"), "src", "left_semi").join(left.withColumnRenamed("node", "dst"), "dst", "left_semi"))
