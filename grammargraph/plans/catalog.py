@@ -22,11 +22,12 @@ ORACLE_SQL: dict[str, str] = {}
 
 ROOM = graphs.ROOM
 _G5 = "select distinct v as src, w as dst from (select user_id as v, lead(user_id) over (order by ts, event_id) as w from events) where w is not null"
-_LINKS = r"""select url, case when h like 'http://%' or h like 'https://%' then lower(regexp_extract(h, '^(https?://[^/?]*)', 1)) || regexp_replace(h, '^https?://[^/?]*', '')
- when h like '//%' then regexp_extract(url, '^([a-zA-Z]+:)', 1) || h when h like '/%' then lower(host) || h
- else coalesce(nullif(regexp_extract(url, '^([a-zA-Z]+://[^?#]*/)', 1), ''), host || '/') || h end as target
+_LINKS = r"""select url, lower(regexp_extract(t, '^([a-zA-Z]+://[^/?]*)', 1)) || regexp_replace(t, '^[a-zA-Z]+://[^/?]*', '') as target from (
+ select url, case when h like 'http://%' or h like 'https://%' then h
+ when h like '//%' then regexp_extract(url, '^([a-zA-Z]+:)', 1) || h when h like '/%' then host || h
+ else coalesce(nullif(regexp_extract(url, '^([a-zA-Z]+://[^?#]*/)', 1), ''), host || '/') || h end as t
  from (select url, regexp_extract(url, '^([a-zA-Z]+://[^/?#]*)', 1) as host, regexp_replace(unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)), '#.*$', '') as h from pages where url is not null and html is not null)
- where h <> '' and not (regexp_matches(h, '^[a-zA-Z][a-zA-Z0-9+.-]*:') and not regexp_matches(h, '^https?:'))"""
+ where h <> '' and not (regexp_matches(h, '^[a-zA-Z][a-zA-Z0-9+.-]*:') and not regexp_matches(h, '^https?:')))"""
 _TOKENS = r"select doc_id, unnest(ws) as token, unnest(range(len(ws))) as pos from (select doc_id, regexp_extract_all(lower(text), '[^ \n\t\r]+') as ws from documents where text is not null)"
 _NAMES7 = f"(select key, row_number() over (order by key) - 1 as id from (select url as key from ({_LINKS}) union select target from ({_LINKS})))"
 #: SQL of each graph's edges.

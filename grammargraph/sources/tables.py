@@ -33,13 +33,14 @@ def links(pages: DataFrame, keep_query: bool = True) -> DataFrame:
     host = F.regexp_extract("url", r"^([a-zA-Z]+://[^/?#]*)", 1)
     base = F.regexp_extract("url", r"^([a-zA-Z]+://[^?#]*/)", 1)
     bare = F.regexp_replace("h", "#.*$", "")
-    parts = found.select("url", bare.alias("h"), F.lower(host).alias("host"), F.when(base == "", F.concat(host, F.lit("/"))).otherwise(base).alias("base"))
+    parts = found.select("url", bare.alias("h"), host.alias("host"), F.when(base == "", F.concat(host, F.lit("/"))).otherwise(base).alias("base"))
     full = (
-        F.when(F.col("h").rlike("^https?://"), F.concat(F.lower(F.regexp_extract("h", "^(https?://[^/?]*)", 1)), F.regexp_replace("h", "^https?://[^/?]*", "")))
+        F.when(F.col("h").rlike("^https?://"), F.col("h"))
         .when(F.col("h").startswith("//"), F.concat(F.regexp_extract("url", "^([a-zA-Z]+:)", 1), F.col("h")))
         .when(F.col("h").startswith("/"), F.concat("host", "h"))
         .otherwise(F.concat("base", "h"))
     )
     usable = parts.where(r"h <> '' and not (h rlike '^[a-zA-Z][a-zA-Z0-9+.-]*:' and not h rlike '^https?:')")
-    target = full if keep_query else F.regexp_replace(full, r"\?.*$", "")
-    return usable.select("url", target.alias("target"))
+    found = usable.select("url", (full if keep_query else F.regexp_replace(full, r"\?.*$", "")).alias("t"))
+    front = "^([a-zA-Z]+://[^/?]*)"
+    return found.select("url", F.concat(F.lower(F.regexp_extract("t", front, 1)), F.regexp_replace("t", front, "")).alias("target"))

@@ -147,3 +147,70 @@ def test_streamed_batches_append_and_compact(spark, tmp_path):
     want = [(1, 2), (1, 3), (1, 4), (2, 3), (5, 1)]
     assert edge_set(streams.read_appended(spark, str(tmp_path), codec)) == want
     assert edge_set(pieces.edges(streams.compact(spark, str(tmp_path), codec, 3))) == want
+
+
+def test_shared_rules_and_communities(spark):
+    from grammargraph.operators import communities
+
+    two = [(a, b) for a in range(10) for b in range(10) if a != b] + [(a, b) for a in range(10, 20) for b in range(10, 20) if a != b] + [(0, 10)]
+    frame = spark.createDataFrame([(2 * a % 19, 2 * b % 19) for a, b in two], "src long, dst long").distinct()
+    groups = {r["node"]: r["label"] for r in communities.labels(frame).collect()}
+    assert len(set(groups.values())) <= 3
+    order = {r["node"]: r["id"] for r in communities.order(frame).collect()}
+    assert sorted(order.values()) == list(range(len(order)))
+
+
+def test_budget_stays_within_broadcasts():
+    from grammargraph.plans import budget
+
+    for m in (10**6, 10**9, 6_250_000_000_000):
+        plan = budget.plan(m)
+        assert plan.pieces * plan.piece_edges >= m and plan.max_rules * budget.RULE_BYTES <= 256 << 20 and plan.offsets_bytes < 64 << 20
+    assert budget.rules_within(1000, 255) == 62
+
+
+def test_rules_are_expanded_in_sql(spark):
+    from grammargraph.functions import sql
+
+    frame = spark.createDataFrame([(1, [1, 2, 3, 4, 5]), (2, [1, 2, 4, 5])], "node long, syms array<long>")
+    made = compress.compress(frame, k=1)
+    sql.register_rules(spark, made)
+    assert [r[0] for r in spark.sql("select * from gg_expand(7)").collect()] == [4, 5]
+    assert sorted(map(tuple, compress.expand(made).collect())) == [(1, [1, 2, 3, 4, 5]), (2, [1, 2, 4, 5])]
+    with pytest.raises(ValueError):
+        compress.compress(frame, gaps=True, reorder=True)
+
+
+@pytest.mark.parametrize("how", [{"k": 1}, {"k": 10}, {"k": 10, "reorder": True}, {"k": "auto"}, {"k": 5, "counter": "sketch"}, {"k": 10, "max_rules": 1}])
+def test_global_engine_equals_the_kernel_on_worked_lists(spark, how):
+    from grammargraph.functions.flat import Flat
+    from grammargraph.operators import kernels
+
+    f4 = [[2, 4, 5], [2, 4, 5], [3], [], [2, 4, 5, 6], [4, 5, 6]]
+    frame = spark.createDataFrame(list(enumerate(f4)), "node long, syms array<long>")
+    made = compress.compress(frame, **how)
+    assert [sorted(r["syms"]) for r in compress.expand(made).orderBy("node").collect()] == f4
+    if isinstance(how["k"], int) and "counter" not in how:
+        same = kernels.vector_grammar(Flat.of(f4), how["k"], max_rules=how.get("max_rules"), reorder=how.get("reorder", False))
+        assert [r["syms"] for r in made.cseq.orderBy("node").collect()] == same.seqs.lists()
+        assert [(r["left"], r["right"]) for r in made.rules.orderBy("sym").collect()] == list(zip(same.left.tolist(), same.right.tolist()))
+
+
+def test_edge_files(spark, tmp_path):
+    from grammargraph.sources.tables import read_edges
+
+    (tmp_path / "a.tsv").write_text("1\t2\n3\t4\n")
+    (tmp_path / "a.json").write_text('{"node": 1, "neighbors": [2, 5]}\n{"node": 3, "neighbors": []}\n')
+    assert edge_set(read_edges(spark, str(tmp_path / "a.tsv"))) == [(1, 2), (3, 4)]
+    assert edge_set(read_edges(spark, str(tmp_path / "a.json"), "json")) == [(1, 2), (1, 5)]
+    with pytest.raises(ValueError):
+        read_edges(spark, "x", "xml")
+
+
+def test_links_are_resolved(spark):
+    from grammargraph.sources.tables import links
+
+    html = '<a href="/x#f"><a href="y?q=1"><a href="//CDN.org/z"><a href="HTTP://no"><a href="https://Other.COM/P"><a href="mailto:a@b"><a href="#top">'
+    frame = spark.createDataFrame([("http://Site.com/d/p.html", html), ("http://site.com", '<a href="k">'), (None, html), ("u", None)], "url string, html string")
+    got = sorted(r["target"] for r in links(frame).collect())
+    assert got == ["http://cdn.org/z", "http://site.com/d/y?q=1", "http://site.com/k", "http://site.com/x", "https://other.com/P"]
