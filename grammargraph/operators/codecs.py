@@ -205,6 +205,17 @@ class GrammarCodec:
         return fl.ungaps(out) if meta["gaps"] else out
 
 
+def read_unordered(codec: GrammarCodec, meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
+    """Lists of a wavelet-coded piece as multisets: each tree node is visited once per list. Not for gaps, which need the order."""
+    if "wavelet" not in meta or codec.gaps:
+        raise ValueError("list-at-once extraction needs a wavelet tree and no gaps")
+    first, count = Starts.ranges(meta, arrays, at)
+    tree = wavelet.Wavelet(meta["wavelet"], arrays)
+    c = Flat.of([tree.extract_list(int(f), int(n)).tolist() if n else [] for f, n in zip(first, count)])
+    left, right = _once(arrays, "_pairs", lambda: Dictionary.pairs(meta["dictionary"], arrays, meta["first"]))
+    return fl.sorted_lists(fl.expand(c, meta["first"], left, right))
+
+
 @dataclass(frozen=True)
 class LzCodec:
     """List-bounded LZ78 phrases: parents and added symbols at their least widths."""

@@ -137,15 +137,16 @@ def _nodes(row: dict) -> np.ndarray:
     return np.array(row["nodes"], np.int64) if row["nodes"] is not None else np.arange(row["first_node"], row["last_node"] + 1)
 
 
-def edges(packed: Packed) -> DataFrame:
-    """(src, dst): all lists decoded, piece by piece."""
+def edges(packed: Packed, unordered: bool = False) -> DataFrame:
+    """(src, dst): all lists decoded, piece by piece; unordered takes a wavelet tree's lists as multisets."""
     codec = packed.codec
+    read = (lambda *a: codecs.read_unordered(codec, *a)) if unordered else codec.read
 
     def run(batches):
         for batch in batches:
             for row in batch.to_pylist():
                 nodes, (meta, arrays) = _nodes(row), bt.load(row["blob"])
-                out = codec.read(meta, arrays, np.arange(len(nodes)))
+                out = read(meta, arrays, np.arange(len(nodes)))
                 yield pa.RecordBatch.from_pydict({"src": np.repeat(nodes, out.sizes), "dst": out.values})
 
     return packed.blobs.select("first_node", "last_node", "nodes", "blob").mapInArrow(run, "src long, dst long")

@@ -29,6 +29,7 @@ class Wavelet:
 
     def __init__(self, meta: dict, arrays: dict[str, np.ndarray]) -> None:
         self.meta, self.arrays = meta, arrays
+        self._decoded: list[tuple[np.ndarray, np.ndarray]] | None = None
 
     def bits(self) -> int:
         return self.meta["bits"]
@@ -77,7 +78,9 @@ class Wavelet:
 
     def extract_list(self, first: int, count: int) -> np.ndarray:
         """The multiset of a list's symbols: each tree node is visited once for the whole range, order is lost."""
-        levels = [self._level(i) for i in range(self.meta["levels"])]
+        if self._decoded is None:
+            self._decoded = [self._level(i) for i in range(self.meta["levels"])]
+        levels = self._decoded
         out, stack = [], [(0, 0, self.meta["sigma"], 0, self.meta["n"], first, count)]
         while stack:
             level, low, high, node, size, at, k = stack.pop()

@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-#: Bytes a vector kernel holds per edge of a piece: symbols, pair keys, a sort buffer and the packed result.
-KERNEL_BYTES = 40
+#: Bytes a vector kernel holds per edge of a piece: symbols, positions, both sides, pair keys and a sort buffer.
+KERNEL_BYTES = 80
 #: Bytes of one broadcast rule: two sides, twice while it is looked up.
 RULE_BYTES = 32
 GLOBAL_EDGES = 100_000_000

@@ -101,6 +101,13 @@ def url_order_g7(s: SparkSession, d: str) -> DataFrame:
     return ids.lexicographic(found.select(F.col("url").alias("key")).union(found.select("target")))
 
 
+@query("host_order_g7", f"select target as key, row_number() over (order by array_to_string(list_reverse(string_split(lower(regexp_extract(target, '^[a-zA-Z]+://([^/?#:]*)', 1)), '.')), '.') || regexp_replace(target, '^[a-zA-Z]+://[^/?#]*', ''), target) - 1 as id from (select distinct target from ({_LINKS}))")
+def host_order_g7(s: SparkSession, d: str) -> DataFrame:
+    """Link targets numbered so that a domain's addresses stand together."""
+    keys = links(table(s, d, "pages", "url", "html")).select(F.col("target").alias("key")).distinct()
+    return ids._dense(keys.withColumn("_o", ids.host_reversed(F.col("key"))), ["_o", "key"]).select("key", "id")
+
+
 @query("links_g7", _LINKS)
 def links_g7(s: SparkSession, d: str) -> DataFrame:
     return links(table(s, d, "pages", "url", "html"))
@@ -245,6 +252,11 @@ def roundtrip_tokens_q1(s: SparkSession, d: str) -> DataFrame:
     return gc.expand(gc.compress(graphs.q1(s, d), k=2000, max_passes=4)).select("node", F.posexplode("syms").alias("pos", "sym"))
 
 
+@query("roundtrip_wavelet_lists_g5", "select src, dst from {g5}")
+def roundtrip_wavelet_lists_g5(s: SparkSession, d: str) -> DataFrame:
+    return pieces.edges(_pack(s, d, "g5", CODECS["wavelet_reorder_noptrs"]), unordered=True)
+
+
 @query("roundtrip_shared_rules_g1", "select src, dst from {g1}")
 def roundtrip_shared_rules_g1(s: SparkSession, d: str) -> DataFrame:
     built = materialise(adjacency(s, d, "g1"))

@@ -216,6 +216,15 @@ def hutucker_total(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "graph string, huffman_lower double, hutucker_lower double, hutucker_upper double, bitmaps_bpe double, pointers_bpe double, original_bpe double")
 
 
+@query("hutucker_code_g5")
+def hutucker_code_g5(s: SparkSession, d: str) -> DataFrame:
+    """The real size of a Hu-Tucker coded C, tree shape (two bits a symbol) included, beside its bounds, in bits."""
+    made = gc.compress(adjacency(s, d, "g5"), k=100, gaps=True, max_passes=4)
+    counts = [r["cnt"] for r in pieces.symbol_counts(made.cseq).orderBy("sym").collect()]  # the alphabet of one grammar
+    b, code = codecs.bounds(np.array(counts)), sum(x * n for x, n in zip(measure.hutucker_lengths(counts), counts))
+    return s.createDataFrame([(len(counts), b["hutucker_lower"], 2 * len(counts) + code, b["hutucker_upper"], measure.huffman_bits(counts), b["entropy"])], "sigma long, hutucker_lower double, hutucker_code long, hutucker_upper double, huffman_code long, entropy double")
+
+
 @query("bpe_components_g1")
 def bpe_components_g1(s: SparkSession, d: str) -> DataFrame:
     built = materialise(adjacency(s, d, "g1"))

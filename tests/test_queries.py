@@ -214,3 +214,8 @@ def test_links_are_resolved(spark):
     frame = spark.createDataFrame([("http://Site.com/d/p.html", html), ("http://site.com", '<a href="k">'), (None, html), ("u", None)], "url string, html string")
     got = sorted(r["target"] for r in links(frame).collect())
     assert got == ["http://cdn.org/z", "http://site.com/d/y?q=1", "http://site.com/k", "http://site.com/x", "https://other.com/P"]
+
+
+def test_hutucker_code_lies_within_its_bounds(spark):
+    r = measures.hutucker_code_g5(spark, SF).first()
+    assert r["hutucker_lower"] <= r["hutucker_code"] <= r["hutucker_upper"] and r["entropy"] <= r["huffman_code"] <= r["hutucker_code"]
