@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -18,6 +20,43 @@ def build(edges: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
     return nodes.select(F.col("node").cast("long").alias("node")).distinct().join(lists, "node", "left").select("node", F.coalesce("syms", empty).alias("syms"))
 
 
+def build_segments(edges: DataFrame, most: int = 1 << 20) -> DataFrame:
+    """(node, seg, syms): lists in segments of at most `most` targets, never a whole hub in one task.
+
+    Edges are dealt by ranges of (src, dst), so that a hub spreads over several tasks; each task cuts what it
+    sees. seg rises with the targets. Rows with one node are parts of one list and can be packed as they are.
+    """
+    ranges = edges.select("src", "dst").where("src is not null and dst is not null").distinct().repartitionByRange("src", "dst").sortWithinPartitions("src", "dst")
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        base, rest, number = TaskContext.get().partitionId() << 32, pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64())}), 0
+        for batch in _with_end(batches):
+            if batch is not None:
+                rest = pa.concat_tables([rest, pa.table({"src": batch.column(0).cast("int64"), "dst": batch.column(1).cast("int64")})])
+                if rest.num_rows < most:
+                    continue
+            src, dst = rest.column("src").to_numpy(), rest.column("dst").to_numpy()
+            first = np.flatnonzero(np.concatenate(([True], src[1:] != src[:-1]))) if len(src) else np.empty(0, np.int64)
+            place = np.arange(len(src)) - np.repeat(first, np.diff(np.append(first, len(src))))
+            starts = np.flatnonzero(place % most == 0)
+            ends = np.append(starts[1:], len(src))
+            if batch is not None:  # the last segment may go on in the next batch
+                starts, ends, rest = starts[:-1], ends[:-1], rest.slice(int(starts[-1]))
+            if len(starts):
+                offsets = np.append(starts, ends[-1])
+                yield pa.RecordBatch.from_arrays([pa.array(src[starts]), pa.array(base + number + np.arange(len(starts))), pa.ListArray.from_arrays(pa.array(offsets - offsets[0], pa.int32()), pa.array(dst[offsets[0] : offsets[-1]]))], names=["node", "seg", "syms"])
+                number += len(starts)
+
+    return ranges.mapInArrow(run, "node long, seg long, syms array<bigint>")
+
+
+def _with_end(batches):
+    yield from batches
+    yield None
+
+
 def edges_of(lists: DataFrame) -> DataFrame:
     return lists.select(F.col("node").alias("src"), F.explode("syms").alias("dst"))
 

@@ -115,7 +115,7 @@ def _encode(codec: codecs.Codec):
         node = table.column("node").to_numpy()
         lists = Flat.from_arrow(pa.concat_arrays(table.column("syms").chunks))
         blob, size, meta = codecs.to_blob(codec, lists)
-        dense = int(node[-1]) - int(node[0]) + 1 == len(node)
+        dense = bool((np.diff(node) == 1).all())
         row = {"piece": [table.column("piece")[0].as_py()], "first_node": [int(node[0])], "last_node": [int(node[-1])], "nodes": [None if dense else node.tolist()], "lists": [len(node)], "edges": [len(lists.values)], "blob": [blob], "bits": [list(size.items())], "meta": [json.dumps(meta)]}
         kinds = (pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.binary(), pa.map_(pa.string(), pa.int64()), pa.string())
         return pa.table({n: pa.array(v, t) for (n, v), t in zip(row.items(), kinds)})
@@ -163,8 +163,8 @@ def neighbors(packed: Packed, nodes: DataFrame) -> DataFrame:
             row = left.to_pylist()[0]
             have, (meta, arrays) = _nodes(row), bt.load(row["blob"])
             want = np.unique(right.column("node").to_numpy())
-            at = np.minimum(np.searchsorted(have, want), len(have) - 1)
-            at = at[have[at] == want]
+            low, high = np.searchsorted(have, want), np.searchsorted(have, want, "right")  # a hub has several rows
+            at = np.repeat(low - np.concatenate(([0], np.cumsum(high - low)[:-1])), high - low) + np.arange((high - low).sum())
             out = codec.read(meta, arrays, at)
             got_node, got = np.repeat(have[at], out.sizes), out.values
         return pa.table({"node": got_node, "nbr": got})

@@ -123,6 +123,18 @@ def segments_g2(s: SparkSession, d: str) -> DataFrame:
     return lists.segment(adjacency(s, d, "g2"), 100).select("node", "seg", F.size("syms").cast("long").alias("len"))
 
 
+@query("hub_segments_g2", "select src as node, count(*) as targets, min(dst) as lo, max(dst) as hi from {g2} group by src")
+def hub_segments_g2(s: SparkSession, d: str) -> DataFrame:
+    parts = lists.build_segments(graph(s, d, "g2"), 64)
+    ends = parts.select("node", F.size("syms").alias("n"), F.element_at("syms", 1).alias("a"), F.element_at("syms", -1).alias("b"))
+    return ends.groupBy("node").agg(F.sum("n").alias("targets"), F.min("a").alias("lo"), F.max("b").alias("hi"))
+
+
+@query("roundtrip_hub_segments_g2", "select src, dst from {g2}")
+def roundtrip_hub_segments_g2(s: SparkSession, d: str) -> DataFrame:
+    return pieces.edges(pieces.pack(lists.build_segments(graph(s, d, "g2"), 64).select("node", "syms"), CODECS["gaps_cdict_noptrs"]))
+
+
 @query("segments_joined_g2", "select src, dst from {g2}")
 def segments_joined_g2(s: SparkSession, d: str) -> DataFrame:
     return lists.edges_of(lists.join_segments(lists.segment(adjacency(s, d, "g2"), 100)))

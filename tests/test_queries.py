@@ -219,3 +219,16 @@ def test_links_are_resolved(spark):
 def test_hutucker_code_lies_within_its_bounds(spark):
     r = measures.hutucker_code_g5(spark, SF).first()
     assert r["hutucker_lower"] <= r["hutucker_code"] <= r["hutucker_upper"] and r["entropy"] <= r["huffman_code"] <= r["hutucker_code"]
+
+
+def test_hubs_are_never_collected_whole(spark):
+    frame = spark.range(3000).selectExpr("if(id < 2500, 7, id % 50) as src", "id as dst")
+    parts = lists.build_segments(frame, 100)
+    rows = parts.collect()
+    assert max(len(r["syms"]) for r in rows) <= 100 and all(r["syms"] == sorted(r["syms"]) for r in rows)
+    hub = [x for r in sorted(rows, key=lambda r: r["seg"]) if r["node"] == 7 for x in r["syms"]]
+    assert hub == sorted(hub) and len(hub) == 2500 + 10
+    packed = pieces.pack(parts.select("node", "syms"), catalog.CODECS["gaps_cdict_noptrs"])
+    want = sorted(map(tuple, frame.where("src in (7, 9, 1000)").collect()))
+    asked = spark.createDataFrame([(7,), (9,), (1000,)], "node long")
+    assert sorted((r["node"], r["nbr"]) for r in pieces.neighbors(packed, asked).collect()) == want
