@@ -70,35 +70,39 @@ class WordEncoder:
             self.words.clear()
         known = self.known
         found = list(map(known.get, parts))
-        if None in found:
-            for i, got in enumerate(found):
-                if got is None:
-                    part = parts[i]
-                    found[i] = got = known.get(part) or self.part(part)
-                    if len(part) <= 64:
-                        known[part] = got
+        for i in [i for i, got in enumerate(found) if got is None]:
+            part = parts[i]
+            found[i] = got = known.get(part) or self.part(part)
+            if len(part) <= 64:
+                known[part] = got
         return b"".join(found)
 
     def part(self, part: bytes) -> bytes:
+        if part.isalpha():  # ASCII letters only
+            return self.word(part.decode())
+        if part[:-1].isalpha() and part[-1] in b".,;:!?|":
+            return self.word(part[:-1].decode()) + self.word(chr(part[-1]))
         text = part.decode("utf-8", "replace")
         if not _PLAIN.fullmatch(text) or "<|" in text:
             return self.spelled(self.tokenizer.encode(text, add_special_tokens=False).ids)
-        out = []
-        for word in _SPLIT.findall(text.lower()):
-            got = self.words.get(word)
-            if got is None:
-                letters = word if word.isascii() else word.encode().decode("latin-1").translate(self.letters)
-                got = self.spelled([t.id for t in self.model.tokenize(letters)])
-                if len(word) <= 64:
-                    self.words[word] = got
-            out.append(got)
-        return out[0] if len(out) == 1 else b"".join(out)
+        return b"".join([self.word(w) for w in _SPLIT.findall(text.lower())])
+
+    def word(self, word: str) -> bytes:
+        """One word of the tokenizer's pattern, or any ASCII letters or single sign of it."""
+        got = self.words.get(word)
+        if got is None:
+            letters = word.lower() if word.isascii() else word.encode().decode("latin-1").translate(self.letters)
+            got = self.spelled([t.id for t in self.model.tokenize(letters)])
+            if len(word) <= 64:
+                self.words[word] = got
+        return got
 
     @staticmethod
     def spelled(ids: list[int]) -> bytes:
-        return struct.pack(f"<{len(ids)}I", *ids)
+        return _SPELL[len(ids)](*ids) if len(ids) < len(_SPELL) else struct.pack(f"<{len(ids)}I", *ids)
 
 
+_SPELL = [struct.Struct(f"<{n}I").pack for n in range(24)]
 _ENCODERS: dict[str, WordEncoder] = {}
 
 
