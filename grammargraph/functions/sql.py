@@ -31,6 +31,11 @@ def pack_bits(syms: pd.Series, width: pd.Series) -> pd.Series:
     return pd.Series([bt.pack(np.asarray(x, np.int64), int(w)).tobytes() for x, w in zip(syms, width)])
 
 
+@F.pandas_udf(T.ArrayType(T.LongType()))
+def unpack_bits(words: pd.Series, width: pd.Series, count: pd.Series) -> pd.Series:
+    return pd.Series([bt.unpack(np.frombuffer(x, "<u8"), int(w), np.arange(int(n))).tolist() for x, w, n in zip(words, width, count)])
+
+
 @F.pandas_udf(T.DoubleType())
 def h0_bits(counts: pd.Series) -> float:
     """Zero-order entropy in bits of a group's counts."""
@@ -39,8 +44,8 @@ def h0_bits(counts: pd.Series) -> float:
 
 
 def register(spark: SparkSession, packed=None) -> None:
-    """Register the scalar functions, and for a packed graph the views gg_edges and gg_bpe and the function gg_neighbors(node)."""
-    for name, function in (("gg_gap", gap_list), ("gg_ungap", ungap_list), ("gg_zeta_bits", zeta_bits), ("gg_pack_bits", pack_bits), ("gg_h0_bits", h0_bits)):
+    """Register the scalar functions, and for a packed graph the views gg_edges and gg_bpe, gg_neighbors(node) and gg_has_edge(src, dst)."""
+    for name, function in (("gg_gap", gap_list), ("gg_ungap", ungap_list), ("gg_zeta_bits", zeta_bits), ("gg_pack_bits", pack_bits), ("gg_unpack_bits", unpack_bits), ("gg_h0_bits", h0_bits)):
         spark.udf.register(name, function)
     if packed is None:
         return
@@ -67,6 +72,20 @@ def register(spark: SparkSession, packed=None) -> None:
 
     spark.udtf.register("gg_neighbors", Neighbors)
 
+    @F.pandas_udf(T.BooleanType())
+    def has_edge(src: pd.Series, dst: pd.Series) -> pd.Series:
+        found = np.zeros(len(src), bool)
+        for first, last, nodes, blob in rows:
+            have = np.array(nodes, np.int64) if nodes is not None else np.arange(first, last + 1)
+            for node in np.unique(src[(src >= first) & (src <= last)]):
+                at = np.flatnonzero(have == node)
+                if len(at):
+                    mine = (src == node).to_numpy()
+                    found[mine] |= np.isin(dst[mine], codec.read(*bt.load(blob), at).values)
+        return pd.Series(found)
+
+    spark.udf.register("gg_has_edge", has_edge)
+
 
 def register_rules(spark: SparkSession, compressed) -> None:
     """Register gg_expand(sym), the symbols that a nonterminal of a Compressed graph stands for."""

@@ -154,6 +154,20 @@ def sweep_k(s: SparkSession, d: str) -> DataFrame:
     return side_by_side(_g5(s, d), named, False).select("variant", "bpe", "passes", "rules", "build_seconds", "lossless")
 
 
+@query("sweep_k_g2")
+def sweep_k_g2(s: SparkSession, d: str) -> DataFrame:
+    """The sweep on dense lists, without the exact run (a pass per rule)."""
+    named: dict[str, codecs.Codec] = {f"k={k}": GrammarCodec(gaps=True, cdict=True, noptrs=True, k=k) for k in (30, 100, 1000, 10_000)}
+    named["lz_gaps"] = variants.lz_grid()["lz_gaps"]
+    return side_by_side(adjacency(s, d, "g2"), named, False).select("variant", "bpe", "passes", "rules", "build_seconds", "lossless")
+
+
+@query("memory_budget_g1", "select cast(count(*) as bigint) as text, cast(ceil(count(*) * 0.03) as bigint) as table_slots, cast(10000 as bigint) as heap from {g1}")
+def memory_budget_g1(s: SparkSession, d: str) -> DataFrame:
+    held = measure.memory_budget(graph(s, d, "g1").count(), 0.03, 10_000)
+    return s.createDataFrame([(held["text"], held["table"], held["heap"])], "text long, table_slots long, heap long")
+
+
 @query("exact_gap")
 def exact_gap(s: SparkSession, d: str) -> DataFrame:
     frame = sweep_k(s, d)

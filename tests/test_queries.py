@@ -107,6 +107,8 @@ def test_sql_surface(spark):
     node = spark.sql("select min(src) as n from gg_edges").first()["n"]
     want = sorted(r[0] for r in spark.sql(f"select dst from gg_edges where src = {node}").collect())
     assert sorted(r[0] for r in spark.sql(f"select * from gg_neighbors({node})").collect()) == want
+    assert spark.sql("select gg_unpack_bits(gg_pack_bits(array(4L, 5L, 8L), 4), 4, 3) as x").first()["x"] == [4, 5, 8]
+    assert [r[0] for r in spark.sql(f"select gg_has_edge(src, dst) from values ({node}L, {want[0]}L), ({node}L, 999999L), (-5L, 1L) t(src, dst)").collect()] == [True, False, False]
     assert spark.sql("select gg_ungap(gg_gap(array(4L, 5L, 8L))) as x").first()["x"] == [4, 5, 8]
 
 
