@@ -120,3 +120,34 @@ def line_bins(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     )
     bins = np.stack([np.digitize(v.astype(float), e) + o for v, e, o in zip(values, EDGES.values(), OFFSETS)], axis=1)
     return bins.astype(np.int16), length, per_text
+
+
+#: Bytes of one text that are held as arrays at a time.
+PART = 1 << 20
+
+
+def _parts(text: bytes) -> list[bytes]:
+    """The text cut after at most PART bytes each: at its last line end there, else at a space, else anywhere."""
+    out, at = [], 0
+    while len(text) - at > PART:
+        end = max(text.rfind(b"\n", at + 1, at + PART), -1)
+        end = end if end > 0 else text.rfind(b" ", at + 1, at + PART)
+        step = 1
+        if end <= at:
+            end, step = at + PART, 0
+        out.append(text[at:end])
+        at = end + step
+    return [*out, text[at:]]
+
+
+def bounded_line_bins(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """line_bins in bounded memory: a text above PART bytes is described part by part, a longer line as several lines."""
+    if all(len(t) <= PART for t in texts):
+        return line_bins(texts)
+    bins, lengths, per_text = [], [], []
+    for text in texts:
+        found = [line_bins([p]) for p in _parts(text)]
+        bins += [f[0] for f in found]
+        lengths += [f[1] for f in found]
+        per_text.append(sum(len(f[1]) for f in found))
+    return np.concatenate(bins), np.concatenate(lengths), np.array(per_text, np.int64)

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from grammargraph.llm.line_features import BINS, EDGES, line_bins
+from grammargraph.llm.line_features import BINS, EDGES, bounded_line_bins
 
 #: Labelled documents that training reads at most, chosen by a hash of their id.
 TRAIN_DOCS = 8000
@@ -150,7 +150,7 @@ def train(bins: np.ndarray, length: np.ndarray, per_text: np.ndarray, labels: np
 
 def scores(model: Model, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(score of every text, P(good) of every line, bytes of every line, lines of every text)."""
-    bins, length, per_text = line_bins(texts)
+    bins, length, per_text = bounded_line_bins(texts)
     good, _ = marginals(model.emit[with_neighbours(bins, per_text)].sum(axis=1), model.step, per_text)
     score = 1 / (1 + np.exp(-np.clip(model.slope * _logit(_weighed(good, length, per_text)) + model.shift, -40, 40)))
     return score, good, length, per_text
@@ -175,7 +175,7 @@ def _featured(batches):
     for batch in batches:
         texts = [x or b"" for x in batch.column(1).to_pylist()]
         for i, j in _chunks(texts):
-            bins, length, per_text = line_bins(texts[i:j])
+            bins, length, per_text = bounded_line_bins(texts[i:j])
             ends = np.cumsum(per_text)
             yield pa.RecordBatch.from_pydict({
                 "label": batch.column(0).slice(i, j - i),
@@ -201,7 +201,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 
 def classify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", accept: float = ACCEPT) -> DataFrame:
-    """(id, score, predicted, n_lines, n_good_lines) per row; null and empty texts are one empty line and get a score, too."""
+    """(id, score, predicted, n_lines, n_good_lines) per row; null and empty texts are one empty line and get a score, too.
+
+    Lines of more than a megabyte are judged in parts, as lines of their own.
+    """
     sent = docs.sparkSession.sparkContext.broadcast(model)
     chosen = docs.select(id_col, F.col(text_col).cast("binary").alias("_bytes"))
     schema = T.StructType([chosen.schema[0], *T._parse_datatype_string("score double, predicted int, n_lines long, n_good_lines long").fields])

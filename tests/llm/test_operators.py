@@ -91,6 +91,14 @@ def test_line_features_count_lines_and_do_not_depend_on_company():
         at += n
 
 
+def test_line_features_of_very_long_texts_are_bounded():
+    for long in (b"word and line\n" * 300_000, b"word " * 600_000, b"x" * 3_000_000):
+        bins, length, per_text = line_features.bounded_line_bins([b"a short one", long])
+        assert per_text[0] == 1 and per_text.sum() == len(length) == len(bins) and length.max() <= line_features.PART
+        assert abs(int(length[1:].sum()) - (len(long) - long.count(b"\n"))) <= 5
+    assert line_features._parts(b"ab\n" * 700_000)[0].endswith(b"ab")
+
+
 # simhash --------------------------------------------------------------------------------------------------------
 def plain_fingerprint(text, size=3):
     words = WORD.findall("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or ""))
