@@ -219,12 +219,15 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, full: b
     groups = max(64, total // 50_000)
     mixed = cut_up.withColumn("_mix", F.xxhash64(F.lit(7), F.col(id_col), F.col("start"))).withColumn("_group", F.pmod("_mix", F.lit(groups)))
     sums = mixed.groupBy("length", "_group").agg(F.count("*").alias("_n"))
-    before = sums.selectExpr("length", "_group", "sum(_n) over (partition by length order by _group) - _n as _before")
+    before = sums.selectExpr("length", "_group", "_n", "sum(_n) over (partition by length order by _group) - _n as _before")
     here = mixed.selectExpr("*", f"row_number() over (partition by length, _group order by _mix, `{id_col}`, start) - 1 as _row")
-    ranked = here.join(before, ["length", "_group"]).withColumn("_rank", F.col("_row") + F.col("_before"))
     table = spark.createDataFrame(plan or [(0, 0, 0, 1, 0, 0)], "length long, _first long, _count long, _each long, _window long, _at long")
-    steps = table.groupBy("length").agg(F.sort_array(F.collect_list(F.struct("_first", "_count", "_each", "_window", "_at"))).alias("_steps"))
+    steps = table.groupBy("length").agg(F.sort_array(F.collect_list(F.struct("_first", "_count", "_each", "_window", "_at"))).alias("_all"))
+    # a group's ranks run on, so few of its class's steps concern it; they are picked once per group
+    met = F.filter("_all", lambda s: (s["_first"] < F.col("_before") + F.col("_n")) & (F.col("_before") < s["_first"] + s["_count"]))
+    grouped = before.join(F.broadcast(steps), "length").select("length", "_group", "_before", met.alias("_steps"))
+    ranked = here.join(grouped, ["length", "_group"]).withColumn("_rank", F.col("_row") + F.col("_before"))
     place = F.element_at(F.filter("_steps", lambda s: (s["_first"] <= F.col("_rank")) & (F.col("_rank") < s["_first"] + s["_count"])), 1)
-    found = ranked.join(F.broadcast(steps), "length").withColumn("_p", place).withColumn("_k", F.col("_rank") - F.col("_p._first"))
+    found = ranked.withColumn("_p", place).withColumn("_k", F.col("_rank") - F.col("_p._first"))
     out = found.withColumn("sequence_id", F.col("_p._window") + F.floor(F.col("_k") / F.col("_p._each"))).withColumn("offset", F.col("_p._at") + F.pmod(F.col("_k"), F.col("_p._each")) * F.col("length"))
     return out.select(*cut_up.columns, "sequence_id", "offset")
