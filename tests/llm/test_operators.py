@@ -530,3 +530,12 @@ def test_word_encoder_equals_the_tokenizer():
     some = ["don't they'LL <|endoftext|> <|ENDOFTEXT|> x<|startoftext|>y", "İ Σίσυφος ΣΑΣ ª º µ × ÷ Ÿ ẞ", "nbsp x\x1cf\x85n"] + ["".join(rng.choice(letters) for _ in range(rng.randrange(30))) for _ in range(4000)]
     for text, want in zip(some, tokenizer.encode_batch(some, add_special_tokens=False)):
         assert encode(text.encode()) == np.array(want.ids, "<u4").tobytes(), text
+
+
+def test_plans_join_no_lines_and_no_pairs(spark, docs):
+    text = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in text(line_dedup.dedup_lines(docs)) and "Exchange" not in text(line_dedup.dedup_lines(docs))
+    for frame in (simhash.near_duplicate_groups(docs), packing.pack(docs), mixing.mix(docs), line_rules.judge(docs), pii.find_personal_data(docs)):
+        plan = text(frame)
+        assert "Cartesian" not in plan and "NestedLoop" not in plan
+    assert "SinglePartition" not in text(packing.pack(docs)) and "SinglePartition" not in text(line_rules.judge(docs))
