@@ -129,8 +129,10 @@ def dfs(packed: pieces.Packed) -> DataFrame:
                 if len(kept) >= 4:
                     kept.pop(next(iter(kept)))
                 _, nodes, meta, arrays = opened[p]
-                kept[p] = dict(zip(nodes.tolist(), map(sorted, codec.read(meta, arrays, np.arange(len(nodes))).lists())))
-            return kept[p].get(v, [])
+                kept[p] = {}
+                for u, row in zip(nodes.tolist(), codec.read(meta, arrays, np.arange(len(nodes))).lists()):
+                    kept[p].setdefault(u, []).extend(row)  # a hub has several rows
+            return sorted(kept[p].get(v, []))
 
         seen: set[int] = set()
         node, number, parent = [], [], []
