@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -54,10 +56,26 @@ def map_texts(docs: DataFrame, make: Callable[[], Callable[[bytes], tuple]], fie
     return chosen.mapInArrow(_runner(make, len(keep), schema), schema)
 
 
+#: Bytes of text that a worker turns into Python objects at a time.
+SLICE = 8 << 20
+
+
+def slices(batches: Iterable[pa.RecordBatch], column: int, most: int = SLICE) -> Iterator[pa.RecordBatch]:
+    """The batches in runs of rows whose texts add up to most bytes, one row at least; nothing is copied."""
+    for batch in batches:
+        ends = np.cumsum(pc.binary_length(batch.column(column)).fill_null(0).to_numpy(zero_copy_only=False), dtype=np.int64)
+        start = 0
+        while start < batch.num_rows:
+            before = int(ends[start - 1]) if start else 0
+            stop = max(start + 1, int(np.searchsorted(ends, before + most, "right")))
+            yield batch.slice(start, stop - start)
+            start = stop
+
+
 def _runner(make: Callable, width: int, schema: T.StructType) -> Callable:
     def run(batches):
         each, arrow = make(), to_arrow_schema(schema)
-        for batch in batches:
+        for batch in slices(batches, width):
             rows = [each(x or b"") for x in batch.column(width).to_pylist()]
             made = zip(*rows) if rows else [()] * (len(arrow) - width)
             columns = [pa.array(list(c), arrow.field(width + i).type) for i, c in enumerate(made)]

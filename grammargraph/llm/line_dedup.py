@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from grammargraph.llm.common import cut
+from grammargraph.llm.common import cut, slices
 from grammargraph.llm.perfect_hash import PerfectHash
 
 #: Arrays of at most so many bytes are broadcast; larger ones are probed shard by shard on the executors.
@@ -49,7 +49,7 @@ def _holder(least: int) -> Callable:
     """Per batch of documents, each distinct line once with its smallest and largest holder and its holders."""
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             ids, firsts, seconds = [], [], []
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 _, h, f = line_hashes(split_lines(text or b""), least)
@@ -155,7 +155,7 @@ def _rows(batch: pa.RecordBatch, made: list[tuple], width: int, schema: pa.Schem
 def _probe_all(blobs, shards: int, least: int, full: bool, schema: pa.Schema) -> Callable:
     def run(batches):
         arrays = {row["shard"]: Shard(row) for row in blobs.value}
-        for batch in batches:
+        for batch in slices(batches, 1):
             ids = batch.column(0).to_pylist()
             docs = [split_lines(x or b"") for x in batch.column(1).to_pylist()]
             hashed = [line_hashes(x, least) for x in docs]
@@ -174,7 +174,7 @@ def _probe_all(blobs, shards: int, least: int, full: bool, schema: pa.Schema) ->
 
 def _asks(least: int, shards: int) -> Callable:
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 _, h, f = line_hashes(split_lines(text or b""), least)
                 if len(h):
@@ -202,7 +202,7 @@ def _answer(batches):
 
 def _probe_answers(least: int, full: bool, schema: pa.Schema) -> Callable:
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             made = []
             for doc, text, gone in zip(*(batch.column(i).to_pylist() for i in range(3))):
                 lines = split_lines(text or b"")

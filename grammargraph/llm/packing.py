@@ -19,12 +19,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from grammargraph.llm.common import cut
+from grammargraph.llm.common import cut, slices
 
 WINDOW = 2048
 END_ID = 1
-#: Distinct words kept per Python worker.
-CACHE = 400_000
+#: Distinct words kept per task.
+CACHE = 300_000
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -77,6 +77,10 @@ class WordEncoder:
                 known[part] = got
         return b"".join(found)
 
+    def forget(self) -> None:
+        self.known.clear()
+        self.words.clear()
+
     def part(self, part: bytes) -> bytes:
         if part.isalpha():  # ASCII letters only
             return self.word(part.decode())
@@ -112,7 +116,7 @@ def _pieces(path: str, window: int, full: bool, schema: pa.Schema) -> Callable:
             _ENCODERS[path] = WordEncoder(path)
         encode = _ENCODERS[path]
         end = END_ID.to_bytes(4, "little")
-        for batch in batches:
+        for batch in slices(batches, 1):
             rows = []
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 ids = encode(text or b"") + end
@@ -122,6 +126,7 @@ def _pieces(path: str, window: int, full: bool, schema: pa.Schema) -> Callable:
                     rows.append((doc, start, len(part) // 4, zlib.crc32(part), n, *([part] if full else [])))
             columns = [pa.array(list(c), t.type) for c, t in zip(zip(*rows), schema)] if rows else [pa.array([], t.type) for t in schema]
             yield pa.RecordBatch.from_arrays(columns, schema=schema)
+        encode.forget()  # workers are used again by other operators
 
     return run
 

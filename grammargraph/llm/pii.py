@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from grammargraph.llm.common import cut, salted_lookup
+from grammargraph.llm.common import cut, salted_lookup, slices
 
 KINDS = ("email", "ip", "card", "phone")
 # Fixed patterns of the base kinds.
@@ -132,7 +132,7 @@ def _key(*parts: object) -> int:
 
 def _gather(batches):
     """Per batch, each (pattern, instance) once: pattern and instance as hashes, whether the instance is a seed."""
-    for batch in batches:
+    for batch in slices(batches, 0):
         found = set()
         for raw in batch.column(0).to_pylist():
             if raw and _MAY.search(raw):
@@ -181,7 +181,7 @@ def _spelled(spans: list[tuple[int, int, int]]) -> str:
 
 def _candidates(batches):
     """Per document, its base result, and its candidates with the hashes of their patterns."""
-    for batch in batches:
+    for batch in slices(batches, 1):
         rows = []
         for doc, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
             text = raw.decode("utf-8", "replace") if raw and _MAY.search(raw) else ""

@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from grammargraph.llm.common import slices
 from grammargraph.llm.line_features import BINS, EDGES, bounded_line_bins
 
 #: Labelled documents that training reads at most, chosen by a hash of their id.
@@ -172,7 +173,7 @@ def _chunks(texts: list[bytes]):
 
 
 def _featured(batches):
-    for batch in batches:
+    for batch in slices(batches, 1):
         texts = [x or b"" for x in batch.column(1).to_pylist()]
         for i, j in _chunks(texts):
             bins, length, per_text = bounded_line_bins(texts[i:j])
@@ -210,7 +211,7 @@ def classify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: st
     schema = T.StructType([chosen.schema[0], *T._parse_datatype_string("score double, predicted int, n_lines long, n_good_lines long").fields])
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, 1):
             texts = [x or b"" for x in batch.column(1).to_pylist()]
             for i, j in _chunks(texts):
                 score, good, _, per_text = scores(sent.value, texts[i:j])
@@ -225,7 +226,7 @@ def keep_good(docs: DataFrame, model: Model, text_col: str = "text", accept: flo
     sent, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)
 
     def run(batches):
-        for batch in batches:
+        for batch in slices(batches, at):
             texts = [(x or "").encode() for x in batch.column(at).to_pylist()]
             for i, j in _chunks(texts):
                 score = scores(sent.value, texts[i:j])[0]

@@ -15,8 +15,10 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
-from grammargraph.llm.common import cut, map_texts, salted_lookup
+from grammargraph.llm.common import cut, map_texts, salted_lookup, slices
 from grammargraph.operators.components import connected_components
 
 #: Fingerprints on one key that are compared pair by pair; a fuller key takes the star path instead.
@@ -132,8 +134,23 @@ def _fingerprint_words(size: int):
     return lambda: words
 
 
-def _shingle_sets(size: int):
-    return lambda: lambda text: (np.unique(shingle_hashes(text, size)).view(np.int64).tolist(),)
+def _shingle_sets(size: int, schema: pa.Schema):
+    """Per row, the distinct hashes of its word runs; they stay arrays, for texts have as many as they have words."""
+
+    def run(batches):
+        for batch in slices(batches, 1, 2 << 20):
+            sets = [np.unique(shingle_hashes(x or b"", size)).view(np.int64) for x in batch.column(1).to_pylist()]
+            offsets = np.concatenate(([0], np.cumsum([len(x) for x in sets])))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(sets)))], schema=schema)
+
+    return run
+
+
+def shingle_sets(docs: DataFrame, size: int, id_col: str, text_col: str) -> DataFrame:
+    """(node, s): the set of hashes of each row's word runs."""
+    chosen = docs.select(F.col(id_col).alias("node"), F.col(text_col).cast("binary").alias("_bytes"))
+    schema = T.StructType([chosen.schema["node"], T.StructField("s", T.ArrayType(T.LongType()))])
+    return chosen.mapInArrow(_shingle_sets(size, to_arrow_schema(schema)), schema)
 
 
 def _keys(batches):
@@ -152,7 +169,7 @@ def _keys(batches):
 
 
 def candidate_links(nodes: DataFrame) -> DataFrame:
-    """(a, b) among nodes(node, words): neighbours, by fingerprint, in the list of some key.
+    """(a, b, n) among nodes(node, words): neighbours, by fingerprint, in the lists of n keys.
 
     A list is first dealt into parts, each node there following the one before it, and the parts' heads follow
     each other; so a key with two nodes gives their pair, a full one a chain and not all its pairs, and no
@@ -165,19 +182,32 @@ def candidate_links(nodes: DataFrame) -> DataFrame:
     # heads meet under their key; links already found stay apart, under negative numbers of their own
     kept = chained.where(f"before is null or {near}").selectExpr("node", "f", "before", f"if(before is null, part div {_DEALT}, -1 - abs(xxhash64(node) div 2)) as at")
     heads = kept.selectExpr("node", "f", "coalesce(before, lag(struct(node, f)) over (partition by at order by f, node)) as before", "at")
-    return heads.where(f"before is not null and (at < 0 or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").distinct()
+    return heads.where(f"before is not null and (at < 0 or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
 
 
-def similar_pairs(docs: DataFrame, links: DataFrame, size: int, least: float, id_col: str, text_col: str) -> DataFrame:
-    """The links (a, b) whose texts' sets of word runs have a Jaccard similarity of at least `least`."""
-    wanted = links.select(F.col("a").alias(id_col)).union(links.select("b")).distinct()
-    sets = cut(map_texts(docs.select(id_col, text_col).join(wanted, id_col, "left_semi"), _shingle_sets(size), "s array<bigint>", (id_col,), text_col)).dropDuplicates([id_col])
-    with_a = links.join(sets.select(F.col(id_col).alias("a"), F.col("s").alias("sa")), "a")
-    with_b = with_a.join(sets.select(F.col(id_col).alias("b"), F.col("s").alias("sb")), "b")
+def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """The links (a, b) whose sets(node, s) of word runs have a Jaccard similarity of at least `least`."""
+    with_a = links.select("a", "b").join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a")
+    with_b = with_a.join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
     return with_b.where(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
 
 
+def confirmed(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """Links that join exactly the components of all similar links, comparing few of a family's sets.
+
+    First each node is compared with the smaller node that it met under most keys; then the links that still
+    lead from one component to another. What lies inside a component needs no comparison.
+    """
+    best = links.groupBy("b").agg(F.max_by("a", F.struct("n", -F.col("a"))).alias("a"))
+    first = cut(similar_pairs(best, sets, least))
+    groups = connected_components(first)
+    at = lambda end: groups.select(F.col("node").alias(end), F.col("component").alias(f"{end}_at"))
+    placed = links.join(at("a"), "a", "left").join(at("b"), "b", "left")
+    rest = placed.where("coalesce(a_at, a) <> coalesce(b_at, b)").join(best, ["a", "b"], "left_anti")
+    return first.union(similar_pairs(rest, sets, least))
+
+
 def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
 
@@ -189,6 +219,9 @@ def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: s
     marked = cut(map_texts(docs, _fingerprint_words(size), "words array<bigint>", (id_col,), text_col).withColumn("print", F.xxhash64("words")))
     distinct = cut(marked.groupBy("print", "words").agg(F.min(id_col).alias("node")))
     links = cut(candidate_links(distinct.where("node is not null")))
-    groups = connected_components(cut(similar_pairs(docs, links, size, least, id_col, text_col)))
+    wanted = links.select(F.col("a").alias(id_col)).union(links.select("b")).distinct()
+    texts = docs.select(id_col, text_col).join(wanted, id_col, "left_semi")
+    sets = cut(shingle_sets(texts, size, id_col, text_col)).dropDuplicates(["node"])
+    groups = connected_components(cut(confirmed(links, sets, least)))
     named = distinct.join(groups, "node", "left").select("print", F.coalesce("component", "node").alias("component_id"))
     return salted_lookup(marked.drop("words"), named, ["print"], F.coalesce(F.col(id_col), F.lit(-1)), 8).drop("print")
