@@ -4,10 +4,13 @@ A fingerprint is cut into so few segments that, of two fingerprints within the d
 differs in at most one bit. Every segment is indexed whole and under each one-bit wildcard; fingerprints
 that share an index key are compared. Keys shared by many fingerprints are not expanded into pairs: their
 fingerprints meet at stars of all one-bit neighbours, which is exact for a distance of two.
+
+Similarity of sets of word runs has no fingerprints: similar_groups finds every pair by exact sieves.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable
 
 import numpy as np
@@ -112,77 +115,64 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id"
     return salted_lookup(marked, named, ["fp"], F.coalesce(F.col(id_col), F.lit(-1)), 8)
 
 
-#: Words of the fingerprint for similarity search, and how its 32 bytes form segments of four: row by row, then
-#: column-wise at two slants, so that every byte stands in three segments of different company.
-WORDS = 4
-SEGMENTS = tuple([(w, b), (w, b + 1), (w, b + 2), (w, b + 3)] for w in range(WORDS) for b in (0, 4)) + tuple([(w, (b + slant * w) % 8) for w in range(WORDS)] for slant in (1, 3) for b in range(8))
-#: Bits of a word in which a candidate pair may differ: about 10 do at a similarity of 0.8, 32 at random.
-FAR = 20
-_DEALT = 8
+#: Of all runs' hashes, the part (in 8ths) that the first sieve counts, and the rounds of hubs before all remaining pairs.
+SIEVE = 3
+ROUNDS = 2
 
 
-def _fingerprint_words(size: int):
-    def words(text: bytes) -> tuple:
-        mixed, out = shingle_hashes(text, size), []
-        for _ in range(WORDS):
-            out.append(_signed(majority(mixed)))
-            with np.errstate(over="ignore"):
-                mixed = (mixed ^ (mixed >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
-                mixed = mixed ^ (mixed >> np.uint64(29))
-        return (out,)
+def _distinct_runs(text: bytes | None, size: int) -> np.ndarray:
+    return np.unique(shingle_hashes(text or b"", size))
 
-    return lambda: words
 
+def _arrays(arrays: list[np.ndarray]) -> pa.ListArray:
+    """The arrays as one column; they stay arrays, for texts have as many runs as they have words."""
+    offsets = np.concatenate(([0], np.cumsum([len(x) for x in arrays])))
+    return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(arrays).view(np.int64)))
 
-def _shingle_sets(size: int, schema: pa.Schema):
-    """Per row, the distinct hashes of its word runs; they stay arrays, for texts have as many as they have words."""
 
+def _over_sets(size: int, whole: bool, schema: pa.Schema):
     def run(batches):
         for batch in slices(batches, 1, 2 << 20):
-            sets = [np.unique(shingle_hashes(x or b"", size)).view(np.int64) for x in batch.column(1).to_pylist()]
-            offsets = np.concatenate(([0], np.cumsum([len(x) for x in sets])))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(sets)))], schema=schema)
+            sets = [_distinct_runs(x, size) for x in batch.column(1).to_pylist()]
+            digests = pa.array([hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets], pa.binary())
+            shown = sets if whole else [x[x & np.uint64(7) < SIEVE] for x in sets]
+            counts = pa.array([len(x) for x in sets], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(schema.field(0).type), digests, counts, _arrays(shown)], schema=schema)
 
     return run
 
 
-def shingle_sets(docs: DataFrame, size: int, id_col: str, text_col: str) -> DataFrame:
-    """(node, s): the set of hashes of each row's word runs."""
-    chosen = docs.select(F.col(id_col).alias("node"), F.col(text_col).cast("binary").alias("_bytes"))
-    schema = T.StructType([chosen.schema["node"], T.StructField("s", T.ArrayType(T.LongType()))])
-    return chosen.mapInArrow(_shingle_sets(size, to_arrow_schema(schema)), schema)
+def shingle_sets(docs: DataFrame, size: int, id_col: str, text_col: str, whole: bool = True) -> DataFrame:
+    """(id, digest, n, s) per row: a 128-bit digest of the set of its word runs, the set's size, and the set or its sieve part."""
+    chosen = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("_bytes"))
+    schema = T.StructType([chosen.schema["id"], *T._parse_datatype_string("digest binary, n long, s array<bigint>").fields])
+    return chosen.mapInArrow(_over_sets(size, whole, to_arrow_schema(schema)), schema)
+
+
+def _slack(least: float) -> Column:
+    """How many elements of a set of n may be missing in a partner that is at least `least` similar."""
+    return F.col("n") - F.ceil(F.lit(least) * F.col("n") - 1e-9)
 
 
-def _keys(batches):
-    """Keys of all segments, each under every wildcard of one of its four bytes; one row per node and key."""
-    for batch in batches:
-        node, n = batch.column(0), batch.num_rows
-        words = np.array(batch.column(1).to_pylist(), np.int64).reshape(n, WORDS)
-        data = words.astype("<i8").view(np.uint8).reshape(n, WORDS, 8).astype(np.int64)
-        keys = []
-        for k, segment in enumerate(SEGMENTS):
-            for gone in range(4):
-                kept = [x for i, x in enumerate(segment) if i != gone]
-                keys.append(((k * 4 + gone) << 24) + sum(data[:, w, b] << 8 * place for place, (w, b) in enumerate(kept)))
-        every = np.arange(n).repeat(len(keys))
-        yield pa.RecordBatch.from_arrays([node.take(pa.array(every)), pa.array(words[every, 0]), pa.array(np.stack(keys, 1).ravel())], names=["node", "f", "key"])
+def may_have_partners(nodes: DataFrame, least: float) -> DataFrame:
+    """nodes(node, n, s) without those that have, in the part s of their set, more elements of their own than a partner may lack."""
+    keyed = nodes.select("node", F.explode("s").alias("key"))
+    alone = keyed.groupBy("key").agg(F.count("*").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("own"))
+    return nodes.where("n > 0").drop("s").join(alone, "node", "left").where(F.coalesce("own", F.lit(0)) <= _slack(least)).drop("own")
 
 
-def candidate_links(nodes: DataFrame) -> DataFrame:
-    """(a, b, n) among nodes(node, words): neighbours, by fingerprint, in the lists of n keys.
+def rare_keys(sets: DataFrame, least: float) -> DataFrame:
+    """(key, node, n) such that any two of sets(node, n, s) that are at least `least` similar share a key.
 
-    A list is first dealt into parts, each node there following the one before it, and the parts' heads follow
-    each other; so a key with two nodes gives their pair, a full one a chain and not all its pairs, and no
-    task holds a whole list but of heads.
+    Elements are ordered from rare to common. A partner lacks at most the slack of a set, so among its first
+    slack + 1 elements one is common to both; elements that one set alone holds count, but are no keys.
     """
-    keyed = nodes.select("node", "words").mapInArrow(_keys, f"node {nodes.schema['node'].dataType.simpleString()}, f long, key long")
-    dealt = keyed.select("node", "f", (F.col("key") * _DEALT + F.pmod(F.xxhash64("node"), F.lit(_DEALT))).alias("part"))
-    chained = dealt.selectExpr("node", "f", "part", "lag(struct(node, f)) over (partition by part order by f, node) as before")
-    near = f"bit_count(f ^ before.f) <= {FAR}"
-    # heads meet under their key; links already found stay apart, under negative numbers of their own
-    kept = chained.where(f"before is null or {near}").selectExpr("node", "f", "before", f"if(before is null, part div {_DEALT}, -1 - abs(xxhash64(node) div 2)) as at")
-    heads = kept.selectExpr("node", "f", "coalesce(before, lag(struct(node, f)) over (partition by at order by f, node)) as before", "at")
-    return heads.where(f"before is not null and (at < 0 or {near})").select(F.least("node", "before.node").alias("a"), F.greatest("node", "before.node").alias("b")).where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
+    keyed = sets.select("node", "n", F.explode("s").alias("key"))
+    common = cut(keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1"))
+    held = salted_lookup(keyed, common, ["key"], F.col("node")).groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("c", "key"))).alias("held"))
+    room = (_slack(least) + 1 - (F.col("n") - F.size("held"))).cast("int")
+    first = held.where(room > 0).select("node", "n", F.explode(F.slice("held", F.lit(1), room)).alias("x"))
+    return first.select("x.key", "node", "n")
 
 
 def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
@@ -193,35 +183,57 @@ def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return with_b.where(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
 
 
-def confirmed(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """Links that join exactly the components of all similar links, comparing few of a family's sets.
+def similar_links(keys: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """Links (a, b) that join exactly the components of all similar pairs that share a key of keys(key, node, n).
 
-    First each node is compared with the smaller node that it met under most keys; then the links that still
-    lead from one component to another. What lies inside a component needs no comparison.
+    In each round, the nodes of a key are compared with one of them, its hub; that settles families of copies
+    in linear time. Then every pair that shares a key and still lies in two components is compared. What lies
+    inside a component needs no comparison.
     """
-    best = links.groupBy("b").agg(F.max_by("a", F.struct("n", -F.col("a"))).alias("a"))
-    first = cut(similar_pairs(best, sets, least))
-    groups = connected_components(first)
-    at = lambda end: groups.select(F.col("node").alias(end), F.col("component").alias(f"{end}_at"))
-    placed = links.join(at("a"), "a", "left").join(at("b"), "b", "left")
-    rest = placed.where("coalesce(a_at, a) <> coalesce(b_at, b)").join(best, ["a", "b"], "left_anti")
-    return first.union(similar_pairs(rest, sets, least))
+    ordered = [F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")]
+    placed, found, tried = keys.withColumn("at", F.col("node")), None, None
+
+    def fit(pairs: DataFrame) -> DataFrame:
+        return pairs.where(f"a_at <> b_at and least(a_n, b_n) >= {least} * greatest(a_n, b_n) - 1e-9").select(*ordered).distinct()
+
+    def named(rows: DataFrame, end: str) -> DataFrame:
+        return rows.select("key", F.col("node").alias(end), F.col("n").alias(f"{end}_n"), F.col("at").alias(f"{end}_at"))
+
+    def open_keys() -> DataFrame:
+        return placed.groupBy("key").agg(F.min("at").alias("lo"), F.max("at").alias("hi"), *hub).where("lo <> hi").drop("lo", "hi")
+
+    for k in range(ROUNDS):
+        hub = [F.min(F.struct(F.xxhash64(F.lit(k), "node").alias("h"), "node", "n", "at")).alias("hub")]
+        hubs = open_keys().select("key", F.col("hub.node").alias("b"), F.col("hub.n").alias("b_n"), F.col("hub.at").alias("b_at"))
+        pairs = fit(salted_lookup(named(placed, "a"), hubs, ["key"], F.col("a")))
+        pairs = cut(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
+        tried = pairs if tried is None else tried.union(pairs)
+        links = cut(similar_pairs(pairs, sets, least))
+        found = links if found is None else found.union(links)
+        groups = connected_components(found)
+        placed = cut(keys.join(groups, "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("at")))
+    hub = []
+    rest = cut(salted_lookup(placed, open_keys(), ["key"], F.col("node")))
+    pairs = fit(salted_lookup(named(rest, "a"), named(rest, "b"), ["key"], F.col("a")).where("a < b"))
+    return found.union(similar_pairs(pairs.join(tried, ["a", "b"], "left_anti"), sets, least))
 
 
 def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
 
-    A 256-bit fingerprint is cut into overlapping segments of four bytes. Two similar texts have a segment in
-    which all that differs lies in one byte; they meet under that byte's wildcard. Candidates that are near by
-    fingerprint are confirmed by their exact sets. Equal fingerprints are one node, so exact copies cost
-    nothing; texts without words are alike.
+    All such pairs count, none is estimated: sets that may have a partner meet under their rare elements and are
+    compared exactly. Rows with equal sets, by a 128-bit digest, are one node, so exact copies cost nothing; texts
+    without words are alike. component_id is the smallest id of the component, null if no row of it has an id.
     """
-    marked = cut(map_texts(docs, _fingerprint_words(size), "words array<bigint>", (id_col,), text_col).withColumn("print", F.xxhash64("words")))
-    distinct = cut(marked.groupBy("print", "words").agg(F.min(id_col).alias("node")))
-    links = cut(candidate_links(distinct.where("node is not null")))
-    wanted = links.select(F.col("a").alias(id_col)).union(links.select("b")).distinct()
-    texts = docs.select(id_col, text_col).join(wanted, id_col, "left_semi")
-    sets = cut(shingle_sets(texts, size, id_col, text_col)).dropDuplicates(["node"])
-    groups = connected_components(cut(confirmed(links, sets, least)))
-    named = distinct.join(groups, "node", "left").select("print", F.coalesce("component", "node").alias("component_id"))
-    return salted_lookup(marked.drop("words"), named, ["print"], F.coalesce(F.col(id_col), F.lit(-1)), 8).drop("print")
+    marked = cut(shingle_sets(docs, size, id_col, text_col, whole=False))
+    nodes = cut(marked.groupBy("digest").agg(F.min("id").alias("first"), F.first("n").alias("n"), F.first("s").alias("s")).withColumn("node", F.monotonically_increasing_id()))
+    wanted = cut(may_have_partners(nodes, least))
+    texts = docs.join(wanted.select(F.col("first").alias("_first")).distinct(), F.col(id_col).eqNullSafe(F.col("_first")), "left_semi")
+    again = shingle_sets(texts, size, id_col, text_col).select("digest", "s")
+    sets = cut(again.join(wanted, "digest").dropDuplicates(["node"]).select("node", "n", "s"))
+    groups = connected_components(cut(similar_links(cut(rare_keys(sets, least)), sets, least)))
+    placed = nodes.select("digest", "first", "node").join(groups, "node", "left").withColumn("at", F.coalesce("component", "node"))
+    smallest = placed.groupBy("at").agg(F.min("first").alias("component_id"))
+    named = placed.select("digest", "at").join(smallest, "at").select("digest", "component_id")
+    found = salted_lookup(marked.select("id", "digest"), named, ["digest"], F.coalesce(F.col("id"), F.lit(-1)), 8)
+    return found.select(F.col("id").alias(id_col), "component_id")

@@ -192,6 +192,34 @@ def test_similar_groups_against_all_pairs(spark, docs):
     assert all(find(got[i]) == find(i) for i in runs)  # nothing is joined that should not be
 
 
+def test_similar_groups_find_every_pair(spark):
+    """Rare near copies on both sides of unrelated texts, a family on one key, and similarities down to the limit."""
+    rng, rows = random.Random(8), []
+    for family in range(60):
+        words = [f"w{rng.randrange(400)}" for _ in range(rng.choice([12, 40, 150, 600]))]
+        for _ in range(2 if family else 70):
+            edited = list(words)
+            for at in rng.sample(range(len(words)), rng.randrange(1 + len(words) // 40)):
+                edited[at] = f"e{rng.randrange(10**6)}"
+            rows.append(" ".join(edited[: len(edited) - rng.randrange(1 + len(edited) // 12)]))
+    sets = [{tuple(t.split()[j : j + 5]) for j in range(len(t.split()) - 4)} for t in rows]
+    parent = list(range(len(rows)))
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in range(len(rows)):
+        for b in range(a):
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = find(a), find(b)
+                parent[max(x, y)] = min(x, y)
+    got = simhash.similar_groups(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["component_id"] for r in got} == {i: find(i) for i in range(len(rows))}
+    assert len({find(i) for i in range(len(rows))}) < len(rows) - 40
+
+
 # line dedup -----------------------------------------------------------------------------------------------------
 def plain_line_dedup(rows):
     strip = lambda x: re.sub(r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$", "", x)
