@@ -220,6 +220,14 @@ def test_similar_groups_find_every_pair(spark):
     assert len({find(i) for i in range(len(rows))}) < len(rows) - 40
 
 
+def test_similar_groups_judge_sets_and_not_repeats(spark):
+    phrase = " ".join("abcde") + " "
+    own = lambda x: " ".join(f"{x}{i}" for i in range(200))
+    rows = [(1, phrase * 100 + own("x")), (2, phrase * 100 + own("y")), (3, phrase * 3 + own("z")), (4, phrase * 90 + own("z")), (5, own("q")), (5, own("r")), (6, own("r") + " end")]
+    got = simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(map(tuple, got)) == [(1, 1), (2, 2), (3, 3), (4, 3), (5, 5), (5, 5), (6, 5)]
+
+
 # line dedup -----------------------------------------------------------------------------------------------------
 def plain_line_dedup(rows):
     strip = lambda x: re.sub(r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$", "", x)
