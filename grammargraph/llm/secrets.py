@@ -12,7 +12,7 @@ import binascii
 import hashlib
 import json
 import re
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame
 
@@ -24,8 +24,9 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 KINDS = ("assign", "access", "hex", "key", "ssh", "jwt", "pem")
 
-_ARMOUR = re.compile(r"-----BEGIN ([A-Z0-9 ]*(?:KEY|CERTIFICATE)[A-Z ]*)-----(.{0,20000}?)-----END \1-----", re.S)
-_BASE64 = re.compile(r"[A-Za-z0-9+/]{40,}={0,2}|[A-Za-z0-9_-]{40,}={0,2}")
+_BEGIN = re.compile(r"-----BEGIN ([A-Z0-9 ]*(?:KEY|CERTIFICATE)[A-Z ]*)-----")
+_BASE64 = re.compile(r"[A-Za-z0-9+/_-]{40,}={0,2}")
+_ALPHABETS = (re.compile(r"[A-Za-z0-9+/]{40,}={0,2}"), re.compile(r"[A-Za-z0-9_-]{40,}={0,2}"))
 _HEX_ANY = re.compile(r"(?<![0-9A-Za-z])(?:[0-9a-f]{2}){24,}(?![0-9A-Za-z])|(?<![0-9A-Za-z])(?:[0-9A-F]{2}){24,}(?![0-9A-Za-z])")
 _TOKEN = re.compile(r"(?<![A-Za-z0-9_-])eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{2,}\.[A-Za-z0-9_-]*")
 _KEYWORD = re.compile(r"(?ai:passw|secret|token|api_?key)")
@@ -115,21 +116,47 @@ def _kind_of(data: bytes | None) -> int | None:
     return None if data is None else 3 if is_der_key(data) else 4 if is_ssh_key(data) else None
 
 
+def armoured(text: str) -> Iterator[tuple[int, int, str, str]]:
+    """(start, end, label, body) of armoured blocks of any length; of several BEGIN lines before an END line, the last one counts."""
+    ends: dict[str, int] = {}
+    for m in _BEGIN.finditer(text):
+        close = f"-----END {m[1]}-----"
+        if 0 <= ends.get(close, 0) < m.end():
+            ends[close] = text.find(close, m.end())
+        end = ends[close]
+        if end >= 0 and text.find("-----BEGIN ", m.end(), end) < 0:
+            yield m.start(), end + len(close), m[1], text[m.end() : end]
+
+
+def base64_keys(text: str) -> Iterator[tuple[int, int, int]]:
+    """(start, kind number, end) of keys in base64: each run in either alphabet, else the runs of one alphabet inside it."""
+    for m in _BASE64.finditer(text):
+        kind = _kind_of(decode64(m[0]))
+        if kind is not None:
+            yield m.start(), kind, m.end()
+            continue
+        for alphabet in _ALPHABETS:
+            for part in alphabet.finditer(text, m.start(), m.end()):
+                kind = None if part.span() == m.span() else _kind_of(decode64(part[0]))
+                if kind is not None:
+                    yield part.start(), kind, part.end()
+
+
 def confirmed_spans(text: str) -> list[tuple[int, int, int]]:
     """Spans of the decoded kinds: keys, SSH keys, signed tokens and armoured blocks whose body decodes."""
     out = []
     if "-----BEGIN " in text:
-        for m in _ARMOUR.finditer(text):
-            data = decode64("".join(x for x in m[2].split() if ":" not in x))
-            if data and ("ENCRYPTED" in m[1] or "ENCRYPTED" in m[2] or _kind_of(data) is not None):
-                out.append((m.start(), 6, m.end()))
+        for start, end, label, body in armoured(text):
+            data = decode64("".join(x for x in body.split() if ":" not in x))
+            if data and ("ENCRYPTED" in label or "ENCRYPTED" in body or _kind_of(data) is not None):
+                out.append((start, 6, end))
     if "eyJ" in text:
         out += [(m.start(), 5, m.end()) for m in _TOKEN.finditer(text) if is_token_header(m[0].split(".")[0])]
-    for pattern, decode in ((_BASE64, decode64), (_HEX_ANY, bytes.fromhex)):
-        for m in pattern.finditer(text):
-            kind = _kind_of(decode(m[0]))
-            if kind is not None:
-                out.append((m.start(), kind, m.end()))
+    out += base64_keys(text)
+    for m in _HEX_ANY.finditer(text):
+        kind = _kind_of(bytes.fromhex(m[0]))
+        if kind is not None:
+            out.append((m.start(), kind, m.end()))
     return [s for s in sorted(set(out)) if s[1] == 6 or not any(o[1] == 6 and o[0] <= s[0] and s[2] <= o[2] for o in out)]
 
 

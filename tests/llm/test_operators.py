@@ -487,6 +487,26 @@ def test_secrets_structures():
     assert kinds(f"-----BEGIN RSA PRIVATE KEY-----\n{key}\n-----END RSA PRIVATE KEY-----") == ["pem"]
 
 
+def test_secrets_in_either_alphabet_and_of_any_length():
+    import base64
+
+    rng = random.Random(9)
+    for k in range(60):
+        body = bytes([2, 0x82, 4, 0x90]) + rng.randbytes(0x490) + bytes([2, 1, 1, 5, 0])
+        der = b"\x30\x82" + len(body).to_bytes(2, "big") + body
+        for encode in (base64.b64encode, base64.urlsafe_b64encode):
+            run = encode(der).decode()
+            assert secrets.confirmed_spans(f"key {run} end") == [(4, 3, 4 + len(run))]
+    run = base64.b64encode(der).decode()
+    assert secrets.confirmed_spans(f"a_b-{run}") == [(4, 3, 4 + len(run))]
+    inner = b"\x02\x82\xea\x60" + rng.randbytes(60000) + bytes([2, 1, 1, 5, 0])
+    long = base64.encodebytes(b"\x30\x82" + len(inner).to_bytes(2, "big") + inner).decode()
+    block = f"-----BEGIN PRIVATE KEY-----\n{long}-----END PRIVATE KEY-----"
+    stray = "-----BEGIN PRIVATE KEY-----\nno key here\n"
+    assert secrets.confirmed_spans(block) == [(0, 6, len(block))]
+    assert secrets.confirmed_spans(stray + block) == [(len(stray), 6, len(stray + block))]
+
+
 def test_secrets_edge_cases(odd, nothing):
     rows = secrets.find_secrets(odd).collect()
     assert len(rows) == odd.count() and all(r["spans"] == "" for r in rows) and secrets.find_secrets(nothing).count() == 0
