@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grammargraph.llm import line_dedup, mixing, packing, quality_crf, simhash
-from grammargraph.llm.common import documents, remove, shared_folder
+from grammargraph.llm.common import cut, documents, remove, shared_folder
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -34,9 +34,10 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mixture takes it: not at all, or up to three times."""
-    copies = mixing.mix(docs).groupBy("doc_id").agg(F.max("copies").cast("int").alias("_copies")).where("_copies > 0")
-    return docs.join(copies, "doc_id").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+    """Each row as often as the mixture takes it: not at all, or up to three times; rows with null or equal ids have copies of their own."""
+    rows = cut(docs.withColumn("_doc", F.monotonically_increasing_id()))
+    copies = mixing.mix(rows, carry=("_doc",)).where("copies > 0").select("_doc", F.col("copies").cast("int").alias("_copies"))
+    return rows.join(copies, "_doc").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
 
 
 def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

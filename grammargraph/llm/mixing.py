@@ -81,13 +81,13 @@ def _offsets(classes: DataFrame, targets: DataFrame) -> DataFrame:
     return aimed.select("source", ((best["i"] + 0.5) / _SHIFTS).alias("shift"))
 
 
-def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: float = MOST, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", tilt: float = TILT) -> DataFrame:
-    """(id, size, source_size, target, copies, taken) per row; copies is a whole number from 0 to most.
+def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: float = MOST, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", tilt: float = TILT, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(id, size, source_size, target, copies, taken, *carry) per row; copies is a whole number from 0 to most.
 
     Sizes are words; a null text has none and is taken once. A null source is a source of its own. Rows that
     repeat an id are rounded like others of their size. Reruns agree: the rounding follows a hash of the id.
     """
-    sized = cut(docs.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")))
+    sized = cut(docs.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size"), *carry))
     classes = sized.groupBy("source", "size").agg(F.count("*").alias("n"))
     totals = classes.groupBy("source").agg(F.sum(F.col("n") * F.col("size")).alias("total"), F.sum("n").alias("docs"))
     targets = cut(target_words(totals.select("source", "total"), weights, most).join(totals.selectExpr("source as _s", "docs"), F.expr("source <=> _s")).drop("_s"))
@@ -110,4 +110,4 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: float = MOS
     upto = "floor(part_before + part * {} + shift)"
     copies = F.expr(f"cast(whole + {upto.format('(_row + _before)')} - {upto.format('(_row + _before - 1)')} as long)")
     out = found.withColumn("copies", F.least(copies, F.lit(int(most)).cast("long")))
-    return out.select(F.col("id").alias(id_col), "size", F.col("total").cast("long").alias("source_size"), F.col("target").cast("double").alias("target"), "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    return out.select(F.col("id").alias(id_col), "size", F.col("total").cast("long").alias("source_size"), F.col("target").cast("double").alias("target"), "copies", (F.col("copies") * F.col("size")).alias("taken"), *carry)

@@ -45,3 +45,15 @@ def test_stages_take_odd_documents(spark):
     for _, stage in corpus_pipeline.STAGES:
         empty = stage(spark, empty, SF)
         assert empty.count() == 0
+
+
+def test_mixture_keeps_copies_of_each_row(spark):
+    """Rows with null ids survive, and rows that share an id have the copies that the mixture gave to each."""
+    rows = [(None, f"null id {i} " + "w " * 20, "en", "a", 60) for i in range(6)] + [(7, f"row {i} " + "w " * (5 + i % 9), "en", "b", 30) for i in range(60)] + [(8, "x " * 40, "en", None, 80)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    want = sum(r["copies"] for r in mixing.mix(docs).collect())
+    size = lambda source: sum(len(r["text"].split()) for r in got if r["source"] == source)
+    got = corpus_pipeline.mixture(spark, docs, SF).collect()
+    assert len(got) == want and set(map(tuple, got)) <= set(rows)
+    target = {r["source"]: r["target"] for r in mixing.mix(docs.withColumn("s", docs["source"])).join(docs.select("doc_id", "source").distinct(), "doc_id").collect()}
+    assert sum(r["doc_id"] is None for r in got) == 18 and abs(size("b") - target["b"]) <= 20
