@@ -1,7 +1,7 @@
 """Quality rules with DataFrame functions only: word statistics of each text and cross-document line frequency.
 
-Normalised lines are hashed and counted over the documents of each host. A line that too many documents of
-its host hold is removed; a document that loses most of itself, or keeps too little, is rejected.
+Normalised lines are hashed and counted over the documents of each host. clean() removes the lines that too many
+documents of their host hold; judge() rejects documents that lose most of themselves so, or keep too little.
 """
 
 from __future__ import annotations
@@ -54,6 +54,11 @@ def covered_words(windows: Column, window: int = WINDOW) -> Column:
     return _let(_let(ordered, places), total)
 
 
+def line_hash(line: Column) -> Column:
+    """A hash of the line in lower case, white space at its ends cut and elsewhere one space."""
+    return F.xxhash64(F.trim(F.regexp_replace(F.lower(line), SPACES + "+", " ")))
+
+
 def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
     """Base statistics and the hashed lines of each row: (id, host, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, lines)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -61,8 +66,7 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hos
     parts = split.withColumn("w", words_of(F.col("t"))).withColumn("l", F.filter(F.split("t", "\n"), lambda x: F.regexp_like(x, F.lit(WORD))))
     hashed = parts.withColumn("h", F.transform("w", lambda x: F.xxhash64(x))).withColumn("win", window_hashes(F.col("h")))
     repeats = (F.size("h") > WINDOW) & (F.size(F.array_distinct("win")) < F.size("win"))
-    normal = lambda x: F.regexp_replace(F.lower(x), SPACES + "+", " ")
-    lines = F.transform("l", lambda x: F.struct(F.xxhash64(F.trim(normal(x))).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("n")))
+    lines = F.transform("l", lambda x: F.struct(line_hash(x).alias("h"), F.regexp_count(x, F.lit(WORD)).alias("n")))
     return hashed.select(
         "id", "host",
         F.size("w").cast("long").alias("n_words"),
@@ -97,3 +101,21 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_
     depleted = F.expr(f"lost > {MAX_LOST} * n_words or n_words - lost < {MIN_WORDS}")
     judged = measured.drop("lines").join(lost, "row", "left").withColumn("lost", F.coalesce("lost", F.lit(0).cast("long"))).withColumn("base_failed", base_failed)
     return judged.select(F.col("id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", F.col("lost").alias("n_lost_words"), (~F.col("base_failed") & ~depleted).alias("kept"))
+
+
+def clean(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source") -> DataFrame:
+    """(id, text, n_removed) per row: the text without the frequent lines of its host, all other lines in order.
+
+    These are the lines that judge() counts as lost. Lines without a word stay; a null text stays null.
+    """
+    base = cut(docs.select(F.col(id_col).alias("id"), F.col(host_col).cast("string").alias("host"), F.col(text_col).alias("t")).withColumn("row", F.monotonically_increasing_id()))
+    lines = base.select("row", "host", F.posexplode(F.split("t", "\n")).alias("pos", "line")).withColumn("h", F.when(F.regexp_like("line", F.lit(WORD)), line_hash(F.col("line"))))
+    hashed = lines.where("h is not null").groupBy("row", "host").agg(F.collect_list(F.struct("h")).alias("lines")).withColumnRenamed("row", "id")
+    sizes = base.select(F.col("row").alias("id"), "host").join(hashed.select("id", "lines"), "id", "left").withColumn("lines", F.coalesce("lines", F.array().cast("array<struct<h:bigint>>")))
+    key = F.xxhash64("host", F.isnull("host"), "h")
+    frequent = cut(frequent_lines(cut(sizes)).select(key.alias("k")).distinct()).withColumn("gone", F.lit(True))
+    marked = salted_lookup(lines.withColumn("k", F.when(F.col("h").isNotNull(), key)), frequent, ["k"], F.struct("row", "pos"), how="left")
+    kept = F.collect_list(F.when(F.col("gone").isNull(), F.struct("pos", "line")))
+    rebuilt = marked.groupBy("row").agg(F.array_join(F.transform(F.sort_array(kept), lambda x: x["line"]), "\n").alias("text"), F.count("gone").alias("n_removed"))
+    out = base.select("row", "id").join(rebuilt, "row", "left")
+    return out.select(F.col("id").alias(id_col), F.col("text").alias(text_col), F.coalesce("n_removed", F.lit(0)).cast("long").alias("n_removed"))

@@ -340,6 +340,15 @@ def test_rules_reject_documents_made_of_frequent_lines(spark):
     assert all(kept[i] for i in range(60)) and not any(kept[100 + i] for i in range(10)) and kept[200]
 
 
+def test_rules_remove_frequent_lines(spark, nothing):
+    common = lambda i: ("Shared  footer line" if i % 2 else " shared footer LINE ")
+    rows = [(i, f"own {i}\n\n{common(i)}\nend {i}\n", "h") for i in range(40)] + [(40, common(0), "h"), (41, common(0), "other"), (42, None, "h"), (None, f"a\n{common(1)}", "h"), (1, "twice", None)]
+    got = line_rules.clean(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    want = [(i, f"own {i}\n\nend {i}\n", 1) for i in range(40)] + [(40, "", 1), (41, common(0), 0), (42, None, 0), (None, "a", 1), (1, "twice", 0)]
+    assert sorted(map(tuple, got), key=str) == sorted(want, key=str)
+    assert line_rules.clean(nothing).count() == 0
+
+
 # personal data ----------------------------------------------------------------------------------------------------
 def plain_pii(t):
     out = [(0, *m.span()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
