@@ -293,6 +293,19 @@ def has_edge_g1(s: SparkSession, d: str) -> DataFrame:
     return pieces.has_edge(_packed_g1(s, d), few.crossJoin(F.broadcast(other)))
 
 
+@query("neighbors_all_g1", "select src as node, dst as nbr from {g1}")
+def neighbors_all_g1(s: SparkSession, d: str) -> DataFrame:
+    """The lists of all customers, read through the packed form."""
+    return pieces.neighbors(_packed_g1(s, d), table(s, d, "customer", "c_custkey").withColumnRenamed("c_custkey", "node"))
+
+
+@query("has_edge_all_g1", "select src, dst from {g1}")
+def has_edge_all_g1(s: SparkSession, d: str) -> DataFrame:
+    """Every edge, and every edge with its target shifted by one, tested through the packed form; the edges are found."""
+    edges = graph(s, d, "g1").select("src", "dst")
+    return pieces.has_edge(_packed_g1(s, d), edges.union(edges.selectExpr("src", "dst + 1 as dst")).distinct())
+
+
 _SIZES = "(select src as node, count(*) as size from {g1} group by src)"
 _GREEDY = f"""with recursive z as (select *, row_number() over (order by node) as i, cast(sum(size) over (order by node) as bigint) as upto from {_SIZES}),
  nxt as (select z.i, greatest(z.i, max(y.i)) as j from z join z y on y.upto <= z.upto - z.size + 8000 and y.i >= z.i group by z.i, z.size union all select i, i from z where size > 8000),
