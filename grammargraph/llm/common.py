@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -23,10 +25,13 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder, which all executors share; a temporary one only where none is set (tests)."""
+    """The cluster's checkpoint folder, which all executors share; a temporary one only where none is set and all runs on one machine."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
     return spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
 
 
@@ -37,14 +42,51 @@ def remove(spark: SparkSession, path: str) -> None:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Materialise df in the shared checkpoint folder and cut its lineage.
-
-    Spark's context cleaner removes the files when the frame is no longer reachable.
-    """
+    """Materialise df in the shared checkpoint folder and cut its lineage; the files go with the folder."""
     shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
+class Scratch:
+    """Written tables of one run in the shared folder. All of them go when the run leaves the with block."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.folder, self.made = spark, f"{shared_folder(spark)}/scratch-{uuid.uuid4().hex}", 0
+        self.paths: dict[int, str] = {}
+
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, *_: object) -> None:
+        remove(self.spark, self.folder)
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        """df written and read again: its past is cut, and later reads take the columns that they need."""
+        path = f"{self.folder}/{self.made}"
+        self.made += 1
+        df.write.parquet(path)
+        back = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(back)] = path
+        return back
+
+    def drop(self, df: DataFrame) -> None:
+        """Remove a kept table that nothing reads any more."""
+        remove(self.spark, self.paths.pop(id(df)))
+
+
+def numbered(docs: DataFrame, name: str) -> DataFrame:
+    """docs with a key of each row that every later read of the frame repeats.
+
+    Rows of Parquet files are named by file and place, which costs nothing; other frames are written once.
+    """
+    if docs._jdf.queryExecution().analyzed().nodeName() == "LogicalRelation" and "_metadata" not in docs.columns:
+        try:
+            return docs.withColumn(name, F.struct(F.xxhash64("_metadata.file_path").alias("f"), F.col("_metadata.row_index").alias("i")))
+        except AnalysisException:  # a store whose files have no row numbers
+            pass
+    return cut(docs.withColumn(name, F.struct(F.lit(0).cast("long").alias("f"), F.monotonically_increasing_id().alias("i"))))
+
+
 def map_texts(docs: DataFrame, make: Callable[[], Callable[[bytes], tuple]], fields: str, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
     """One output row per document: the columns of keep, then what make()'s function returns for its bytes.
 

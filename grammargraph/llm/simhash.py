@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from grammargraph.llm.common import cut, map_texts, salted_lookup, slices
+from grammargraph.llm.common import Scratch, cut, map_texts, numbered, salted_lookup, slices
 from grammargraph.operators.components import connected_components
 
 #: Fingerprints on one key that are compared pair by pair; a fuller key takes the star path instead.
@@ -110,18 +110,23 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id"
     """
     marked = cut(fingerprints(docs, size, id_col, text_col))
     distinct = cut(marked.groupBy("fp").agg(F.min(id_col).alias("node")))
-    groups = connected_components(links_within_two(distinct.where("node is not null")))
+    # each row is about to become its 66 index keys, so rows are dealt out by number and not by their bytes
+    width = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), distinct.count() // 20_000)
+    groups = connected_components(links_within_two(distinct.where("node is not null").repartition(width, "fp")))
     named = distinct.join(groups, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     return salted_lookup(marked, named, ["fp"], F.coalesce(F.col(id_col), F.lit(-1)), 8)
 
 
-#: Of all runs' hashes, the part (in 8ths) that the first sieve counts, and the rounds of hubs before all remaining pairs.
+#: Of all runs' hashes, the part (in 8ths) that the sieve counts, and the rounds of hubs on rare runs before all remaining pairs.
 SIEVE = 3
 ROUNDS = 2
+#: Bits of a set's parity sketch; the sketches of two sets differ in no more bits than the sets in elements.
+SKETCH = 1024
 
 
-def _distinct_runs(text: bytes | None, size: int) -> np.ndarray:
-    return np.unique(shingle_hashes(text or b"", size))
+def _sketch(runs: np.ndarray) -> np.ndarray:
+    odd = np.bincount((runs >> np.uint64(20) & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<i8")
 
 
 def _arrays(arrays: list[np.ndarray]) -> pa.ListArray:
@@ -131,21 +136,29 @@ def _arrays(arrays: list[np.ndarray]) -> pa.ListArray:
 
 
 def _over_sets(size: int, whole: bool, schema: pa.Schema):
+    at = len(schema) - (4 if whole else 3)  # the text stands behind the columns that are kept
+
     def run(batches):
-        for batch in slices(batches, 1, 2 << 20):
-            sets = [_distinct_runs(x, size) for x in batch.column(1).to_pylist()]
-            digests = pa.array([hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets], pa.binary())
-            shown = sets if whole else [x[x & np.uint64(7) < SIEVE] for x in sets]
+        for batch in slices(batches, at, 2 << 20):
+            sets = [np.unique(shingle_hashes(x or b"", size)) for x in batch.column(at).to_pylist()]
+            kept = [batch.column(i).cast(schema.field(i).type) for i in range(at)]
             counts = pa.array([len(x) for x in sets], pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(schema.field(0).type), digests, counts, _arrays(shown)], schema=schema)
+            if whole:
+                prints = pa.array([_signed(majority(x)) for x in sets], pa.int64())
+                made = [counts, prints, _arrays([_sketch(x) for x in sets]), _arrays(sets)]
+            else:
+                digests = pa.array([hashlib.blake2b(x.tobytes(), digest_size=16).digest() for x in sets], pa.binary())
+                made = [counts, digests, _arrays([x[x & np.uint64(7) < SIEVE] for x in sets])]
+            yield pa.RecordBatch.from_arrays([*kept, *made], schema=schema)
 
     return run
 
 
-def shingle_sets(docs: DataFrame, size: int, id_col: str, text_col: str, whole: bool = True) -> DataFrame:
-    """(id, digest, n, s) per row: a 128-bit digest of the set of its word runs, the set's size, and the set or its sieve part."""
-    chosen = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("_bytes"))
-    schema = T.StructType([chosen.schema["id"], *T._parse_datatype_string("digest binary, n long, s array<bigint>").fields])
+def shingle_sets(docs: DataFrame, size: int, keep: tuple[str, ...], text_col: str, whole: bool = True) -> DataFrame:
+    """(*keep, n, ...) per row of the set of its n word runs: its SimHash fp, its parity sketch and the set s; or else a 128-bit digest and the sieve part s."""
+    chosen = docs.select(*keep, F.col(text_col).cast("binary").alias("_bytes"))
+    rest = "n long, fp long, sketch array<bigint>, s array<bigint>" if whole else "n long, digest binary, s array<bigint>"
+    schema = T.StructType([*chosen.drop("_bytes").schema.fields, *T._parse_datatype_string(rest).fields])
     return chosen.mapInArrow(_over_sets(size, whole, to_arrow_schema(schema)), schema)
 
 
@@ -154,86 +167,132 @@ def _slack(least: float) -> Column:
     return F.col("n") - F.ceil(F.lit(least) * F.col("n") - 1e-9)
 
 
-def may_have_partners(nodes: DataFrame, least: float) -> DataFrame:
-    """nodes(node, n, s) without those that have, in the part s of their set, more elements of their own than a partner may lack."""
-    keyed = nodes.select("node", F.explode("s").alias("key"))
-    alone = keyed.groupBy("key").agg(F.count("*").alias("c"), F.min("node").alias("node")).where("c = 1").groupBy("node").agg(F.count("*").alias("own"))
-    return nodes.where("n > 0").drop("s").join(alone, "node", "left").where(F.coalesce("own", F.lit(0)) <= _slack(least)).drop("own")
+def may_have_partners(nodes: DataFrame, runs: DataFrame, least: float) -> DataFrame:
+    """nodes(digest, d, n, ...) without those that have, among runs(d, key), more elements of their own than a partner may lack.
+
+    d is half the digest; nodes that share it, which chance all but rules out, stay.
+    """
+    held = runs.groupBy("key").agg(F.min("d").alias("d"), F.max("d").alias("e"))
+    alone = held.where("d = e").groupBy("d").agg(F.count("*").alias("own"))
+    twins = nodes.groupBy("d").agg(F.count("*").alias("twins")).where("twins > 1")
+    joined = nodes.where("n > 0").join(alone, "d", "left").join(twins, "d", "left")
+    return joined.where((F.coalesce("own", F.lit(0)) <= _slack(least)) | F.col("twins").isNotNull()).select(*nodes.columns)
 
 
 def rare_keys(sets: DataFrame, least: float) -> DataFrame:
-    """(key, node, n) such that any two of sets(node, n, s) that are at least `least` similar share a key.
+    """(key, node, n, own) such that any two of sets(node, n, s) that are at least `least` similar share a key.
 
     Elements are ordered from rare to common. A partner lacks at most the slack of a set, so among its first
-    slack + 1 elements one is common to both; elements that one set alone holds count, but are no keys.
+    slack + 1 elements one is common to both; the own ones, that one set alone holds, count but are no keys.
     """
     keyed = sets.select("node", "n", F.explode("s").alias("key"))
-    common = cut(keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1"))
-    held = salted_lookup(keyed, common, ["key"], F.col("node")).groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("c", "key"))).alias("held"))
-    room = (_slack(least) + 1 - (F.col("n") - F.size("held"))).cast("int")
-    first = held.where(room > 0).select("node", "n", F.explode(F.slice("held", F.lit(1), room)).alias("x"))
-    return first.select("x.key", "node", "n")
+    common = keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
+    held = keyed.join(common, "key").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("c", "key"))).alias("held"))
+    own = F.col("n") - F.size("held")
+    room = (_slack(least) + 1 - own).cast("int")
+    first = held.where(room > 0).select("node", "n", own.alias("own"), F.explode(F.slice("held", F.lit(1), room)).alias("x"))
+    return first.select("x.key", "node", "n", "own")
 
 
-def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """The links (a, b) whose sets(node, s) of word runs have a Jaccard similarity of at least `least`."""
-    with_a = links.select("a", "b").join(sets.select(F.col("node").alias("a"), F.col("s").alias("sa")), "a")
-    with_b = with_a.join(sets.select(F.col("node").alias("b"), F.col("s").alias("sb")), "b")
-    shared = F.size(F.array_intersect("sa", "sb"))
-    return with_b.where(shared >= least * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+def close_keys(sets: DataFrame, owners: DataFrame) -> DataFrame:
+    """(key, node, n, own): the index keys of the fingerprints of sets(node, fp) for the nodes of owners(node, n, own).
 
-
-def similar_links(keys: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """Links (a, b) that join exactly the components of all similar pairs that share a key of keys(key, node, n).
-
-    In each round, the nodes of a key are compared with one of them, its hub; that settles families of copies
-    in linear time. Then every pair that shares a key and still lies in two components is compared. What lies
-    inside a component needs no comparison.
+    Cut in two halves, fingerprints that differ in up to three bits have a half with one differing bit at most.
     """
-    ordered = [F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")]
-    placed, found, tried = keys.withColumn("at", F.col("node")), None, None
+    prints = sets.select("node", "fp").join(owners.select("node", "n", "own").distinct(), "node")
+    return prints.select(F.explode(variant_keys(F.col("fp"))).alias("key"), "node", "n", "own")
 
-    def fit(pairs: DataFrame) -> DataFrame:
-        return pairs.where(f"a_at <> b_at and least(a_n, b_n) >= {least} * greatest(a_n, b_n) - 1e-9").select(*ordered).distinct()
 
-    def named(rows: DataFrame, end: str) -> DataFrame:
-        return rows.select("key", F.col("node").alias(end), F.col("n").alias(f"{end}_n"), F.col("at").alias(f"{end}_at"))
+def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """The links (a, b, a_n, b_n) whose sets(node, sketch, s) of word runs have a Jaccard similarity of at least `least`.
 
-    def open_keys() -> DataFrame:
-        return placed.groupBy("key").agg(F.min("at").alias("lo"), F.max("at").alias("hi"), *hub).where("lo <> hi").drop("lo", "hi")
+    Sketches reject what cannot be similar; only then are sets fetched.
+    """
+    for end in ("a", "b"):
+        links = links.join(sets.select(F.col("node").alias(end), F.col("sketch").alias(f"{end}_sketch")), end)
+    apart = F.aggregate(F.zip_with("a_sketch", "b_sketch", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda total, x: total + x)
+    # of sets with n and m elements that are so similar, at most (n + m) (1 - least) / (1 + least) are in one only
+    near = links.where(apart <= (F.col("a_n") + F.col("b_n")) * ((1 - least) / (1 + least)) + 1e-6).select("a", "b")
+    for end in ("a", "b"):
+        near = near.join(sets.select(F.col("node").alias(end), F.col("s").alias(f"{end}_s")), end)
+    shared = F.size(F.array_intersect("a_s", "b_s"))
+    return near.where(shared >= least * (F.size("a_s") + F.size("b_s") - shared) - 1e-9).select("a", "b")
+
+
+def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: float, scratch: Scratch) -> DataFrame:
+    """Links (a, b) that join exactly the components of all similar pairs that share a rare key.
+
+    In each round the nodes of a key are compared with one of them, its hub: under their fingerprints' keys and
+    under rare runs, then under rare runs again. That settles families of copies in linear time. Then every pair
+    that shares a rare key, still lies in two components and may be similar by its numbers is compared.
+    """
+    found = tried = groups = None
+    # what both hold is neither's own, so it is at most what the smaller one shares with any text
+    overlap = F.least(F.col("a_n") - F.col("a_own"), F.col("b_n") - F.col("b_own"))
+    possible = (F.col("a_at") != F.col("b_at")) & (overlap >= least * (F.col("a_n") + F.col("b_n") - overlap) - 1e-9)
+    columns = ("node", "n", "own", "at")
 
-    for k in range(ROUNDS):
-        hub = [F.min(F.struct(F.xxhash64(F.lit(k), "node").alias("h"), "node", "n", "at")).alias("hub")]
-        hubs = open_keys().select("key", F.col("hub.node").alias("b"), F.col("hub.n").alias("b_n"), F.col("hub.at").alias("b_at"))
-        pairs = fit(salted_lookup(named(placed, "a"), hubs, ["key"], F.col("a")))
-        pairs = cut(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
-        tried = pairs if tried is None else tried.union(pairs)
-        links = cut(similar_pairs(pairs, sets, least))
-        found = links if found is None else found.union(links)
-        groups = connected_components(found)
-        placed = cut(keys.join(groups, "node", "left").select("key", "node", "n", F.coalesce("component", "node").alias("at")))
-    hub = []
-    rest = cut(salted_lookup(placed, open_keys(), ["key"], F.col("node")))
-    pairs = fit(salted_lookup(named(rest, "a"), named(rest, "b"), ["key"], F.col("a")).where("a < b"))
-    return found.union(similar_pairs(pairs.join(tried, ["a", "b"], "left_anti"), sets, least))
+    def placed(keys: DataFrame) -> DataFrame:
+        return keys.withColumn("at", F.col("node")) if groups is None else keys.join(groups, "node", "left").withColumn("at", F.coalesce("component", "node")).drop("component")
 
+    def ends(rows: DataFrame, end: str, source: str = "") -> DataFrame:
+        return rows.select("key", *[F.col(source + c).alias(f"{end}_{c}") for c in columns])
 
-def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, component_id) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
+    def open_keys(rows: DataFrame, turn: int) -> DataFrame:
+        hub = F.min(F.struct(F.xxhash64(F.lit(turn), "node").alias("h"), *columns)).alias("hub")
+        return rows.groupBy("key").agg(F.min("at").alias("lo"), F.max("at").alias("hi"), hub).where("lo <> hi")
 
-    All such pairs count, none is estimated: sets that may have a partner meet under their rare elements and are
-    compared exactly. Rows with equal sets, by a 128-bit digest, are one node, so exact copies cost nothing; texts
-    without words are alike. component_id is the smallest id of the component, null if no row of it has an id.
+    def fit(pairs: DataFrame) -> DataFrame:
+        low = F.col("a_node") < F.col("b_node")
+        picked = [F.when(low, F.col(f"{x}_{c}")).otherwise(F.col(f"{y}_{c}")).alias(name) for name, x, y, c in (("a", "a", "b", "node"), ("b", "b", "a", "node"), ("a_n", "a", "b", "n"), ("b_n", "b", "a", "n"))]
+        return pairs.where(possible).select(*picked).distinct()
+
+    def with_hubs(keys: DataFrame, turn: int) -> DataFrame:
+        rows = scratch.keep(placed(keys))
+        return fit(ends(rows, "a").join(ends(open_keys(rows, turn), "b", "hub."), "key"))
+
+    for turn in range(ROUNDS):
+        pairs = with_hubs(rare, turn) if turn else with_hubs(close, turn).union(with_hubs(rare, turn)).distinct()
+        pairs = scratch.keep(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
+        tried = pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b"))
+        links = scratch.keep(similar_pairs(pairs, sets, least))
+        found = links if found is None else found.union(links)
+        groups = scratch.keep(connected_components(found))
+    rows = placed(rare)
+    rest = scratch.keep(rows.join(open_keys(rows, 0).select("key"), "key"))
+    joined = ends(rest, "a").join(ends(rest, "b"), "key").where("a_node < b_node")
+    return found.union(similar_pairs(fit(joined).join(tried, ["a", "b"], "left_anti"), sets, least))
+
+
+def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None) -> DataFrame:
+    """(id, component_id, stays[, row]) per row: documents linked by pairs whose sets of word runs are at least `least` similar.
+
+    Fingerprints under deletion variants link close copies, each link verified by the sets; what they leave is
+    completed exactly: sets that may have a partner meet under their rare elements, so that no similar pair is
+    lost. Rows with equal sets, by a 128-bit digest, are one node, so exact copies cost nothing; texts without
+    words are alike. component_id is the smallest id of the component, null if no row of it has an id; stays
+    marks one row of each component, of smallest id. Rows that share an id, and rows without one, are judged
+    apart. row_col names a key of the rows, which then is returned, too.
     """
-    marked = cut(shingle_sets(docs, size, id_col, text_col, whole=False))
-    nodes = cut(marked.groupBy("digest").agg(F.min("id").alias("first"), F.first("n").alias("n"), F.first("s").alias("s")).withColumn("node", F.monotonically_increasing_id()))
-    wanted = cut(may_have_partners(nodes, least))
-    texts = docs.join(wanted.select(F.col("first").alias("_first")).distinct(), F.col(id_col).eqNullSafe(F.col("_first")), "left_semi")
-    again = shingle_sets(texts, size, id_col, text_col).select("digest", "s")
-    sets = cut(again.join(wanted, "digest").dropDuplicates(["node"]).select("node", "n", "s"))
-    groups = connected_components(cut(similar_links(cut(rare_keys(sets, least)), sets, least)))
-    placed = nodes.select("digest", "first", "node").join(groups, "node", "left").withColumn("at", F.coalesce("component", "node"))
-    smallest = placed.groupBy("at").agg(F.min("first").alias("component_id"))
-    named = placed.select("digest", "at").join(smallest, "at").select("digest", "component_id")
-    found = salted_lookup(marked.select("id", "digest"), named, ["digest"], F.coalesce(F.col("id"), F.lit(-1)), 8)
-    return found.select(F.col("id").alias(id_col), "component_id")
+    rows = docs if row_col else numbered(docs.select(id_col, text_col), "_row")
+    row = row_col or "_row"
+    with Scratch(docs.sparkSession) as scratch:
+        named = rows.select(F.col(id_col).alias("id"), F.col(row).alias("row"), F.col(text_col).alias("text"))
+        marked = scratch.keep(shingle_sets(named, size, ("id", "row"), "text", whole=False))
+        half = F.conv(F.hex(F.substring("digest", 1, 7)), 16, 10).cast("long")
+        order = F.struct(F.isnull("id").alias("late"), "id", "row")
+        nodes = scratch.keep(marked.groupBy("digest").agg(F.min(order).alias("first"), F.first("n").alias("n")).withColumn("d", half))
+        wanted = scratch.keep(may_have_partners(nodes, marked.select(half.alias("d"), F.explode("s").alias("key")), least).select("first", "digest", F.monotonically_increasing_id().alias("node")))
+        states = scratch.keep(marked.select("id", "row", "digest"))
+        scratch.drop(marked)
+        texts = named.join(wanted.select(F.col("first.row").alias("row"), "node"), "row")
+        sets = scratch.keep(shingle_sets(texts, size, ("node",), "text"))
+        rare = scratch.keep(rare_keys(sets, least))
+        groups = connected_components(scratch.keep(similar_links(close_keys(sets, rare), rare, sets, least, scratch)))
+        linked = scratch.keep(wanted.join(groups, "node").select("digest", "first", "component"))
+        smallest = linked.groupBy("component").agg(F.min("first").alias("best"))
+        joined = linked.join(smallest, "component").select("digest", "best")
+        best = nodes.join(joined, "digest", "left").select("digest", F.coalesce("best", "first").alias("best"))
+        found = salted_lookup(states, best, ["digest"], F.col("row"), 8)
+        out = found.select(F.col("id").alias(id_col), F.col("best.id").alias("component_id"), (F.col("row") == F.col("best.row")).alias("stays"), *([F.col("row").alias(row_col)] if row_col else []))
+        return cut(out)

@@ -225,7 +225,33 @@ def test_similar_groups_judge_sets_and_not_repeats(spark):
     own = lambda x: " ".join(f"{x}{i}" for i in range(200))
     rows = [(1, phrase * 100 + own("x")), (2, phrase * 100 + own("y")), (3, phrase * 3 + own("z")), (4, phrase * 90 + own("z")), (5, own("q")), (5, own("r")), (6, own("r") + " end")]
     got = simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()
-    assert sorted(map(tuple, got)) == [(1, 1), (2, 2), (3, 3), (4, 3), (5, 5), (5, 5), (6, 5)]
+    assert sorted(map(tuple, got)) == [(1, 1, True), (2, 2, True), (3, 3, True), (4, 3, False), (5, 5, True), (5, 5, True), (6, 5, False)]
+
+
+def test_similar_groups_judge_rows_and_not_ids(spark):
+    own = lambda x: " ".join(f"{x}{i}" for i in range(100))
+    rows = [(1, own("a")), (5, own("a") + " end"), (5, own("b")), (7, own("c")), (7, own("c")), (None, own("d")), (None, own("e")), (None, own("e"))]
+    got = simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(map(str, map(tuple, got))) == sorted(map(str, [(1, 1, True), (5, 1, False), (5, 5, True), (7, 7, True), (7, 7, False), (None, None, True), (None, None, True), (None, None, False)]))
+
+
+def test_sketches_bound_the_difference_of_sets():
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 40, 900, 4000):
+        a, b = (rng.choice(6000, n, replace=False).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) for _ in range(2))
+        apart = sum(int(x ^ y).bit_count() for x, y in zip(simhash._sketch(a).view("<u8"), simhash._sketch(b).view("<u8")))
+        assert apart <= len(np.setxor1d(a, b))
+
+
+def test_kept_tables_go_with_their_run(spark):
+    from grammargraph.llm.common import Scratch, remove  # noqa: F401
+
+    with Scratch(spark) as scratch:
+        kept = scratch.keep(spark.range(10))
+        assert kept.count() == 10
+        folder = scratch.folder
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    assert not path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(path)
 
 
 # line dedup -----------------------------------------------------------------------------------------------------
