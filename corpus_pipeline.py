@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grammargraph.llm import line_dedup, mixing, packing, quality_crf, simhash
-from grammargraph.llm.common import cut, documents, remove, shared_folder
+from grammargraph.llm.common import documents, numbered, remove, shared_folder
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -28,14 +28,15 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates (five-word runs, similarity 0.8 or more), the smallest doc_id stays."""
-    gone = simhash.similar_groups(docs).where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    """Of each group of near-duplicates (five-word runs, similarity 0.8 or more), one row of the smallest doc_id stays."""
+    rows = numbered(docs, "_row")
+    gone = simhash.similar_groups(rows, row_col="_row").where("not stays").select("_row")
+    return rows.join(gone, "_row", "left_anti").select(*docs.columns)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each row as often as the mixture takes it: not at all, or up to three times; rows with null or equal ids have copies of their own."""
-    rows = cut(docs.withColumn("_doc", F.monotonically_increasing_id()))
+    rows = numbered(docs, "_doc")
     copies = mixing.mix(rows, carry=("_doc",)).where("copies > 0").select("_doc", F.col("copies").cast("int").alias("_copies"))
     return rows.join(copies, "_doc").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
 
