@@ -3,13 +3,16 @@
 The spans of the base patterns are seeds. The words before an identifier are a lexical pattern; tokens that
 look like identifiers are its instances. Scores travel over the graph of patterns and instances: a pattern
 is as good as its instances, an instance as its best patterns. Patterns that end with a high score, and with
-enough different seeds, point out identifiers of formats that no base pattern knows.
+enough different seeds, point out identifiers of formats that no base pattern knows; these are the seeds of a
+next generation, which finds patterns that no base seed stands behind.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_left
+from itertools import accumulate
 
 import pyarrow as pa
 import xxhash
@@ -21,22 +24,22 @@ from grammargraph.llm.common import cut, salted_lookup, slices
 KINDS = ("email", "ip", "card", "phone")
 # Fixed patterns of the base kinds.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
-IP = re.compile(r"([0-9]+)\.([0-9]+)\.([0-9]+)\.([0-9]+)")
+#: A match that starts inside a run of digits would also start with the run, so only run starts are tried.
+IP = re.compile(r"(?<![0-9])([0-9]++)\.([0-9]++)\.([0-9]++)\.([0-9]++)")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
-#: A token that may be an identifier: has a digit, an at sign or a spelled-out one, and no more than so many characters.
-_CANDIDATE = re.compile(r"(?<!\S)(?:[A-Za-z0-9._%+-]+\s?[\[(]\s?at\s?[\])]\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+|(?=\S*[0-9@])\S{2,64}(?:\x20(?=[(0-9])[()0-9.-]{2,9}){0,4})")
+#: A token that may be an identifier: it has a digit, an at sign or a spelled-out one; groups of digits after it belong to it.
+_CANDIDATE = re.compile(r"(?<!\S)(?:[A-Za-z0-9._%+-]+\s?[\[(]\s?at\s?[\])]\s?[A-Za-z0-9-]+(?:\s?(?:\.|[\[(]\s?dot\s?[\])])\s?[A-Za-z0-9-]+)+|(?=\S*[0-9@])\S{2,}(?:\x20(?=[(0-9])[()0-9.-]{2,})*)")
 _EDGE = "\"'`.,;:!?()[]{}<>"
-_WORD_BEFORE = re.compile(r"\S+")
 #: Words of context on the left; the whole of them and the nearest one are patterns.
 LEFT = 2
 #: A pattern needs so many different seed instances and this score; scores lie between 0 and 1.
 LEAST_SEEDS = 4
 LEAST_SCORE = 0.8
 ROUNDS = 3
-#: Unknown instances count as this likely at the start.
-PRIOR = 0.0
+#: Generations of seeds: those of the base patterns, and those that patterns found so far point out.
+GENERATIONS = 3
 
 
 def luhn(digits: str) -> bool:
@@ -102,10 +105,22 @@ def shape_kind(token: str) -> int | None:
     return None
 
 
+_MASK = str.maketrans("0123456789", "0000000000")
+
+
 def _contexts(text: str, start: int) -> list[str]:
-    words = _WORD_BEFORE.findall(text[max(0, start - 80) : start].lower())[-LEFT:]
-    masked = [re.sub(r"[0-9]", "0", w) for w in words]
-    return [" ".join(masked[-n:]) for n in range(1, len(masked) + 1)]
+    """The nearest words before start, whole ones, in lower case and with digits masked: the last one, the last two."""
+    words: list[str] = []
+    at = start
+    while at and len(words) < LEFT:
+        if not text[at - 1].isalnum():
+            at -= 1
+            continue
+        end = at
+        while at and text[at - 1].isalnum():
+            at -= 1
+        words.insert(0, text[at:end].lower().translate(_MASK))
+    return [" ".join(words[-n:]) for n in range(1, len(words) + 1)]
 
 
 def mentions(text: str) -> list[tuple[int, int, int, bool]]:
@@ -115,12 +130,14 @@ def mentions(text: str) -> list[tuple[int, int, int, bool]]:
     if not (_DIGITS.search(text) or "@" in text or "at" in text and ("[at" in text or "(at" in text or "[ at" in text or "( at" in text)):
         return out
     taken = sorted((s, e) for _, s, e in base)
+    starts, reach = [s for s, _ in taken], list(accumulate((e for _, e in taken), max))
     for m in _CANDIDATE.finditer(text):
         raw = m[0]
         start = m.start() + len(raw) - len(raw.lstrip(_EDGE.replace("(", "").replace("[", "")))
         end = m.end() - (len(raw) - len(raw.rstrip(_EDGE)))
         kind = shape_kind(text[start:end]) if start < end else None
-        if kind is not None and not any(s < end and start < e for s, e in taken):
+        before = bisect_left(starts, end)
+        if kind is not None and not (before and reach[before - 1] > start):
             out.append((kind, start, end, False))
     return out
 
@@ -153,25 +170,29 @@ def pattern_graph(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return edges.groupBy("p", "i").agg(F.max("seed").alias("seed"))
 
 
-def score_patterns(edges: DataFrame, rounds: int = ROUNDS, least_seeds: int = LEAST_SEEDS) -> DataFrame:
-    """(p, score, seeds) of every pattern with enough different seeds, after some rounds over the graph.
+def score_patterns(edges: DataFrame, rounds: int = ROUNDS, least_seeds: int = LEAST_SEEDS, least_score: float = LEAST_SCORE, generations: int = GENERATIONS) -> DataFrame:
+    """(p, score, seeds) of every pattern with enough different seeds, after some rounds over the graph in each generation.
 
     A pattern's score is the mean of its instances' with one doubt added; an unknown instance's is that of its
-    best pattern. Seeds stay at 1. Patterns with too few seeds can never be used and leave the graph first;
-    they take no part in the scores either, so the rounds run on a small remainder.
+    best pattern. Seeds stay at 1. Patterns with too few seeds take no part in a generation. What patterns of
+    least_score or more point out are seeds of the next generation; the run ends when there are no new ones.
+    Hot patterns and instances are dealt over salts.
     """
     graph = cut(edges)
-    supported = graph.where("seed").groupBy("p").agg(F.count("*").alias("seeds")).where(F.col("seeds") >= least_seeds)
-    kept = cut(salted_lookup(graph, supported, ["p"], F.col("i")))
-    state = kept.withColumn("s", F.when(F.col("seed"), 1.0).otherwise(PRIOR))
-    patterns = None
-    for turn in range(rounds):
-        patterns = cut(state.groupBy("p").agg((F.sum("s") / (F.count("*") + 1)).alias("score"), F.first("seeds").alias("seeds")))
-        if turn < rounds - 1:
-            scored = salted_lookup(kept.drop("seeds"), patterns, ["p"], F.col("i"))
-            best = scored.where("not seed").groupBy("i").agg(F.max("score").alias("best"))
-            joined = kept.join(best, "i", "left")
-            state = joined.withColumn("s", F.when(F.col("seed"), 1.0).otherwise(F.coalesce("best", F.lit(0.0))))
+    for generation in range(generations):
+        supported = graph.where("seed").groupBy("p").agg(F.count("*").alias("seeds")).where(F.col("seeds") >= least_seeds)
+        kept = cut(salted_lookup(graph, supported, ["p"], F.col("i")))
+        state = kept.withColumn("s", F.col("seed").cast("double"))
+        for turn in range(rounds):
+            patterns = cut(state.groupBy("p").agg((F.sum("s") / (F.count("*") + 1)).alias("score"), F.first("seeds").alias("seeds")))
+            best = salted_lookup(kept.drop("seeds").where("not seed"), patterns, ["p"], F.col("i")).groupBy("i").agg(F.max("score").alias("best"))
+            if turn < rounds - 1:
+                known = salted_lookup(kept, best, ["i"], F.col("p"), how="left")
+                state = known.withColumn("s", F.when(F.col("seed"), 1.0).otherwise(F.coalesce("best", F.lit(0.0))))
+        found = cut(best.where(F.col("best") >= least_score).select("i", F.lit(True).alias("new")))
+        if generation == generations - 1 or found.isEmpty():
+            break
+        graph = cut(salted_lookup(graph, found, ["i"], F.col("p"), how="left").select("p", "i", (F.col("seed") | F.col("new").isNotNull()).alias("seed")))
     return patterns
 
 
@@ -197,13 +218,13 @@ def _candidates(batches):
         yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, kinds)], names=names)
 
 
-def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_score: float = LEAST_SCORE, least_seeds: int = LEAST_SEEDS, rounds: int = ROUNDS) -> DataFrame:
-    """(id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added) per row.
+def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least_score: float = LEAST_SCORE, least_seeds: int = LEAST_SEEDS, rounds: int = ROUNDS, generations: int = GENERATIONS) -> DataFrame:
+    """(id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added, n_spans) per row.
 
     Counts and the digest are those of the base patterns; spans also lists what patterns of high score point
     out. Null texts are empty. Rows that repeat an id each keep their row. Hot patterns are dealt over salts.
     """
-    patterns = score_patterns(pattern_graph(docs, text_col), rounds, least_seeds).where(F.col("score") >= least_score).select("p")
+    patterns = score_patterns(pattern_graph(docs, text_col), rounds, least_seeds, least_score, generations).where(F.col("score") >= least_score).select("p")
     kind = docs.schema[id_col].dataType.simpleString()
     span = "struct<k:int,s:int,e:int"
     marked = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("_bytes")).mapInArrow(
@@ -213,4 +234,4 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     added = salted_lookup(asked, cut(patterns), ["p"], F.col("row")).groupBy("row").agg(F.collect_set("span").alias("added"))
     joined = found.drop("more").join(added, "row", "left").withColumn("added", F.coalesce("added", F.expr(f"cast(array() as array<{span}>>)")))
     named = F.transform(F.array_sort(F.concat("base", "added")), lambda x: F.concat_ws(":", F.element_at(F.array(*map(F.lit, KINDS)), x["k"] + 1), x["s"], x["e"]))
-    return joined.select(F.col("id").alias(id_col), "n_email", "n_ip", "n_card", "n_phone", "base_sha256", F.concat_ws(",", named).alias("spans"), F.size("added").cast("long").alias("n_added"))
+    return joined.select(F.col("id").alias(id_col), "n_email", "n_ip", "n_card", "n_phone", "base_sha256", F.concat_ws(",", named).alias("spans"), F.size("added").cast("long").alias("n_added"), (F.size("base") + F.size("added")).cast("long").alias("n_spans"))

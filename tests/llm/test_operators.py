@@ -6,6 +6,7 @@ import hashlib
 import html
 import random
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -408,6 +409,67 @@ def test_pii_learns_a_format_from_its_context(spark):
     assert got[101]["spans"] == "" and got[102]["spans"] == "" and got[0]["n_phone"] == 1
 
 
+def plain_bootstrap(rows):
+    """(row number, spans) by dictionaries, generation by generation."""
+    found = [pii.mentions(t or "") for t in rows]
+    seen = defaultdict(set)
+    instance = lambda k, t, s, e: (k, t[s:e])
+    patterns_of = lambda k, t, s: [(k, c) for c in pii._contexts(t, s)]
+    seeds = {instance(k, t, s, e) for t, ms in zip(rows, found) for k, s, e, seed in ms if seed}
+    for t, ms in zip(rows, found):
+        for k, s, e, _ in ms:
+            for p in patterns_of(k, t, s):
+                seen[p].add(instance(k, t, s, e))
+    edge_seed = {(p, instance(k, t, s, e)) for t, ms in zip(rows, found) for k, s, e, seed in ms if seed for p in patterns_of(k, t, s)}
+    for generation in range(pii.GENERATIONS):
+        used = {p: xs for p, xs in seen.items() if sum((p, x) in edge_seed for x in xs) >= pii.LEAST_SEEDS}
+        best = {}
+        for _ in range(pii.ROUNDS):
+            score = {p: sum(1.0 if (p, x) in edge_seed else best.get(x, 0.0) for x in xs) / (len(xs) + 1) for p, xs in used.items()}
+            best = {}
+            for p, xs in used.items():
+                for x in xs:
+                    if (p, x) not in edge_seed:
+                        best[x] = max(best.get(x, 0.0), score[p])
+        new = {x for x, v in best.items() if v >= pii.LEAST_SCORE}
+        if generation == pii.GENERATIONS - 1 or not new:
+            break
+        edge_seed |= {(p, x) for p, xs in seen.items() for x in xs if x in new}
+    good = {p for p, v in score.items() if v >= pii.LEAST_SCORE}
+    out = []
+    for t, ms in zip(rows, found):
+        spans = {(k, s, e) for k, s, e, seed in ms if seed or good & set(patterns_of(k, t, s))}
+        out.append(",".join(f"{pii.KINDS[k]}:{s}:{e}" for k, s, e in sorted(spans)))
+    assert seeds or not good
+    return out
+
+
+def test_pii_against_plain_bootstrapping(spark, docs):
+    rng, rows = random.Random(9), [t for t in texts(docs).values() if t]
+    rows += [f"please call me under +1 (555) 010-{1000 + i} for more" for i in range(30)]
+    rows += [f"please call me under 030 12345{i:02} for more" for i in range(12)] + [f"reach us via 030 12345{i:02} today" for i in range(12)]
+    rows += ["reach us via 040 9876543 today", "sold 040 1111111 items"] + [f"card no {rng.randrange(10**15, 10**16)} ok" for _ in range(40)]
+    frame = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in pii.find_personal_data(frame).collect()}
+    want = plain_bootstrap(rows)
+    assert [got[i]["spans"] for i in range(len(rows))] == want
+    assert want[rows.index("reach us via 040 9876543 today")] == "phone:13:24"  # the second generation's find
+    once = {r["doc_id"]: r["spans"] for r in pii.find_personal_data(frame, generations=1).collect()}
+    assert once[rows.index("reach us via 040 9876543 today")] == "" and all(r["n_spans"] == len(r["spans"].split(",")) * (r["spans"] != "") for r in got.values())
+
+
+def test_pii_of_long_texts():
+    began = time.perf_counter()
+    digits, mail = "7" * 10**6, "a" * 10**6 + "@b.co"
+    assert pii.base_spans(digits) == [] and pii.base_spans(f"id {digits}.1.2.3 x") == [] and pii.base_spans("1." * 10**5) != []
+    assert pii.mentions(mail) == [(0, 0, len(mail), True)]
+    assert len(pii.base_spans("a@b.co," * 100000)) == 100000 and len(pii.mentions("x@y 12 " * 50000)) > 0
+    assert pii._contexts(("w" * 10**6) + " 5", 10**6 + 1) == ["w" * 10**6]
+    token = "9" * 100
+    assert all(e - s != 64 for _, s, e, _ in pii.mentions(f"no {token} x"))
+    assert time.perf_counter() - began < 30
+
+
 def test_pii_edge_cases(odd, nothing):
     assert pii.find_personal_data(odd).count() == odd.count() and pii.find_personal_data(nothing).count() == 0
 
@@ -437,6 +499,52 @@ def test_html_of_broken_pages(page):
     assert isinstance(html_blocks.main_text(page.encode()), str)
 
 
+def test_html_rules_decide_without_hints(spark):
+    """With article and container tags turned into plain ones, words, lengths and links still find the article."""
+    hit = wrong = missed = 0
+    for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect():
+        truth = html_blocks.blocks_of(r["html"])
+        plain = re.sub(r"(?i)<(/?)(article|main|nav|footer|aside|header|form)\b", r"<\1div", re.sub(r'class="[^"]*"', "", r["html"]))
+        got = html_blocks.blocks_of(plain)
+        html_blocks.first_pass(got)
+        html_blocks.second_pass(got)
+        assert [b.text for b in got] == [b.text for b in truth]
+        for b, t in zip(got, truth):
+            wanted, found = t.inside and not t.outside, b.label == html_blocks.GOOD
+            hit, wrong, missed = hit + len(b.text) * (wanted and found), wrong + len(b.text) * (found and not wanted), missed + len(b.text) * (wanted and not found)
+    assert hit > 0.85 * (hit + missed) and wrong < 0.01 * hit
+
+
+def test_html_second_pass_inherits():
+    short, bad = "A short one.", "<a href=1>link</a> <a href=2>link</a> <a href=3>link</a>"
+    text = " ".join(LONG.split())
+    page = f"<p>{LONG}</p><p>{short}</p><p>{bad}</p><p>Lone words</p><p>{bad}</p>"
+    assert html_blocks.main_text(page.encode()) == f"{text} {short}"
+
+
+def test_html_marks_of_layouts_and_states():
+    text = " ".join(LONG.split())
+    for around in ("<div class='content has-sidebar'>", "<div class='sidebar'>", "<form id=aspnet>", "<section class='page-header-fixed no-comments'>"):
+        assert html_blocks.main_text(f"{around}<article class=post><div class=post-header><h1>Title</h1></div><p>{LONG}</p></article>".encode()) == f"Title {text}"
+    for around in ("<div class='sidebar-left'>", "<form>", "<div id=comments-area>", "<div class='x cookie-banner'>"):
+        assert html_blocks.main_text(f"<article><p>{LONG}</p></article>{around}<p>{LONG * 20}</p>".encode()) == text or around == "<form>"
+
+
+def test_html_of_deep_and_long_pages():
+    began = time.perf_counter()
+    assert html_blocks.main_text(("<div class=ad>" * 60000 + "</p>" * 60000 + "x" + "</div>" * 60000).encode()) == ""
+    assert html_blocks.main_text(("<div class=ad>" * 20000 + "<article>" * 20000 + LONG).encode()) == " ".join(LONG.split())
+    assert len(html_blocks.main_text((f"<p>{LONG}" * 10000).encode())) == 10000 * len(LONG) - 1
+    assert time.perf_counter() - began < 60
+
+
+def test_html_tables(spark):
+    """No rows, repeated rows and columns that clash with the output's."""
+    assert html_blocks.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
+    rows = spark.createDataFrame([(1, "u", f"<p>{LONG}", "t", 9)] * 3, "page_id long, url string, html string, text string, n_chars int")
+    assert {tuple(r) for r in html_blocks.extract(rows).collect()} == {(1, "u", " ".join(LONG.split()), len(LONG) - 1)} and html_blocks.extract(rows).count() == 3
+
+
 def test_html_edge_cases(spark):
     frame = spark.createDataFrame([(1, None, None), (1, "u", ""), (None, "u", f"<p>{LONG}")], "page_id long, url string, html string")
     assert sorted(len(r["text"]) for r in html_blocks.extract(frame).collect()) == [0, 0, len(LONG) - 1]
