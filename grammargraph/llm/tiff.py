@@ -12,6 +12,7 @@ import zlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,6 +27,12 @@ FIELD_CODE = {1: "B", 3: "H", 4: "I", 6: "b", 8: "h", 9: "i"}
 #: Bytes that a strip holds before compression.
 STRIP = 1 << 16
 ROW = 64
+#: Rows of a stored text's page; longer texts take several pages.
+PAGE_ROWS = 4096
+#: Bytes that one page may have unpacked; a page that claims more gives a row with an error.
+MOST_BYTES = 1 << 30
+#: No coding makes more bytes of one than this; a page that claims more than its strips can hold is broken.
+_GROWTH = {PLAIN: 1, LZW: 4096, DEFLATE: 1040, OLD_DEFLATE: 1040, PACKBITS: 64}
 
 
 def unpack_bits(data: bytes) -> bytes:
@@ -61,10 +68,10 @@ def pack_bits(data: bytes) -> bytes:
     return bytes(out)
 
 
-def unpack_lzw(data: bytes) -> bytes:
-    """Codes of 9 to 12 bits, most significant first, widening one code early; 256 clears, 257 ends."""
+def unpack_lzw(data: bytes, most: int = MOST_BYTES) -> bytes:
+    """Codes of 9 to 12 bits, most significant first, widening one code early; 256 clears, 257 ends, as do `most` bytes."""
     table: list[bytes] = []
-    out, width, held, have, last = [], 9, 0, 0, b""
+    out, width, held, have, last, made = [], 9, 0, 0, b"", 0
     for byte in data:
         held, have = (held << 8) | byte, have + 8
         if have < width:
@@ -85,6 +92,9 @@ def unpack_lzw(data: bytes) -> bytes:
         else:
             piece = table[code]
         out.append(piece)
+        made += len(piece)
+        if made >= most:
+            break
         last = piece
         if len(table) >= (1 << width) - 1 and width < 12:
             width += 1
@@ -127,7 +137,12 @@ def pack_lzw(data: bytes) -> bytes:
     return bytes(out)
 
 
-_DECODE: dict[int, Callable[[bytes], bytes]] = {PLAIN: bytes, LZW: unpack_lzw, DEFLATE: zlib.decompress, OLD_DEFLATE: zlib.decompress, PACKBITS: unpack_bits}
+def _inflate(data: bytes, most: int) -> bytes:
+    return zlib.decompressobj().decompress(data, max(1, most))
+
+
+#: Decoders of a strip's bytes, given how many bytes are wanted.
+_DECODE: dict[int, Callable[[bytes, int], bytes]] = {PLAIN: lambda data, most: data, LZW: unpack_lzw, DEFLATE: _inflate, OLD_DEFLATE: _inflate, PACKBITS: lambda data, most: unpack_bits(data)}
 _ENCODE: dict[int, Callable[[bytes], bytes]] = {PLAIN: bytes, LZW: pack_lzw, DEFLATE: lambda x: zlib.compress(x, 1), PACKBITS: pack_bits}
 
 
@@ -211,12 +226,19 @@ def samples_of(data: bytes, tags: dict[int, list[int]]) -> np.ndarray:
     kind = np.dtype(np.uint8 if bits == {8} else (">u2" if tags[-1][0] else "<u2"))
     decode, tiled = _DECODE[one(COMPRESSION, 1)], TILE_WIDTH in tags
     bw, bh = (one(TILE_WIDTH, 0), one(TILE_HEIGHT, 0)) if tiled else (wide, min(one(STRIP_ROWS, high), high))
+    size = high * wide * deep * kind.itemsize
+    stored = sum(len(data[at : at + n]) for at, n in zip(tags[TILE_AT if tiled else STRIP_AT], tags[TILE_BYTES if tiled else STRIP_BYTES]))
+    if min(high, wide, deep, bw, bh) < 0 or size > MOST_BYTES or bw * bh * deep * kind.itemsize > MOST_BYTES or size > _GROWTH[one(COMPRESSION, 1)] * stored:
+        raise ValueError(f"a page of {wide} x {high} x {deep} samples does not fit {stored} stored bytes, or the limit")
     out = np.zeros((high, wide, deep), kind.newbyteorder("="))
     across = -(-wide // bw) if bw else 0
     for k, (at, size) in enumerate(zip(tags[TILE_AT if tiled else STRIP_AT], tags[TILE_BYTES if tiled else STRIP_BYTES])):
         y, x = k // across * bh, k % across * bw
         rows = bh if tiled else min(bh, high - y)
-        block = np.frombuffer(decode(data[at : at + size]), kind, rows * bw * deep).reshape(rows, bw, deep)
+        if y >= high:
+            break
+        wanted = rows * bw * deep
+        block = np.frombuffer(decode(data[at : at + size], wanted * kind.itemsize), kind, wanted).reshape(rows, bw, deep)
         if predictor == 2:
             block = np.cumsum(block, axis=1, dtype=out.dtype)
         out[y : y + rows, x : x + bw] = block[: high - y, : wide - x]
@@ -230,7 +252,7 @@ def pages_of(data: bytes) -> list[tuple]:
         for n, tags in enumerate(directories(data)):
             got = samples_of(data, tags)
             out.append((n, got.shape[1], got.shape[0], got.shape[2], got.dtype.itemsize * 8, tags.get(COMPRESSION, [1])[0], got.tobytes(), None))
-    except (ValueError, KeyError, IndexError, struct.error, zlib.error, ZeroDivisionError) as e:
+    except (ValueError, KeyError, IndexError, OverflowError, MemoryError, struct.error, zlib.error, ZeroDivisionError) as e:
         out.append((len(out), None, None, None, None, None, None, f"{type(e).__name__}: {e}"[:200]))
     return out
 
@@ -259,17 +281,28 @@ def feature_of(samples: np.ndarray) -> str:
     return f"mean={mean:.4f};sd={spread:.4f};entropy={-float(some @ np.log2(some)):.4f};distinct={len(some)};step={step:.4f}"
 
 
+def layout_of(payload: bytes) -> dict:
+    """How a payload is stored: by its checksum, one of the codings, in strips or tiles, with the predictor or without."""
+    choice = xxhash.xxh32_intdigest(payload) & 7
+    if choice < 4:
+        return {"compression": DEFLATE, "predictor": 2 if choice & 1 else 1, "tile": 64 if choice & 2 else None}
+    return {"compression": PACKBITS if choice < 6 else LZW, "predictor": 2 if choice & 1 else 1, "tile": None}
+
+
 def stored(text: bytes) -> bytes:
-    """The text's payload as a page of 64 columns."""
-    return write([np.frombuffer(to_payload(text), np.uint8).reshape(-1, ROW)])
+    """The text's payload as pages of 64 columns and up to PAGE_ROWS rows; equal texts are stored alike."""
+    payload = to_payload(text)
+    samples = np.frombuffer(payload, np.uint8).reshape(-1, ROW)
+    return write([samples[i : i + PAGE_ROWS] for i in range(0, len(samples), PAGE_ROWS)], **layout_of(payload))
 
 
 def digest(text: bytes) -> tuple:
     """n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature; read back from the stored form."""
     media = stored(text)
-    ((_, _, _, _, _, _, payload, error),) = pages_of(media)
-    if error:
-        raise ValueError(error)
+    pages = pages_of(media)
+    if pages[-1][-1]:
+        raise ValueError(pages[-1][-1])
+    payload = b"".join(p[6] for p in pages)
     return (len(text), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-ROW:]), len(media), hashlib.sha256(media).hexdigest(), feature_of(np.frombuffer(payload, np.uint8)))
 
 
