@@ -12,6 +12,7 @@ import binascii
 import hashlib
 import json
 import re
+from bisect import bisect_right
 from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame
@@ -45,32 +46,33 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def der_items(data: bytes, depth: int = 0) -> list[int] | None:
-    """Tags inside DER data in order, nested ones included; None unless every length fits exactly."""
-    at, tags = 0, []
-    while at < len(data):
-        if at + 2 > len(data) or depth > 16:
+def der_items(data: bytes) -> list[int] | None:
+    """Tags inside DER data in order, nested ones included, however deep; None unless every length fits exactly."""
+    at, tags, ends = 0, [], [len(data)]
+    while True:
+        while at == ends[-1]:
+            ends.pop()
+            if not ends:
+                return tags
+        if at + 2 > ends[-1]:
             return None
         tag, size = data[at], data[at + 1]
         at += 2
         if size > 128:
             wide = size - 128
-            if wide > 4 or at + wide > len(data) or data[at] == 0:
+            if wide > 4 or at + wide > ends[-1] or data[at] == 0:
                 return None
             size = int.from_bytes(data[at : at + wide], "big")
             at += wide
         elif size == 128:
             return None
-        if at + size > len(data) or tag & 31 == 31:
+        if at + size > ends[-1] or tag & 31 == 31:
             return None
         tags.append(tag)
         if tag & 32:
-            inner = der_items(data[at : at + size], depth + 1)
-            if inner is None:
-                return None
-            tags += inner
-        at += size
-    return tags
+            ends.append(at + size)
+        else:
+            at += size
 
 
 def is_der_key(data: bytes) -> bool:
@@ -157,7 +159,14 @@ def confirmed_spans(text: str) -> list[tuple[int, int, int]]:
         kind = _kind_of(bytes.fromhex(m[0]))
         if kind is not None:
             out.append((m.start(), kind, m.end()))
-    return [s for s in sorted(set(out)) if s[1] == 6 or not any(o[1] == 6 and o[0] <= s[0] and s[2] <= o[2] for o in out)]
+    blocks = sorted((s, e) for s, kind, e in out if kind == 6)  # armoured blocks do not overlap
+    starts = [s for s, _ in blocks]
+
+    def armoured_already(start: int, end: int) -> bool:
+        k = bisect_right(starts, start)
+        return k > 0 and end <= blocks[k - 1][1]
+
+    return [s for s in sorted(set(out)) if s[1] == 6 or not armoured_already(s[0], s[2])]
 
 
 #: Runs of the characters that all candidates but assignments are made of.
@@ -169,16 +178,16 @@ def _spelled(spans: list[tuple[int, int, int]]) -> str:
 
 
 def scan(raw: bytes) -> tuple:
-    """n_assign, n_access, n_hex, base_sha256, spans, n_confirmed of one text; places count code points."""
+    """n_assign, n_access, n_hex, base_sha256, spans, n_confirmed, n_spans of one text; places count code points."""
     text = raw.decode("utf-8", "replace")
     base = base_spans(text)
     more = confirmed_spans(text) if _LONG_RUN.search(raw) or b"-----BEGIN " in raw or b"eyJ" in raw else []
     counts = [sum(k == kind for _, k, _ in base) for kind in range(3)]
     digest = hashlib.sha256(_spelled(base).encode()).hexdigest()
-    return (*counts, digest, _spelled(sorted(base + more)), len(more))
+    return (*counts, digest, _spelled(sorted(base + more)), len(more), len(base) + len(more))
 
 
 def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_assign, n_access, n_hex, base_sha256, spans, n_confirmed) per row; a null text is empty and has none."""
+    """(id, n_assign, n_access, n_hex, base_sha256, spans, n_confirmed, n_spans) per row; a null text is empty and has none."""
     make: Callable = lambda: scan
-    return map_texts(docs, make, "n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_confirmed long", (id_col,), text_col)
+    return map_texts(docs, make, "n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_confirmed long, n_spans long", (id_col,), text_col)

@@ -596,6 +596,43 @@ def test_tiff_of_texts(spark, docs, odd, nothing):
     assert all(r["samples"] is None for r in tiff.read_pages(broken, "doc_id", "media").collect())
 
 
+def test_tiff_of_long_texts_and_all_layouts():
+    seen = set()
+    for i in range(80):
+        text = (f"text {i} " * 50).encode()
+        seen.add(tuple(sorted(tiff.layout_of(tiff.to_payload(text)).items(), key=str)))
+        assert b"".join(p[6] for p in tiff.pages_of(tiff.stored(text))) == tiff.to_payload(text)
+    assert len(seen) == 8
+    long = "a long text, é ".encode() * 100_000
+    pages = tiff.pages_of(tiff.stored(long))
+    assert len(pages) == 7 and b"".join(p[6] for p in pages) == tiff.to_payload(long) and tiff.digest(long)[0] == len(long)
+
+
+def test_tiff_of_false_claims():
+    """Pages that claim more than their strips can hold, or broken tables, give a row with an error and no memory."""
+    import struct
+
+    def file(tags, coded=b"\0" * 8):
+        at = 8 + 2 + 12 * len(tags) + 4
+        body = b"".join(struct.pack("<HHII", t, 4, 1, at if t == 273 else v) for t, v in tags)
+        return b"II*\0" + struct.pack("<I", 8) + struct.pack("<H", len(tags)) + body + b"\0\0\0\0" + coded
+
+    for coding in (1, 5, 8, 32773):
+        for high, wide in ((400_000_000, 400_000_000), (2**31, 1), (1, 2**31), (70_000, 1000)):
+            (page,) = tiff.pages_of(file([(256, wide), (257, high), (258, 8), (259, coding), (273, 0), (278, high), (279, 8)]))
+            assert page[6] is None and page[7]
+    bomb = zlib.compress(bytes(50_000_000))
+    (page,) = tiff.pages_of(file([(256, 10), (257, 10), (258, 8), (259, 8), (273, 0), (278, 10), (279, len(bomb))], bomb))
+    assert page[6] == bytes(100)
+    rng = random.Random(1)
+    good = tiff.write([np.arange(640, dtype=np.uint8).reshape(10, 64)])
+    for _ in range(3000):
+        bad = bytearray(good)
+        for _ in range(rng.randrange(1, 4)):
+            bad[rng.randrange(len(bad))] = rng.randrange(256)
+        assert tiff.pages_of(bytes(bad[: rng.randrange(len(bad) + 1)])) is not None
+
+
 # secrets ----------------------------------------------------------------------------------------------------------
 def plain_secrets(t):
     out = [(m.start(), 0, m.end()) for m in re.finditer(r"""(?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t) if len(m[1]) >= 6]
@@ -650,6 +687,21 @@ def test_secrets_in_either_alphabet_and_of_any_length():
     assert secrets.confirmed_spans(stray + block) == [(len(stray), 6, len(stray + block))]
 
 
+def test_secrets_nested_to_any_depth_and_in_long_texts():
+    import base64
+
+    data = b"\x02\x01\x05\x06\x01\x07" + b"\x04\x20" + bytes(32)
+    for _ in range(3000):
+        n = len(data)
+        data = b"\x30" + (bytes([n]) if n < 128 else bytes([0x80 + (n.bit_length() + 7) // 8]) + n.to_bytes((n.bit_length() + 7) // 8, "big")) + data
+    run = base64.b64encode(data).decode()
+    assert secrets.confirmed_spans(f"x {run} y") == [(2, 3, 2 + len(run))] and secrets.der_items(data[:-1]) is None and secrets.der_items(b"") == []
+    began = time.perf_counter()
+    for text in ("-----BEGIN KEY-----\n" * 50000 + "-----END KEY-----", "A" * 10**6, "ab" * 10**6, "eyJ" * 300000, "password" + " " * 10**6, "-----BEGIN KEY-----\nMA==\n-----END KEY-----\n" * 20000):
+        secrets.scan(text.encode())
+    assert time.perf_counter() - began < 60
+
+
 def test_secrets_edge_cases(odd, nothing):
     rows = secrets.find_secrets(odd).collect()
     assert len(rows) == odd.count() and all(r["spans"] == "" for r in rows) and secrets.find_secrets(nothing).count() == 0
