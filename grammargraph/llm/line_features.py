@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterator
+from dataclasses import dataclass
+
 import numpy as np
 
 #: What a line is described by, each cut into bins at the edges given; the last two compare it with its document.
@@ -77,77 +81,137 @@ def _distinct(groups: np.ndarray, hashes: np.ndarray, n: int) -> np.ndarray:
     return np.bincount(groups[first], minlength=n)
 
 
-def line_bins(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(bins of every line as rows of feature ids, bytes of every line, lines of every text). A text has a line at least."""
-    joined = b"\n".join(texts) + b"\n"
+#: What is counted in a line, in this order; all of it adds up over the parts of a line that is cut between words.
+_COUNTED = ("length", "words", "inked", "upper", "digit", "symbol", "pipe", "shout", "high", "stop")
+
+
+@dataclass
+class _Lines:
+    """Lines as counted: the counts, the sums of their words' hashes plain and weighed by place, and whether they end a sentence."""
+
+    counts: np.ndarray
+    plain: np.ndarray
+    placed: np.ndarray
+    ended: np.ndarray
+    line_of: np.ndarray
+    hashes: np.ndarray
+    ends: np.ndarray
+
+
+def _count(joined: bytes) -> _Lines:
+    """Counts of the lines of joined, which ends with a line end."""
     data = np.frombuffer(joined, np.uint8)
     kind = _KIND[data]
     ends = np.flatnonzero(data == 10)
     starts = np.concatenate(([0], ends[:-1] + 1))
-    n = len(ends)
-    text_ends = np.cumsum([len(t) + 1 for t in texts])
-    per_text = np.diff(np.searchsorted(ends, text_ends, "left"), prepend=0)
-    text_of = np.repeat(np.arange(len(texts)), per_text)
-    length = ends - starts
+    n, length = len(ends), ends - starts
     space = (kind & _SPACE) > 0
-    first = ~space & np.concatenate(([True], space[:-1]))
-    word_at = np.flatnonzero(first)
+    word_at = np.flatnonzero(~space & np.concatenate(([True], space[:-1])))
     word_end = np.flatnonzero(space & np.concatenate(([False], ~space[:-1])))
     line_of = np.searchsorted(ends, word_at)
     words = np.bincount(line_of, minlength=n)
-    chars = np.maximum(length, 1)
-    share = lambda bit: _sums((kind & bit) > 0, starts, ends) / chars
     low = data + np.where((kind & _UPPER) > 0, 32, 0).astype(np.uint8)
     trimmed = word_end - ((kind[word_end - 1] & (_STOP | _SHOUT)) > 0) if len(word_end) else word_end
     hashes = _word_hashes(low, word_at, np.maximum(trimmed, word_at + 1))
-    stop = np.isin(hashes, _STOP_HASHES)
-    some = np.maximum(words, 1)
-    distinct = _distinct(line_of, hashes, n) / some
-    text_words = np.maximum(np.bincount(text_of, weights=words, minlength=len(texts)), 1)
-    text_distinct = _distinct(text_of[line_of], hashes, len(texts)) / text_words
+    stop = np.bincount(line_of, weights=np.isin(hashes, _STOP_HASHES), minlength=n).astype(np.int64)
+    counts = np.stack([length, words, _sums(~space, starts, ends), *[_sums((kind & bit) > 0, starts, ends) for bit in (_UPPER, _DIGIT, _SYMBOL, _PIPE, _SHOUT, _HIGH)], stop], axis=1)
+    reach, zero = np.cumsum(words), np.zeros(1, np.uint64)
+    with np.errstate(over="ignore"):
+        place = (np.arange(len(hashes)) - (reach - words)[line_of] + 1).astype(np.uint64)
+        plain, placed = (np.concatenate((zero, np.cumsum(x, dtype=np.uint64))) for x in (hashes, hashes * place))
+        plain, placed = plain[reach] - plain[reach - words], placed[reach] - placed[reach - words]
+    ended = (length > 0) & np.isin(data[np.maximum(ends - 1, 0)], (46, 33, 63))
+    return _Lines(counts, plain, placed, ended, line_of, hashes, ends)
+
+
+def _binned(counts: np.ndarray, placed: np.ndarray, ended: np.ndarray, distinct: np.ndarray, text_distinct: np.ndarray, text_of: np.ndarray, texts: int) -> np.ndarray:
+    """Feature ids of lines, given how many different words each line and each text has."""
+    count = dict(zip(_COUNTED, counts.T))
+    chars, some = np.maximum(count["length"], 1), np.maximum(count["words"], 1)
+    text_words = np.maximum(np.bincount(text_of, weights=count["words"], minlength=texts), 1)
     with np.errstate(over="ignore"):
-        order_hash = np.concatenate(([np.uint64(0)], np.cumsum(hashes * (np.arange(len(hashes)) - np.concatenate(([0], np.cumsum(words)[:-1]))[line_of] + 1).astype(np.uint64))))
-        reach = np.cumsum(words)
-        line_hash = (order_hash[reach] - order_hash[reach - words]) ^ (text_of.astype(np.uint64) * _ODD)
+        line_hash = placed ^ (text_of.astype(np.uint64) * _ODD)
     order = np.argsort(line_hash, kind="stable")
-    seen = np.zeros(n, bool)
-    seen[order[1:]] = (line_hash[order[1:]] == line_hash[order[:-1]])
-    seen &= words > 0
-    last = np.maximum(ends - 1, 0)
+    seen = np.zeros(len(counts), bool)
+    seen[order[1:]] = line_hash[order[1:]] == line_hash[order[:-1]]
+    seen &= count["words"] > 0
     values = (
-        np.log1p(words), _sums(~space, starts, ends) / some, share(_UPPER), share(_DIGIT), share(_SYMBOL), share(_PIPE), share(_SHOUT),
-        np.bincount(line_of, weights=stop, minlength=n) / some, share(_HIGH), distinct, (length > 0) & (np.isin(data[last], (46, 33, 63))), seen, text_distinct[text_of],
+        np.log1p(count["words"]), count["inked"] / some, *[count[name] / chars for name in ("upper", "digit", "symbol", "pipe", "shout")],
+        count["stop"] / some, count["high"] / chars, distinct / some, ended, seen, (text_distinct / text_words)[text_of],
     )
     bins = np.stack([np.digitize(v.astype(float), e) + o for v, e, o in zip(values, EDGES.values(), OFFSETS)], axis=1)
-    return bins.astype(np.int16), length, per_text
+    return bins.astype(np.int16)
+
+
+def line_bins(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bins of every line as rows of feature ids, bytes of every line, lines of every text). A text has a line at least."""
+    found = _count(b"\n".join(texts) + b"\n")
+    text_ends = np.cumsum([len(t) + 1 for t in texts])
+    per_text = np.diff(np.searchsorted(found.ends, text_ends, "left"), prepend=0)
+    text_of = np.repeat(np.arange(len(texts)), per_text)
+    distinct = _distinct(found.line_of, found.hashes, len(found.ends))
+    text_distinct = _distinct(text_of[found.line_of], found.hashes, len(texts))
+    bins = _binned(found.counts, found.placed, found.ended, distinct, text_distinct, text_of, len(texts))
+    return bins, found.counts[:, 0], per_text
 
 
-#: Bytes of one text that are held as arrays at a time.
+#: Bytes of one text that are held as arrays at a time; a part also ends behind a word, however long.
 PART = 1 << 20
+_GAP = re.compile(rb"[\x20\x09-\x0D]")
 
 
-def _parts(text: bytes) -> list[bytes]:
-    """The text cut after at most PART bytes each: at its last line end there, else at a space, else anywhere."""
-    out, at = [], 0
-    while len(text) - at > PART:
-        end = max(text.rfind(b"\n", at + 1, at + PART), -1)
-        end = end if end > 0 else text.rfind(b" ", at + 1, at + PART)
-        step = 1
+def _parts(text: bytes, most: int) -> Iterator[tuple[bytes, str]]:
+    """(part, how it ends) of the text, cut behind a "line" end or else behind the white space of a "word"; the "last" one ends the text."""
+    at = 0
+    while len(text) - at > most:
+        end = text.rfind(b"\n", at, at + most) + 1
         if end <= at:
-            end, step = at + PART, 0
-        out.append(text[at:end])
-        at = end + step
-    return [*out, text[at:]]
+            gap = _GAP.search(text, at + most)
+            if gap is None:
+                break
+            end = gap.end()
+        yield text[at:end], "line" if text[end - 1] == 10 else "word"
+        at = end
+    yield text[at:], "last"
+
+
+def long_line_bins(text: bytes, part: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """What line_bins gives for one text, from counts of its parts: a line cut between words is put together again."""
+    counts, placed, ended, distinct = [], [], [], []
+    seen = open_words = np.empty(0, np.uint64)
+    held: tuple | None = None  # the line that the last part left open
+    for piece, how in _parts(text, part or PART):
+        found = _count(piece if how == "line" else piece + b"\n")
+        seen = np.union1d(seen, found.hashes)
+        c, p, e = found.counts.copy(), found.placed.copy(), found.ended.copy()
+        d = _distinct(found.line_of, found.hashes, len(c))
+        first_words = np.unique(found.hashes[found.line_of == 0])
+        if held is not None:
+            with np.errstate(over="ignore"):
+                p[0] += held[1] + np.uint64(int(held[0][1])) * found.plain[0]
+            e[0] = e[0] if c[0, 0] else held[2]
+            c[0] += held[0]
+            first_words = np.union1d(open_words, first_words)
+            d[0] = len(first_words)
+        if how != "word":
+            held, last = None, len(c)
+        else:
+            last = len(c) - 1
+            held = (c[last], p[last], e[last])
+            open_words = first_words if last == 0 else np.unique(found.hashes[found.line_of == last])
+        counts.append(c[:last])
+        placed.append(p[:last])
+        ended.append(e[:last])
+        distinct.append(d[:last])
+    all_counts = np.concatenate(counts)
+    n = len(all_counts)
+    bins = _binned(all_counts, np.concatenate(placed), np.concatenate(ended), np.concatenate(distinct), np.array([len(seen)]), np.zeros(n, np.int64), 1)
+    return bins, all_counts[:, 0], np.array([n], np.int64)
 
 
 def bounded_line_bins(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """line_bins in bounded memory: a text above PART bytes is described part by part, a longer line as several lines."""
+    """line_bins in bounded memory: texts above PART bytes are counted part by part, with the same result."""
     if all(len(t) <= PART for t in texts):
         return line_bins(texts)
-    bins, lengths, per_text = [], [], []
-    for text in texts:
-        found = [line_bins([p]) for p in _parts(text)]
-        bins += [f[0] for f in found]
-        lengths += [f[1] for f in found]
-        per_text.append(sum(len(f[1]) for f in found))
-    return np.concatenate(bins), np.concatenate(lengths), np.array(per_text, np.int64)
+    found = [long_line_bins(t) if len(t) > PART else line_bins([t]) for t in texts]
+    return tuple(np.concatenate([f[i] for f in found]) for i in range(3))

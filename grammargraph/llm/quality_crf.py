@@ -16,11 +16,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from grammargraph.llm.common import slices
+from grammargraph.llm.common import cut, slices
 from grammargraph.llm.line_features import BINS, EDGES, bounded_line_bins
 
-#: Labelled documents that training reads at most, chosen by a hash of their id.
+#: Labelled documents that training reads at most, chosen by a hash of their id, and the lines that they may have in all.
 TRAIN_DOCS = 8000
+TRAIN_LINES = 500_000
 ACCEPT = 0.3
 _SIDES = 3  # the line itself, the one before, the one after
 _PAD = BINS  # stands for a neighbour beyond the text's ends
@@ -50,6 +51,21 @@ def with_neighbours(bins: np.ndarray, per_text: np.ndarray) -> np.ndarray:
     return np.concatenate((bins.astype(np.int32), before + _WIDE, after + 2 * _WIDE), axis=1)
 
 
+def line_scores(emit: np.ndarray, bins: np.ndarray, per_text: np.ndarray) -> np.ndarray:
+    """The weights of every line's features and its neighbours' added up; some thousand lines at a time."""
+    n, k = bins.shape
+    sums = np.zeros((3, n + 2))
+    for side in range(3):
+        part = emit[side * _WIDE : (side + 1) * _WIDE]
+        for i in range(0, n, 1 << 16):
+            sums[side, 1 + i : 1 + min(n, i + (1 << 16))] = part[bins[i : i + (1 << 16)]].sum(axis=1)
+    own, before, after = sums[0, 1:-1], sums[1, :-2].copy(), sums[2, 2:].copy()
+    some = per_text > 0
+    before[(np.cumsum(per_text) - per_text)[some]] = k * emit[_WIDE + _PAD]
+    after[(np.cumsum(per_text) - 1)[some]] = k * emit[2 * _WIDE + _PAD]
+    return own + before + after
+
+
 def _by_place(per_text: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[int]]:
     """Texts ordered by falling number of lines, their first lines, and how many texts have an i-th line."""
     order = np.argsort(-per_text, kind="stable")
@@ -59,6 +75,11 @@ def _by_place(per_text: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[int]]:
     return order, start, alive.tolist()
 
 
+def _through(x: np.ndarray, move: np.ndarray) -> np.ndarray:
+    """Rows of x times a 2 x 2 matrix in plain sums, whose bits do not depend on how many rows there are."""
+    return x[:, :1] * move[0] + x[:, 1:] * move[1]
+
+
 def marginals(score: np.ndarray, step: np.ndarray, per_text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """P(good) of every line, and the expected number of each transition. All texts advance together, line by line."""
     _, start, alive = _by_place(per_text)
@@ -69,11 +90,11 @@ def marginals(score: np.ndarray, step: np.ndarray, per_text: np.ndarray) -> tupl
     fwd, bwd = np.empty((n, 2)), np.ones((n, 2))
     for i, m in enumerate(alive):
         at = start[:m] + i
-        here = emit[at] if i == 0 else (fwd[at - 1] @ move) * emit[at]
+        here = emit[at] if i == 0 else _through(fwd[at - 1], move) * emit[at]
         fwd[at] = here / here.sum(axis=1, keepdims=True)
     for i in range(len(alive) - 2, -1, -1):
         at = start[: alive[i + 1]] + i
-        back = (emit[at + 1] * bwd[at + 1]) @ move.T
+        back = _through(emit[at + 1] * bwd[at + 1], move.T)
         bwd[at] = back / back.sum(axis=1, keepdims=True)
     both = fwd * bwd
     good = both[:, 1] / both.sum(axis=1)
@@ -152,7 +173,7 @@ def train(bins: np.ndarray, length: np.ndarray, per_text: np.ndarray, labels: np
 def scores(model: Model, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(score of every text, P(good) of every line, bytes of every line, lines of every text)."""
     bins, length, per_text = bounded_line_bins(texts)
-    good, _ = marginals(model.emit[with_neighbours(bins, per_text)].sum(axis=1), model.step, per_text)
+    good, _ = marginals(line_scores(model.emit, bins, per_text), model.step, per_text)
     score = 1 / (1 + np.exp(-np.clip(model.slope * _logit(_weighed(good, length, per_text)) + model.shift, -40, 40)))
     return score, good, length, per_text
 
@@ -173,27 +194,35 @@ def _chunks(texts: list[bytes]):
 
 
 def _featured(batches):
+    """(id, label, bins, lengths) of (id, text, label)."""
     for batch in slices(batches, 1):
         texts = [x or b"" for x in batch.column(1).to_pylist()]
         for i, j in _chunks(texts):
             bins, length, per_text = bounded_line_bins(texts[i:j])
             ends = np.cumsum(per_text)
             yield pa.RecordBatch.from_pydict({
-                "label": batch.column(0).slice(i, j - i),
+                "_id": batch.column(0).slice(i, j - i),
+                "label": batch.column(2).slice(i, j - i),
                 "bins": [bins[e - n : e].tobytes() for n, e in zip(per_text, ends)],
                 "lengths": [length[e - n : e].astype(np.int64).tobytes() for n, e in zip(per_text, ends)],
             })
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", limit: int = TRAIN_DOCS) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", limit: int = TRAIN_DOCS, lines: int = TRAIN_LINES) -> Model:
     """Train on at most limit labelled documents whose crc32(id) mod 5 is not 0; null labels and ids are left out.
 
-    The limit bounds what the driver holds: line features of that many documents, not the texts.
+    The limits bound what the driver holds: features of so many documents and lines, not the texts.
     """
     usable = labels.select(F.col(id_col).alias("_id"), F.col(label_col).cast("int").alias("_label")).where(f"_label in (0, 1) and pmod(crc32(cast(_id as string)), 5) <> 0")
     chosen = usable.groupBy("_id").agg(F.min("_label").alias("_label")).orderBy(F.xxhash64("_id"), "_id").limit(limit)
     joined = docs.select(F.col(id_col).alias("_id"), F.col(text_col).cast("binary").alias("_bytes")).join(F.broadcast(chosen), "_id")
-    rows = joined.select("_label", "_bytes").mapInArrow(_featured, "label int, bins binary, lengths binary").collect()
+    kind = joined.schema["_id"].dataType.simpleString()
+    featured = joined.select("_id", "_bytes", "_label").mapInArrow(_featured, f"_id {kind}, label int, bins binary, lengths binary")
+    # rows that repeat an id count once; of the rest, in the order of their hashes, as many as the lines allow
+    single = cut(featured.groupBy("_id").agg(F.min(F.struct("label", "bins", "lengths")).alias("x")).select("_id", "x.*"))
+    sizes = single.select("_id", (F.length("lengths") / 8).cast("long").alias("lines"))
+    allowed = sizes.withColumn("upto", F.expr("sum(lines) over (order by xxhash64(_id), _id)")).where(F.col("upto") <= lines).select("_id")
+    rows = single.join(F.broadcast(allowed), "_id").select("label", "bins", "lengths").collect()
     rows.sort(key=lambda r: (r["label"], r["bins"], r["lengths"]))
     per_text = np.array([len(r["lengths"]) // 8 for r in rows], np.int64)
     bins = np.frombuffer(b"".join(r["bins"] for r in rows), np.int16).reshape(-1, len(EDGES))
@@ -202,10 +231,7 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 
 def classify(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", accept: float = ACCEPT) -> DataFrame:
-    """(id, score, predicted, n_lines, n_good_lines) per row; null and empty texts are one empty line and get a score, too.
-
-    Lines of more than a megabyte are judged in parts, as lines of their own.
-    """
+    """(id, score, predicted, n_lines, n_good_lines) per row; null and empty texts are one empty line and get a score, too."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
     chosen = docs.select(id_col, F.col(text_col).cast("binary").alias("_bytes"))
     schema = T.StructType([chosen.schema[0], *T._parse_datatype_string("score double, predicted int, n_lines long, n_good_lines long").fields])

@@ -92,12 +92,43 @@ def test_line_features_count_lines_and_do_not_depend_on_company():
         at += n
 
 
-def test_line_features_of_very_long_texts_are_bounded():
-    for long in (b"word and line\n" * 300_000, b"word " * 600_000, b"x" * 3_000_000):
+def test_line_features_of_long_texts_are_those_of_short_ones():
+    rng = random.Random(6)
+    pieces = ["the", "Word", "word", "x", "99", "a.", "b!", "#|", "é", " ", "  ", "\t", "\n", "\n", "\n\n", "the word\n", "longer" * 9]
+    for _ in range(400):
+        text = " ".join(rng.choice(pieces) for _ in range(rng.randrange(60))).encode()
+        for part in (1, 7, 40):
+            for got, want in zip(line_features.long_line_bins(text, part), line_features.line_bins([text])):
+                assert (got == want).all(), (text, part)
+    for long in (b"word and line\n" * 300_000, b"word " * 600_000, b"x" * 3_000_000, b"a b " + b"y" * 1_500_000 + b" c\nd" * 400_000):
         bins, length, per_text = line_features.bounded_line_bins([b"a short one", long])
-        assert per_text[0] == 1 and per_text.sum() == len(length) == len(bins) and length.max() <= line_features.PART
-        assert abs(int(length[1:].sum()) - (len(long) - long.count(b"\n"))) <= 5
-    assert line_features._parts(b"ab\n" * 700_000)[0].endswith(b"ab")
+        want = line_features.line_bins([b"a short one", long])
+        assert (bins == want[0]).all() and (length == want[1]).all() and (per_text == want[2]).all()
+
+
+def test_quality_scores_do_not_depend_on_the_batch(docs):
+    some = [(t or "").encode() for t in texts(docs).values()][:150] + [(t or "").encode() for t in ODD]
+    rng = np.random.default_rng(4)
+    model = quality_crf.Model(rng.normal(size=quality_crf._SIDES * quality_crf._WIDE), rng.normal(size=(2, 2)), 0.7, 0.1)
+    together = quality_crf.scores(model, some)[0]
+    assert all(quality_crf.scores(model, [t])[0][0] == x for t, x in zip(some, together))
+    bins, _, per_text = line_features.line_bins(some)
+    assert np.allclose(quality_crf.line_scores(model.emit, bins, per_text), model.emit[quality_crf.with_neighbours(bins, per_text)].sum(axis=1))
+
+
+def test_quality_training_is_bounded_and_takes_an_id_once(spark):
+    rows = [(i, f"line {i}\n" * 50) for i in range(40)] + [(3, "another")] * 5
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id long, quality int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    seen = []
+    was, quality_crf.train = quality_crf.train, lambda bins, length, per_text, labels: seen.append((len(bins), len(per_text)))
+    try:
+        quality_crf.fit(docs, labels)
+        quality_crf.fit(docs, labels, lines=200)
+    finally:
+        quality_crf.train = was
+    usable = sum(zlib.crc32(str(i).encode()) % 5 != 0 for i in range(40))
+    assert seen[0][1] == usable and seen[1][0] <= 200 and seen[1][1] >= 3
 
 
 # simhash --------------------------------------------------------------------------------------------------------
