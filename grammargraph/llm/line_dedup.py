@@ -98,7 +98,7 @@ def _build(shards: int) -> Callable:
             for array, values in zip(arrays, (f[rows], owner[rows], np.minimum(n[rows], 0xFFFFFFFF))):
                 array[slot] = values
             twice = np.flatnonzero(mine)[np.isin(h[mine], keys[count > 1])]
-            side = np.stack([h[twice], f[twice], owner[twice].view(np.uint64)]).astype("<u8").tobytes() if len(twice) else b""
+            side = np.stack([h[twice], f[twice], owner[twice].view(np.uint64), n[twice].view(np.uint64)]).astype("<u8").tobytes() if len(twice) else b""
             yield pa.RecordBatch.from_pydict({"shard": [int(s)], "sizes": [index.sizes], "bits": [index.words.tobytes()], "prints": [arrays[0].tobytes()], "owners": [arrays[1].tobytes()], "counts": [arrays[2].tobytes()], "side": [side]}, schema=_BLOB)
 
     return run
@@ -113,22 +113,22 @@ class Shard:
 
     def __init__(self, row: dict) -> None:
         self.index = PerfectHash(list(row["sizes"]), np.frombuffer(row["bits"], "<u8"))
-        self.prints, self.owners = np.frombuffer(row["prints"], "<u8"), np.frombuffer(row["owners"], "<i8")
-        side = np.frombuffer(row["side"], "<u8").reshape(3, -1) if row["side"] else np.empty((3, 0), np.uint64)
-        self.side = {(int(a), int(b)): int(np.uint64(c).view(np.int64)) for a, b, c in side.T}
+        self.prints, self.owners, self.counts = (np.frombuffer(row[x], t) for x, t in (("prints", "<u8"), ("owners", "<i8"), ("counts", "<u4")))
+        side = np.frombuffer(row["side"], "<u8").reshape(4, -1) if row["side"] else np.empty((4, 0), np.uint64)
+        self.side = {(int(a), int(b)): (int(np.uint64(c).view(np.int64)), int(n)) for a, b, c, n in side.T}
 
-    def owner(self, h: np.ndarray, f: np.ndarray) -> np.ndarray:
-        """Owner of each line, or NO_ID - its own document's affair - where it is not a repeated line."""
+    def probe(self, h: np.ndarray, f: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Owner and holders of each line: NO_ID - its own document's affair - and 0 where it is not a repeated line."""
         slot = self.index.slots(h)
         known = slot >= 0
         known[known] = self.prints[slot[known]] == f[known]
-        out = np.full(len(h), NO_ID, np.int64)
-        out[known] = self.owners[slot[known]]
+        owner, count = np.full(len(h), NO_ID, np.int64), np.zeros(len(h), np.int64)
+        owner[known], count[known] = self.owners[slot[known]], self.counts[slot[known]]
         if self.side:
             for i, pair in enumerate(zip(h.tolist(), f.tolist())):
                 if pair in self.side:
-                    out[i] = self.side[pair]
-        return out
+                    owner[i], count[i] = self.side[pair]
+        return owner, count
 
 
 def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
@@ -137,10 +137,11 @@ def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
     return repeated.select("h", "f", "owner", "n").repartition(shards, where).mapInArrow(_build(shards), _BLOB_DDL)
 
 
-def _strip(doc: int, lines: list[bytes], at: np.ndarray, gone: np.ndarray, full: bool) -> tuple:
-    drop = set(at[gone].tolist())
+def _strip(doc: int | None, lines: list[bytes], at: np.ndarray, owner: np.ndarray, count: np.ndarray, full: bool) -> tuple:
+    """A line goes if two documents or more hold it, by the count array, and a smaller one than this owns it."""
+    drop = set(at[(count > 1) & (owner < (NO_ID if doc is None else doc))].tolist())
     kept = b"\n".join(x for i, x in enumerate(lines) if i not in drop) if drop else b"\n".join(lines)
-    return (len(lines), len(drop), hashlib.sha256(kept).hexdigest(), *([kept.decode("utf-8", "replace")] if full else []))
+    return (len(lines), len(drop), hashlib.sha256(kept).hexdigest(), int((count > 1).sum()), int(count.max(initial=0)), *([kept.decode("utf-8", "replace")] if full else []))
 
 
 def _rows(batch: pa.RecordBatch, made: list[tuple], width: int, schema: pa.Schema) -> pa.RecordBatch:
@@ -160,13 +161,13 @@ def _probe_all(blobs, shards: int, least: int, full: bool, schema: pa.Schema) ->
             docs = [split_lines(x or b"") for x in batch.column(1).to_pylist()]
             hashed = [line_hashes(x, least) for x in docs]
             h, f = np.concatenate([x[1] for x in hashed]), np.concatenate([x[2] for x in hashed])
-            owner, shard = np.full(len(h), NO_ID, np.int64), _shard_of(h, shards)
+            owner, count, shard = np.full(len(h), NO_ID, np.int64), np.zeros(len(h), np.int64), _shard_of(h, shards)
             for s in np.unique(shard):
                 if s in arrays:
                     mine = shard == s
-                    owner[mine] = arrays[s].owner(h[mine], f[mine])
+                    owner[mine], count[mine] = arrays[s].probe(h[mine], f[mine])
             bounds = np.cumsum([len(x[0]) for x in hashed])[:-1]
-            made = [_strip(d, x, k[0], o < (NO_ID if d is None else d), full) for d, x, k, o in zip(ids, docs, hashed, np.split(owner, bounds))]
+            made = [_strip(d, x, k[0], o, n, full) for d, x, k, o, n in zip(ids, docs, hashed, np.split(owner, bounds), np.split(count, bounds))]
             yield _rows(batch, made, 2, schema)
 
     return run
@@ -196,34 +197,37 @@ def _answer(batches):
             part = part.filter(pa.array(~row))
             if held and held[0] == s and part.num_rows:
                 h, f, doc = (part.column(c).to_numpy() for c in ("h", "f", "doc"))
-                gone = held[1].owner(h.view(np.uint64), f.view(np.uint64)) < doc
-                yield pa.RecordBatch.from_pydict({"doc": doc[gone], "h": h[gone], "f": f[gone]})
+                owner, count = held[1].probe(h.view(np.uint64), f.view(np.uint64))
+                hit = count > 0
+                yield pa.RecordBatch.from_pydict({"doc": doc[hit], "h": h[hit], "f": f[hit], "owner": owner[hit], "n": count[hit]})
 
 
 def _probe_answers(least: int, full: bool, schema: pa.Schema) -> Callable:
     def run(batches):
         for batch in slices(batches, 1):
             made = []
-            for doc, text, gone in zip(*(batch.column(i).to_pylist() for i in range(3))):
+            for doc, text, found in zip(*(batch.column(i).to_pylist() for i in range(3))):
                 lines = split_lines(text or b"")
                 at, h, f = line_hashes(lines, least)
-                drop = {(x["h"], x["f"]) for x in gone or []}
-                made.append(_strip(doc, lines, at, np.array([p in drop for p in zip(h.view(np.int64).tolist(), f.view(np.int64).tolist())], bool), full))
+                known = {(x["h"], x["f"]): (x["owner"], x["n"]) for x in found or []}
+                told = np.array([known.get(p, (NO_ID, 0)) for p in zip(h.view(np.int64).tolist(), f.view(np.int64).tolist())], np.int64).reshape(-1, 2)
+                made.append(_strip(doc, lines, at, told[:, 0], told[:, 1], full))
             yield _rows(batch, made, 3, schema)
 
     return run
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = 10, full: bool = True, max_broadcast: int = MAX_BROADCAST, carry: str | None = None) -> DataFrame:
-    """(id, n_lines, n_dropped, kept_sha256[, kept][, carried]) per row: repeated lines stay in their smallest document only.
+    """(id, n_lines, n_dropped, kept_sha256, n_shared, most_holders[, kept][, carried]) per row: repeated lines stay in their smallest document only.
 
-    A line's key is the line without white space at its ends, A-Z lower-cased; shorter keys always stay. A
+    n_shared counts the row's lines that several documents hold, most_holders is the greatest count of any of
+    them; both are read from the count arrays. Ids must be whole numbers. A line's key is the line without white space at its ends, A-Z lower-cased; shorter keys always stay. A
     null or empty text is one empty line. Rows that repeat an id count as one document; a null id sorts last.
     Where the arrays exceed max_broadcast bytes, the documents' line hashes travel to the shards instead, in
     salted streams that hold one shard at a time, and the answers come back by document. carry names a column of docs that is passed through.
     """
     id_type = docs.schema[id_col].dataType
-    named = "n_lines long, n_dropped long, kept_sha256 string" + (", kept string" if full else "")
+    named = "n_lines long, n_dropped long, kept_sha256 string, n_shared long, most_holders long" + (", kept string" if full else "")
     extra = [T.StructField(carry, docs.schema[carry].dataType)] if carry else []
     schema = T.StructType([T.StructField(id_col, T.LongType()), *T._parse_datatype_string(named).fields, *extra])
     chosen = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("binary").alias("_bytes"), *([carry] if carry else []))
@@ -238,8 +242,8 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         asks = chosen.mapInArrow(_asks(least, shards), "shard int, h long, f long, doc long").withColumn("salt", F.pmod(F.xxhash64("doc"), F.lit(_SALTS)).cast("int"))
         arrays = blobs.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1))))
         mixed = arrays.unionByName(asks, allowMissingColumns=True).repartition("shard", "salt").sortWithinPartitions("shard", "salt", F.col("sizes").isNull())
-        gone = mixed.drop("salt").mapInArrow(_answer, "doc long, h long, f long").groupBy("doc").agg(F.collect_set(F.struct("h", "f")).alias("gone"))
-        joined = chosen.join(gone, F.coalesce(F.col(id_col), F.lit(NO_ID)) == F.col("doc"), "left").select(id_col, "_bytes", "gone", *([carry] if carry else []))
+        found = mixed.drop("salt").mapInArrow(_answer, "doc long, h long, f long, owner long, n long").groupBy("doc").agg(F.collect_set(F.struct("h", "f", "owner", "n")).alias("found"))
+        joined = chosen.join(found, F.coalesce(F.col(id_col), F.lit(NO_ID)) == F.col("doc"), "left").select(id_col, "_bytes", "found", *([carry] if carry else []))
         out = joined.mapInArrow(_probe_answers(least, full, _arrow(schema)), schema)
     return out.withColumn(id_col, F.col(id_col).cast(id_type))
 

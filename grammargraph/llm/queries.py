@@ -60,10 +60,11 @@ lines as (select doc_id, unnest(ls) as line, unnest(range(len(ls))) as pos from
 keyed as (
   select *, translate(regexp_replace(regexp_replace(line, '^[\x20\x09-\x0D]+', ''), '[\x20\x09-\x0D]+$', ''),
     'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as k from lines),
-owners as (select k, min(doc_id) as owner from keyed where length(k) >= 10 group by k having count(distinct doc_id) > 1),
-marked as (select keyed.*, owner is not null and owner <> doc_id as gone from keyed left join owners using (k))
+owners as (select k, min(doc_id) as owner, count(distinct doc_id) as holders from keyed where length(k) >= 10 group by k having count(distinct doc_id) > 1),
+marked as (select keyed.*, holders, owner is not null and owner <> doc_id as gone from keyed left join owners using (k))
 select doc_id, count(*) as n_lines, cast(sum(cast(gone as int)) as bigint) as n_dropped,
-  sha256(coalesce(string_agg(line, chr(10) order by pos) filter (where not gone), '')) as kept_sha256
+  sha256(coalesce(string_agg(line, chr(10) order by pos) filter (where not gone), '')) as kept_sha256,
+  count(holders) as n_shared, coalesce(max(holders), 0) as most_holders
 from marked group by doc_id
 """
 
