@@ -1,10 +1,12 @@
 """Mixing sources to target weights by entropy balancing, with DataFrame functions only.
 
-Among all document rates the balanced ones are closest, in Kullback-Leibler divergence, to taking every
-document once, while each source's expected words equal its target and no rate exceeds `most`. The dual has
-one multiplier per source; it is convex and is solved by Newton steps over the table of distinct
-(source, size) classes. The rate of a document is its exponential tilt, min(most, exp(multiplier * tilt)).
-Rates are rounded into copies by cumulated fractions, which start where a source's words come nearest its target.
+Among all document rates that give each source its target of expected words, none above `most`, the balanced
+ones are closest to taking every document once: they minimise the sum of size / tilt * (r log r - r + 1), the
+divergence of the rates r in which a document's weight is its size over its tilt. With a constant tilt that is
+the Kullback-Leibler divergence of the words. The dual has one multiplier per source; it is convex and is solved
+by Newton steps over the table of distinct (source, size) classes. The rate of a document is its exponential
+tilt, min(most, exp(multiplier * tilt)). Rates are rounded into copies by cumulated fractions, which start where
+a source's words come nearest its target.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ WEIGHTS = (5.0, 2.0, 1.0)
 MOST = 3.0
 #: A document's tilt grows with this power of its size; 0 would tilt all of a source alike, 1 mostly its long ones.
 TILT = 0.25
-_STEPS = 40
+_STEPS = 200
 _GROUP = 20_000
 _SHIFTS = 64
 
@@ -63,8 +65,8 @@ def multipliers(classes: DataFrame, targets: DataFrame, most: float = MOST) -> D
         stepped = narrowed.withColumn("_x", F.expr("x + (target - got) / slope"))
         state = cut(stepped.selectExpr("source", "target", "bound", "case when done then x when slope > 0 and _x > lo and _x < hi then _x else (lo + hi) / 2 end as x", "lo", "hi", "done"))
         if state.where("not done").isEmpty():
-            break
-    return state.selectExpr("source", "if(bound, null, x) as multiplier")
+            return state.selectExpr("source", "if(bound, null, x) as multiplier")
+    raise RuntimeError(f"the multipliers did not settle in {_STEPS} steps")
 
 
 def word_count(text: Column) -> Column:

@@ -299,7 +299,8 @@ def plain_line_dedup(rows):
     for i, t in rows:
         lines = (t or "").split("\n")
         kept = [x for x in lines if not (len(held.get(key(x), ())) > 1 and min(held[key(x)]) != i)]
-        out.append((i, len(lines), len(lines) - len(kept), hashlib.sha256("\n".join(kept).encode()).hexdigest()))
+        holders = [len(held.get(key(x), ())) for x in lines if len(held.get(key(x), ())) > 1]
+        out.append((i, len(lines), len(lines) - len(kept), hashlib.sha256("\n".join(kept).encode()).hexdigest(), len(holders), max(holders, default=0)))
     return sorted(out)
 
 
@@ -407,6 +408,42 @@ def test_rules_remove_frequent_lines(spark, nothing):
     assert line_rules.clean(nothing).count() == 0
 
 
+def plain_judge(rows):
+    """kept of each row by the method: base rules, then words lost to lines that too many documents of their host hold."""
+    holders, sizes, lines = Counter(), Counter(), []
+    for text, host in rows:
+        own = [x for x in (text or "").split("\n") if WORD.search(x)]
+        keyed = [(" ".join(WORD.findall(x.lower())), len(WORD.findall(x))) for x in own]
+        lines.append(keyed)
+        sizes[host] += 1
+        holders.update({(host, k) for k, _ in keyed})
+    out = []
+    for (text, host), keyed in zip(rows, lines):
+        words = WORD.findall(text or "")
+        windows = [tuple(words[i : i + 8]) for i in range(len(words) - 7)]
+        twice = {w for w, n in Counter(windows).items() if n > 1}
+        covered = {j for i, w in enumerate(windows) if w in twice for j in range(i, i + 8)}
+        lost = sum(n for k, n in keyed if holders[host, k] > line_rules.MAX_DOCS and holders[host, k] > line_rules.MAX_SHARE * sizes[host])
+        base = len(words) < 20 or 100 * len(covered) > 30 * len(words)
+        out.append(not base and not (lost > line_rules.MAX_LOST * len(words) or len(words) - lost < line_rules.MIN_WORDS))
+    return out
+
+
+def test_rules_verdict_against_a_plain_version(spark, docs):
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    common = [" ".join(word() for _ in range(12)) for _ in range(4)]
+    rows = [(r["text"], r["source"]) for r in docs.collect()]
+    for i in range(120):
+        own = [" ".join(word() for _ in range(rng.randrange(3, 30))) for _ in range(rng.randrange(1, 4))]
+        shared = [rng.choice((x, x.upper(), f"  {x}\t")) for x in rng.sample(common, rng.randrange(5))]
+        rows.append(("\n".join(rng.sample(own + shared, len(own) + len(shared))), rng.choice(("host", None))))
+    frame = spark.createDataFrame([(i, t, h) for i, (t, h) in enumerate(rows)], "doc_id long, text string, source string")
+    got = {r["doc_id"]: r["kept"] for r in line_rules.judge(frame).collect()}
+    want = plain_judge(rows)
+    assert [got[i] for i in range(len(rows))] == want and any(want[-120:]) and not all(want[-120:])
+
+
 # personal data ----------------------------------------------------------------------------------------------------
 def plain_pii(t):
     out = [(0, *m.span()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
