@@ -46,12 +46,13 @@ def unpack(words: np.ndarray, width: int, at: np.ndarray) -> np.ndarray:
 class BitVector:
     """Bits in 64-bit words with one counter per block of words; ranks and selects over arrays of places."""
 
-    def __init__(self, words: np.ndarray, length: int) -> None:
+    def __init__(self, words: np.ndarray, length: int, ones_before: np.ndarray | None = None) -> None:
         self.words, self.length = words, length
-        ones = np.bitwise_count(words).astype(np.int64)
-        total = np.concatenate(([0], np.cumsum(ones)))
-        self.ones_before = total[: len(words) + 1 : BLOCK]
-        self.total = int(total[-1])
+        if ones_before is None:
+            ones = np.bitwise_count(words).astype(np.int64)
+            ones_before = np.concatenate(([0], np.cumsum(ones)))[: len(words) + 1 : BLOCK]
+        self.ones_before = ones_before
+        self.total = int(ones_before[-1])
 
     @classmethod
     def of(cls, bits: np.ndarray) -> BitVector:
@@ -99,9 +100,20 @@ class BitVector:
         return out
 
     def bits(self) -> int:
-        """Its own bits and one counter a block."""
-        blocks = -(-self.length // (WORD * BLOCK))
-        return self.length + blocks * width_of(self.length)
+        """Its own bits and one counter a block, the last one of all ones."""
+        return self.length + len(self.ones_before) * width_of(self.length)
+
+    def store(self, name: str) -> dict[str, np.ndarray]:
+        """The words and the packed counters as arrays of a blob."""
+        return {name: self.words[: -(-self.length // WORD)], f"{name}_ranks": pack(self.ones_before, width_of(self.length))}
+
+    @classmethod
+    def stored(cls, arrays: dict[str, np.ndarray], name: str, length: int) -> BitVector:
+        """A vector as store() left it; no word is read before it is asked for."""
+        blocks = -(-max(length, 1) // (WORD * BLOCK))
+        words = np.zeros(blocks * BLOCK, np.uint64)
+        words[: len(arrays[name])] = arrays[name]
+        return cls(words, length, unpack(arrays[f"{name}_ranks"], width_of(length), np.arange(blocks + 1)))
 
 
 def zeta_length(x: np.ndarray, k: int) -> np.ndarray:
@@ -112,6 +124,51 @@ def zeta_length(x: np.ndarray, k: int) -> np.ndarray:
     return h + 1 + h * k + np.where(over < (np.int64(1) << (h * k)), k - 1, k)
 
 
+def zeta_pack(values: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(bytes, first bit of each code and the end) of the zeta codes with shrinking k of values from 0 on."""
+    x = values.astype(np.int64) + 1
+    h = (np.frexp(x.astype(np.float64))[1].astype(np.int64) - 1) // k
+    low = np.int64(1) << (h * k)
+    wide = h * k + k
+    short = (np.int64(1) << wide) - low * ((1 << k) - 1)
+    over = x - low
+    cut = over < short
+    # a one behind h zeros, then the rest in wide - 1 bits if it is among the short ones, else in wide bits
+    rest, tail = np.where(cut, over, over + short), np.where(cut, wide - 1, wide)
+    code, length = (np.int64(1) << tail) | rest, h + 1 + tail
+    start = np.concatenate(([0], np.cumsum(length)))
+    bits = np.zeros(int(start[-1]), np.uint8)
+    for back in range(int((tail + 1).max(initial=0))):
+        on = tail >= back
+        bits[start[1:][on] - 1 - back] = (code[on] >> back) & 1
+    return np.packbits(bits), start
+
+
+def _window(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The 64 bits from each bit on; data has nine spare bytes at its end."""
+    byte, low = at >> 3, (at & 7).astype(np.uint64)
+    out = np.zeros(len(at), np.uint64)
+    for i in range(8):
+        out = (out << np.uint64(8)) | data[byte + i].astype(np.uint64)
+    return (out << low) | (data[byte + 8].astype(np.uint64) >> (np.uint64(8) - low))
+
+
+def zeta_unpack(data: np.ndarray, at: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(value, next bit) of the code at each bit; data has nine spare bytes at its end and values below 2^40."""
+    seen = _window(data, at)
+    top = (seen >> np.uint64(32)).astype(np.float64)
+    h = 32 - np.frexp(top)[1].astype(np.int64)
+    low = np.int64(1) << (h * k)
+    wide = h * k + k
+    short = (np.int64(1) << wide) - low * ((1 << k) - 1)
+    rest = seen << (h + 1).astype(np.uint64)
+    take = lambda n: np.where(n > 0, rest >> (64 - np.maximum(n, 1)).astype(np.uint64), 0).astype(np.int64)
+    over = take(wide - 1)
+    long = over >= short
+    over = np.where(long, take(wide) - short, over)
+    return low + over - 1, at + h + 1 + wide - 1 + long
+
+
 def dump(meta: dict, arrays: dict[str, np.ndarray]) -> bytes:
     """A blob of a JSON head and raw arrays."""
     head = {"meta": meta, "arrays": [(name, a.dtype.str, len(a)) for name, a in arrays.items()]}

@@ -49,7 +49,7 @@ def register(spark: SparkSession, packed=None) -> None:
         spark.udf.register(name, function)
     if packed is None:
         return
-    from grammargraph.operators import pieces
+    from grammargraph.operators import codecs, pieces
 
     pieces.edges(packed).createOrReplaceTempView("gg_edges")
     pieces.bits_by_component(packed).createOrReplaceTempView("gg_bpe")
@@ -57,17 +57,17 @@ def register(spark: SparkSession, packed=None) -> None:
     total = packed.blobs.select(F.sum(F.length("blob"))).first()[0] or 0
     if total > 256 << 20:
         raise ValueError("too large for a table function; use pieces.neighbors")
-    rows = [(r["first_node"], r["last_node"], list(r["nodes"]) if r["nodes"] is not None else None, bytes(r["blob"])) for r in packed.blobs.select("first_node", "last_node", "nodes", "blob").orderBy("first_node").collect()]
+    rows = [(r["first_node"], r["last_node"], bytes(r["blob"])) for r in packed.blobs.select("first_node", "last_node", "blob").orderBy("first_node").collect()]
     codec = packed.codec
 
     @F.udtf(returnType="nbr: bigint")
     class Neighbors:
         def eval(self, node: int):
-            for first, last, nodes, blob in rows:
+            for first, last, blob in rows:
                 if node is not None and first <= node <= last:
-                    have = np.array(nodes, np.int64) if nodes is not None else np.arange(first, last + 1)
-                    at = np.flatnonzero(have == node)
-                    for x in codec.read(*bt.load(blob), at).values.tolist() if len(at) else ():
+                    meta, arrays = bt.load(blob)
+                    at = np.flatnonzero(codecs.nodes_of(meta, arrays) == node)
+                    for x in codec.read(meta, arrays, at).values.tolist() if len(at) else ():
                         yield (x,)
 
     spark.udtf.register("gg_neighbors", Neighbors)
@@ -75,13 +75,14 @@ def register(spark: SparkSession, packed=None) -> None:
     @F.pandas_udf(T.BooleanType())
     def has_edge(src: pd.Series, dst: pd.Series) -> pd.Series:
         found = np.zeros(len(src), bool)
-        for first, last, nodes, blob in rows:
-            have = np.array(nodes, np.int64) if nodes is not None else np.arange(first, last + 1)
+        for first, last, blob in rows:
+            meta, arrays = bt.load(blob)
+            have = codecs.nodes_of(meta, arrays)
             for node in np.unique(src[(src >= first) & (src <= last)]):
                 at = np.flatnonzero(have == node)
                 if len(at):
                     mine = (src == node).to_numpy()
-                    found[mine] |= np.isin(dst[mine], codec.read(*bt.load(blob), at).values)
+                    found[mine] |= np.isin(dst[mine], codec.read(meta, arrays, at).values)
         return pd.Series(found)
 
     spark.udf.register("gg_has_edge", has_edge)

@@ -38,7 +38,7 @@ class Starts:
             begins = np.zeros(c, bool)
             begins[(np.cumsum(sizes) - sizes)[sizes > 0]] = True
             marks = bt.BitVector.of(begins)
-            return {"b1": filled.words, "b2": marks.words}, {"starts": filled.bits() + marks.bits()}
+            return filled.store("b1") | marks.store("b2"), {"starts": filled.bits() + marks.bits()}
         width = bt.log2_up(c + 1) or 1
         if every == 1:
             return {"pointers": bt.pack(np.concatenate(([0], np.cumsum(sizes))), width)}, {"starts": n * width}
@@ -51,8 +51,8 @@ class Starts:
         """First symbol and number of symbols of the lists at the given places."""
         n, c, every = meta["n"], meta["c"], meta.get("every", 1)
         if "b1" in arrays:
-            filled = _once(arrays, "_filled", lambda: bt.BitVector(arrays["b1"], n))
-            marks = _once(arrays, "_marks", lambda: bt.BitVector(arrays["b2"], c))
+            filled = _once(arrays, "_filled", lambda: bt.BitVector.stored(arrays, "b1", n))
+            marks = _once(arrays, "_marks", lambda: bt.BitVector.stored(arrays, "b2", c))
             some = filled.get(at)
             rank = filled.rank(at)
             first = np.where(some, marks.select(rank), 0)
@@ -113,36 +113,56 @@ class Dictionary:
         vector = bt.BitVector.of(np.array(shape, bool))
         least = bt.width_of(int(named.max(initial=0)))
         width = least if narrow else max(32, least)
-        arrays = {"shape": vector.words, "leaves": bt.pack(named, width)}
+        arrays = vector.store("shape") | {"leaves": bt.pack(named, width)}
         return arrays, {"form": form, "width": width, "shape": len(shape), "leaves": len(leaves), "rules": rules}, {"dictionary": vector.bits() + len(leaves) * width}, place
 
     @staticmethod
-    def pairs(meta: dict, arrays: Arrays, first: int) -> tuple[np.ndarray, np.ndarray]:
-        """Both sides of every rule, under the rules' names: for a forest, left and right stand at the rule's shape place."""
+    def pairs(meta: dict, arrays: Arrays) -> tuple[np.ndarray, np.ndarray]:
+        """Both sides of every rule that is written as a pair."""
+        both = bt.unpack(arrays["rules"], meta["width"], np.arange(2 * meta["rules"]))
+        return both[0::2], both[1::2]
+
+    @staticmethod
+    def leaf_ranges(meta: dict, arrays: Arrays, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """First leaf and number of leaves of the forest's trees at the shape places; only their own bits are read.
+
+        A tree ends where its leaves first outnumber its rules; all trees are followed together, leaf by leaf.
+        """
+        shape = _once(arrays, "_shape", lambda: bt.BitVector.stored(arrays, "shape", meta["shape"]))
+        first = place - shape.rank(place)
+        leaves, at, open_, going = np.zeros(len(place), np.int64), place.copy(), np.ones(len(place), np.int64), np.arange(len(place))
+        while len(going):
+            rule = shape.get(at[going])
+            leaves[going] += ~rule
+            open_[going] += np.where(rule, 1, -1)
+            at[going] += 1
+            going = going[open_[going] > 0]
+        return first, leaves
+
+    @staticmethod
+    def expand(meta: dict, arrays: Arrays, seqs: Flat, first: int) -> Flat:
+        """Nonterminals from first on replaced until none is left. A rule of the forest is its tree's leaves, which may be rules again."""
         if meta["form"] == "pairs":
-            both = bt.unpack(arrays["rules"], meta["width"], np.arange(2 * meta["rules"]))
-            return both[0::2], both[1::2]
-        shape = bt.BitVector(arrays["shape"], meta["shape"])
-        is_rule = shape.get(np.arange(meta["shape"]))
-        zeros = np.concatenate(([0], np.cumsum(~is_rule)))
-        leaves = bt.unpack(arrays["leaves"], meta["width"], np.arange(meta["leaves"]))
-        n = meta["shape"]
-        name = np.where(is_rule, first + np.arange(n), leaves[np.minimum(zeros[:-1], max(len(leaves) - 1, 0))] if len(leaves) else 0)
-        # a subtree ends where its zeros first exceed its ones; ends are found from the back
-        end, stack = np.zeros(n + 1, np.int64), []
-        for i in range(n - 1, -1, -1):
-            if is_rule[i]:
-                stack.pop()
-                end[i] = stack.pop()
-                stack.append(end[i])
-            else:
-                end[i] = i + 1
-                stack.append(i + 1)
-        left, right = np.zeros(n, np.int64), np.zeros(n, np.int64)
-        at = np.flatnonzero(is_rule)
-        left[at] = name[at + 1]
-        right[at] = name[end[at + 1]]
-        return left, right
+            left, right = _once(arrays, "_pairs", lambda: Dictionary.pairs(meta, arrays))
+            return fl.expand(seqs, first, left, right)
+        while (rule := seqs.values >= first).any():
+            place, back = np.unique(seqs.values[rule] - first, return_inverse=True)
+            start, count = Dictionary.leaf_ranges(meta, arrays, place)
+            where, offsets = _spread(start[back], count[back])
+            seqs = _grown(seqs, rule, Flat(bt.unpack(arrays["leaves"], meta["width"], where), offsets))
+        return seqs
+
+
+def _grown(seqs: Flat, marked: np.ndarray, inner: Flat) -> Flat:
+    """seqs with the i-th marked value replaced by the i-th list of inner."""
+    size = np.ones(len(seqs.values), np.int64)
+    size[marked] = inner.sizes
+    start = np.concatenate(([0], np.cumsum(size)))
+    values = np.empty(start[-1], np.int64)
+    values[start[:-1][~marked]] = seqs.values[~marked]
+    places, _ = _spread(start[:-1][marked], inner.sizes)
+    values[places] = inner.values
+    return Flat(values, start[seqs.offsets])
 
 
 @dataclass(frozen=True)
@@ -163,6 +183,7 @@ class GrammarCodec:
     max_rules: int | None = None
     mem_ratio: float = 0.03
     load: float = 0.6
+    cache: int = 0  # frequent nonterminals whose expansions an opened piece keeps
 
     def __post_init__(self) -> None:
         if self.gaps and self.reorder:
@@ -200,10 +221,27 @@ class GrammarCodec:
             c = wavelet.Wavelet(meta["wavelet"], arrays).access(places)
         else:
             c = bt.unpack(arrays["sequence"], meta["width"], places)
-        left, right = _once(arrays, "_pairs", lambda: Dictionary.pairs(meta["dictionary"], arrays, meta["first"]))
-        out = fl.expand(Flat(c, offsets), meta["first"], left, right)
+        out = self._expanded(meta, arrays, Flat(c, offsets))
         return fl.ungaps(out) if meta["gaps"] else out
 
+    def _expanded(self, meta: dict, arrays: Arrays, seqs: Flat) -> Flat:
+        """With a cache, the nonterminals that C holds most often are replaced by their kept expansions first."""
+        if self.cache and "width" in meta:
+            names, kept = _once(arrays, "_kept", lambda: self._frequent(meta, arrays))
+            at = np.minimum(np.searchsorted(names, seqs.values), max(len(names) - 1, 0))
+            hit = names[at] == seqs.values if len(names) else np.zeros(len(seqs.values), bool)
+            if hit.any():
+                mine = at[hit]
+                where, offsets = _spread(kept.offsets[mine], kept.sizes[mine])
+                seqs = _grown(seqs, hit, Flat(kept.values[where], offsets))
+        return Dictionary.expand(meta["dictionary"], arrays, seqs, meta["first"])
+
+    def _frequent(self, meta: dict, arrays: Arrays) -> tuple[np.ndarray, Flat]:
+        c = bt.unpack(arrays["sequence"], meta["width"], np.arange(meta["c"]))
+        symbol, count = np.unique(c[c >= meta["first"]], return_counts=True)
+        names = np.sort(symbol[np.lexsort((symbol, -count))[: self.cache]])
+        return names, Dictionary.expand(meta["dictionary"], arrays, Flat(names, np.arange(len(names) + 1)), meta["first"])
+
 
 def read_unordered(codec: GrammarCodec, meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
     """Lists of a wavelet-coded piece as multisets: each tree node is visited once per list. Not for gaps, which need the order."""
@@ -212,8 +250,7 @@ def read_unordered(codec: GrammarCodec, meta: dict, arrays: Arrays, at: np.ndarr
     first, count = Starts.ranges(meta, arrays, at)
     tree = wavelet.Wavelet(meta["wavelet"], arrays)
     c = Flat.of([tree.extract_list(int(f), int(n)).tolist() if n else [] for f, n in zip(first, count)])
-    left, right = _once(arrays, "_pairs", lambda: Dictionary.pairs(meta["dictionary"], arrays, meta["first"]))
-    return fl.sorted_lists(fl.expand(c, meta["first"], left, right))
+    return fl.sorted_lists(Dictionary.expand(meta["dictionary"], arrays, c, meta["first"]))
 
 
 @dataclass(frozen=True)
@@ -335,12 +372,16 @@ def _signed(x: int) -> int:
 
 @dataclass(frozen=True)
 class CopyListCodec:
-    """Baseline: a list copies blocks of a list before it; runs become intervals, the rest zeta-coded gaps."""
+    """Baseline: a list copies blocks of a list before it; runs become intervals, the rest zeta-coded gaps.
+
+    First targets are coded by their distance from the list's node id. cache lists stay decoded in an opened piece.
+    """
 
     window: int = 7
     max_chain: int | None = 3
     zeta: int = 3
     least_run: int = 4
+    cache: int = 0
 
     def _write(self, out: _Writer, node: int, row: list[int], ref: int, other: list[int]) -> None:
         z = self.zeta
@@ -386,15 +427,16 @@ class CopyListCodec:
             out.zeta(_natural(x - node) if last is None else x - last - 1, z)
             last = x
 
-    def encode(self, lists: Flat) -> tuple[dict, Arrays, dict[str, int]]:
+    def encode(self, lists: Flat, nodes: np.ndarray | None = None) -> tuple[dict, Arrays, dict[str, int]]:
         rows, out, starts, depth = lists.lists(), _Writer(), [0], []
+        names = (np.arange(len(rows)) if nodes is None else nodes).tolist()
         for v, row in enumerate(rows):
             choices = []
             for ref in range(min(self.window, v) + 1):
                 if ref and (not row or not rows[v - ref] or self.max_chain is not None and depth[v - ref] >= self.max_chain):
                     continue
                 trial = _Writer()
-                self._write(trial, v, row, ref, rows[v - ref] if ref else [])
+                self._write(trial, names[v], row, ref, rows[v - ref] if ref else [])
                 choices.append((trial.length, ref, trial))
             length, ref, chosen = min(choices, key=lambda c: c[:2])
             out.bits += chosen.bits
@@ -405,42 +447,52 @@ class CopyListCodec:
         return {"n": len(rows), "c": out.length, "every": 1}, {"code": out.array()} | pointer, {"lists": out.length} | bits
 
     def read(self, meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
-        first, _ = Starts.ranges(meta, arrays, np.arange(meta["n"]))
-        kept: dict[int, list[int]] = {}
-
-        def one(v: int) -> list[int]:
-            if v in kept:
-                return kept[v]
-            code, z = _Reader(arrays["code"], int(first[v])), self.zeta
-            n, row = code.zeta(z), []
-            if n:
-                ref = code.zeta(1)
-                if ref:
-                    other, copying, i = one(v - ref), True, 0
-                    for b in range(code.zeta(1)):
-                        size = code.zeta(1) + (b > 0)
-                        if copying:
-                            row += other[i : i + size]
-                        i, copying = i + size, not copying
-                last = None
-                for _ in range(code.zeta(1)):
-                    start = v + _signed(code.zeta(z)) if last is None else last + 2 + code.zeta(z)
-                    size = code.zeta(1) + self.least_run
-                    row += range(start, start + size)
-                    last = start + size - 1
-                last = None
-                while len(row) < n:
-                    last = v + _signed(code.zeta(z)) if last is None else last + 1 + code.zeta(z)
-                    row.append(last)
-                row.sort()
-            kept[v] = row
-            return row
-
-        for v in at.tolist():  # chains without limit are followed from their far end
-            for u in range(max(0, v - 500), v) if self.max_chain is None else ():
-                one(u)
-            one(v)
-        return Flat.of([kept[v] for v in at.tolist()])
+        names = _once(arrays, "_nodes", lambda: nodes_of(meta, arrays))
+        kept: dict[int, list[int]] = _once(arrays, "_decoded", dict) if self.cache else {}
+
+        def opened(v: int) -> tuple[_Reader, int, int]:
+            """Where v's list goes on behind its head, its length, and how far back the list is that it copies from."""
+            code = _Reader(arrays["code"], int(Starts.ranges(meta, arrays, np.array([v]))[0][0]))
+            n = code.zeta(self.zeta)
+            return code, n, code.zeta(1) if n else 0
+
+        def decode(v: int, code: _Reader, n: int, ref: int) -> list[int]:
+            z, row, node = self.zeta, [], int(names[v])
+            if not n:
+                return row
+            if ref:
+                other, copying, i = kept[v - ref], True, 0
+                for b in range(code.zeta(1)):
+                    size = code.zeta(1) + (b > 0)
+                    if copying:
+                        row += other[i : i + size]
+                    i, copying = i + size, not copying
+            last = None
+            for _ in range(code.zeta(1)):
+                start = node + _signed(code.zeta(z)) if last is None else last + 2 + code.zeta(z)
+                size = code.zeta(1) + self.least_run
+                row += range(start, start + size)
+                last = start + size - 1
+            last = None
+            while len(row) < n:
+                last = node + _signed(code.zeta(z)) if last is None else last + 1 + code.zeta(z)
+                row.append(last)
+            return sorted(row)
+
+        out = []
+        for v in at.tolist():
+            chain = []
+            while v not in kept:  # a chain of copies is followed to its far end and decoded from there
+                chain.append((v, *opened(v)))
+                if not chain[-1][3]:
+                    break
+                v -= chain[-1][3]
+            for link in reversed(chain):
+                kept[link[0]] = decode(*link)
+            out.append(kept[chain[0][0] if chain else v])
+            while self.cache and len(kept) > self.cache:
+                kept.pop(next(iter(kept)))
+        return Flat.of(out)
 
 
 @dataclass(frozen=True)
@@ -493,16 +545,29 @@ class VirtualNodeCodec:
         for row in rows:
             for x in row:
                 often[x] = often.get(x, 0) + 1
-        trie: dict[tuple, list[int]] = {}
+        child: dict[tuple[int, int], int] = {}
+        parent, item, depth, users = [-1], [-1], [0], [members]
         for row, member in zip(rows, members):
-            path: tuple = ()
+            at = 0
             for x in sorted((x for x in row if often[x] > 1), key=lambda x: (-often[x], x)):
-                path = (*path, x)
-                trie.setdefault(path, []).append(member)
-                if len(path) >= 64:
-                    break
-        ranked = [((len(p) - 1) * (len(u) - 1) - 1, p, u) for p, u in trie.items() if len(u) > 1]
-        return [(set(p), u) for g, p, u in sorted(ranked, key=lambda t: (-t[0], t[1])) if g > 0]
+                below = child.setdefault((at, x), len(parent))
+                if below == len(parent):
+                    parent.append(at)
+                    item.append(x)
+                    depth.append(depth[at] + 1)
+                    users.append([])
+                users[below].append(member)
+                at = below
+
+        def path(at: int) -> list[int]:
+            out = []
+            while at:
+                out.append(item[at])
+                at = parent[at]
+            return out[::-1]
+
+        ranked = [(-gain, path(i), users[i]) for i in range(1, len(parent)) if (gain := (depth[i] - 1) * (len(users[i]) - 1) - 1) > 0]
+        return [(set(p), u) for _, p, u in sorted(ranked, key=lambda t: t[:2])]
 
     def encode(self, lists: Flat) -> tuple[dict, Arrays, dict[str, int]]:
         rows, first = self.mine(lists)
@@ -513,42 +578,71 @@ class VirtualNodeCodec:
         if self.coding == "wavelet":
             tree = wavelet.build(seqs.values, self.sample)
             return meta | {"wavelet": tree.meta}, tree.arrays | starts, {"lists": tree.bits()} | bits
-        size = len(seqs.values) * width
         if self.zeta:
-            # virtual ids come last in the rising rows, so gaps stay positive; a first value is coded as it is
-            size = int(bt.zeta_length(fl.gaps(seqs).values + 1, self.zeta).sum())
-        return meta, {"sequence": bt.pack(seqs.values, width)} | starts, {"lists": size} | bits
+            # a list is its length and its gaps; virtual ids come last in the rising rows, so gaps stay positive
+            gaps, sizes = fl.gaps(seqs).values, seqs.sizes
+            order = np.zeros(len(gaps) + len(sizes), np.int64)
+            heads = seqs.offsets[:-1] + np.arange(len(sizes))
+            order[heads] = sizes
+            inner = np.ones(len(order), bool)
+            inner[heads] = False
+            order[inner] = gaps
+            code, start = bt.zeta_pack(order, self.zeta)
+            lengths = np.diff(np.append(start[heads], start[-1]))
+            pointers, bits = Starts.encode(lengths, "pointers")
+            return meta | {"c": int(start[-1]), "zeta": self.zeta}, {"code": np.append(code, np.zeros(9, np.uint8))} | pointers, {"lists": int(start[-1])} | bits
+        return meta, {"sequence": bt.pack(seqs.values, width)} | starts, {"lists": len(seqs.values) * width} | bits
 
     def read(self, meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
         out = self._rows(meta, arrays, at)
         while (virtual := out.values >= meta["first"]).any():
-            inner = self._rows(meta, arrays, meta["real"] + out.values[virtual] - meta["first"])
-            grown = np.ones(len(out.values), np.int64)
-            grown[virtual] = inner.sizes
-            start = np.concatenate(([0], np.cumsum(grown)))
-            values = np.empty(start[-1], np.int64)
-            values[start[:-1][~virtual]] = out.values[~virtual]
-            places, _ = _spread(start[:-1][virtual], inner.sizes)
-            values[places] = inner.values
-            out = Flat(values, start[out.offsets])
+            out = _grown(out, virtual, self._rows(meta, arrays, meta["real"] + out.values[virtual] - meta["first"]))
         return fl.sorted_lists(out)
 
     @staticmethod
     def _rows(meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
+        if "zeta" in meta:
+            return VirtualNodeCodec._zeta_rows(meta, arrays, at)
         places, offsets = _spread(*Starts.ranges(meta, arrays, at))
         if "wavelet" in meta:
             return Flat(wavelet.Wavelet(meta["wavelet"], arrays).access(places), offsets)
         return Flat(bt.unpack(arrays["sequence"], meta["width"], places), offsets)
 
 
+    @staticmethod
+    def _zeta_rows(meta: dict, arrays: Arrays, at: np.ndarray) -> Flat:
+        """All lists are decoded together, one gap of each a round."""
+        size, place = bt.zeta_unpack(arrays["code"], Starts.ranges(meta, arrays, at)[0], meta["zeta"])
+        offsets = np.concatenate(([0], np.cumsum(size)))
+        values, going, turn = np.empty(offsets[-1], np.int64), np.flatnonzero(size > 0), 0
+        while len(going):
+            values[offsets[going] + turn], place[going] = bt.zeta_unpack(arrays["code"], place[going], meta["zeta"])
+            turn += 1
+            going = going[size[going] > turn]
+        return fl.ungaps(Flat(values, offsets))
+
+
 Codec = GrammarCodec | LzCodec | PlainCodec | CopyListCodec | VirtualNodeCodec
 
 
-def to_blob(codec: Codec, lists: Flat) -> tuple[bytes, dict[str, int], dict]:
-    meta, arrays, size = codec.encode(lists)
+def to_blob(codec: Codec, lists: Flat, nodes: np.ndarray | None = None) -> tuple[bytes, dict[str, int], dict]:
+    """The packed lists of nodes, 0, 1, ... unless given. Ids with holes are packed and counted, too."""
+    nodes = np.arange(len(lists.sizes)) if nodes is None else nodes
+    meta, arrays, size = codec.encode(lists, nodes) if isinstance(codec, CopyListCodec) else codec.encode(lists)
+    meta |= {"lists": len(nodes), "first_node": int(nodes[0]) if len(nodes) else 0}
+    if (np.diff(nodes) != 1).any():
+        meta["ids"] = bt.width_of(int(nodes[-1] - nodes[0]))
+        arrays["ids"] = bt.pack(nodes - nodes[0], meta["ids"])
+        size["ids"] = len(nodes) * meta["ids"]
     return bt.dump(meta, arrays), size, meta
 
 
+def nodes_of(meta: dict, arrays: Arrays) -> np.ndarray:
+    """The nodes of a piece's lists in order; a hub may have several lists."""
+    at = np.arange(meta["lists"])
+    return meta["first_node"] + (bt.unpack(arrays["ids"], meta["ids"], at) if "ids" in meta else at)
+
+
 def describe(codec: Codec) -> dict:
     return {"kind": type(codec).__name__} | asdict(codec)
 

@@ -81,7 +81,7 @@ def locate(nodes: DataFrame, pieces: DataFrame) -> DataFrame:
 
 @dataclass
 class Packed:
-    """blobs(piece, first_node, last_node, nodes, lists, edges, blob, bits, meta) of one codec. nodes is null where ids are dense."""
+    """blobs(piece, first_node, last_node, lists, edges, blob, bits, meta) of one codec."""
 
     blobs: DataFrame
     codec: codecs.Codec
@@ -90,7 +90,7 @@ class Packed:
         return self.blobs.select("piece", "first_node", "last_node", "edges")
 
 
-_BLOB = "piece int, first_node long, last_node long, nodes array<long>, lists long, edges long, blob binary, bits map<string,long>, meta string"
+_BLOB = "piece int, first_node long, last_node long, lists long, edges long, blob binary, bits map<string,long>, meta string"
 
 
 def _with_piece(rows: DataFrame, pieces: DataFrame) -> DataFrame:
@@ -114,10 +114,9 @@ def _encode(codec: codecs.Codec):
         table = table.sort_by("node").combine_chunks()
         node = table.column("node").to_numpy()
         lists = Flat.from_arrow(pa.concat_arrays(table.column("syms").chunks))
-        blob, size, meta = codecs.to_blob(codec, lists)
-        dense = bool((np.diff(node) == 1).all())
-        row = {"piece": [table.column("piece")[0].as_py()], "first_node": [int(node[0])], "last_node": [int(node[-1])], "nodes": [None if dense else node.tolist()], "lists": [len(node)], "edges": [len(lists.values)], "blob": [blob], "bits": [list(size.items())], "meta": [json.dumps(meta)]}
-        kinds = (pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.binary(), pa.map_(pa.string(), pa.int64()), pa.string())
+        blob, size, meta = codecs.to_blob(codec, lists, node)
+        row = {"piece": [table.column("piece")[0].as_py()], "first_node": [int(node[0])], "last_node": [int(node[-1])], "lists": [len(node)], "edges": [len(lists.values)], "blob": [blob], "bits": [list(size.items())], "meta": [json.dumps(meta)]}
+        kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.map_(pa.string(), pa.int64()), pa.string())
         return pa.table({n: pa.array(v, t) for (n, v), t in zip(row.items(), kinds)})
 
     return run
@@ -133,10 +132,6 @@ def pack(lists: DataFrame, codec: codecs.Codec, pieces: DataFrame | None = None)
     return Packed(materialise(dealt.groupBy("piece").applyInArrow(_encode(codec), _BLOB)), codec)
 
 
-def _nodes(row: dict) -> np.ndarray:
-    return np.array(row["nodes"], np.int64) if row["nodes"] is not None else np.arange(row["first_node"], row["last_node"] + 1)
-
-
 def edges(packed: Packed, unordered: bool = False) -> DataFrame:
     """(src, dst): all lists decoded, piece by piece; unordered takes a wavelet tree's lists as multisets."""
     codec = packed.codec
@@ -145,11 +140,12 @@ def edges(packed: Packed, unordered: bool = False) -> DataFrame:
     def run(batches):
         for batch in batches:
             for row in batch.to_pylist():
-                nodes, (meta, arrays) = _nodes(row), bt.load(row["blob"])
+                meta, arrays = bt.load(row["blob"])
+                nodes = codecs.nodes_of(meta, arrays)
                 out = read(meta, arrays, np.arange(len(nodes)))
                 yield pa.RecordBatch.from_pydict({"src": np.repeat(nodes, out.sizes), "dst": out.values})
 
-    return packed.blobs.select("first_node", "last_node", "nodes", "blob").mapInArrow(run, "src long, dst long")
+    return packed.blobs.select("blob").mapInArrow(run, "src long, dst long")
 
 
 def neighbors(packed: Packed, nodes: DataFrame) -> DataFrame:

@@ -31,7 +31,7 @@ class Shared:
 def learn(lists: DataFrame, share: float, most: int, gaps: bool, seed: int = 1) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(left, right, pass) of at most `most` rules from the lists that a seeded hash puts into the sample."""
     part = lists.where(F.pmod(F.xxhash64(F.lit(seed), "node"), F.lit(1_000_000)) < int(share * 1_000_000))
-    rows = compress(part, k=max(1, most // 4), gaps=gaps, max_rules=most, max_passes=8).rules.orderBy("sym").collect()
+    rows = compress(part, k=max(1, most // 4), gaps=gaps, max_rules=most).rules.orderBy("sym").collect()
     return tuple(np.array([r[c] for r in rows], np.int64) for c in ("left", "right", "pass"))
 
 
@@ -74,9 +74,10 @@ def edges(shared: Shared) -> DataFrame:
         left, right = sent.value
         for batch in batches:
             for row in batch.to_pylist():
-                nodes = np.array(row["nodes"], np.int64) if row["nodes"] is not None else np.arange(row["first_node"], row["last_node"] + 1)
-                out = fl.expand(codec.read(*bt.load(row["blob"]), np.arange(len(nodes))), first, left, right)
+                meta, arrays = bt.load(row["blob"])
+                nodes = codecs.nodes_of(meta, arrays)
+                out = fl.expand(codec.read(meta, arrays, np.arange(len(nodes))), first, left, right)
                 out = fl.ungaps(out) if gaps else out
                 yield pa.RecordBatch.from_pydict({"src": np.repeat(nodes, out.sizes), "dst": out.values})
 
-    return shared.packed.blobs.select("first_node", "last_node", "nodes", "blob").mapInArrow(run, "src long, dst long")
+    return shared.packed.blobs.select("blob").mapInArrow(run, "src long, dst long")

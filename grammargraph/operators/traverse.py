@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grammargraph.functions import bits as bt
-from grammargraph.operators import pieces
+from grammargraph.operators import codecs, pieces
 from grammargraph.operators.components import connected_components, materialise
 
 Neighbors = Callable[[DataFrame], DataFrame]
@@ -117,7 +117,7 @@ def dfs(packed: pieces.Packed) -> DataFrame:
 
     def run(table: pa.Table) -> pa.Table:
         rows = sorted(table.to_pylist(), key=lambda r: r["first_node"])
-        opened = [(r["first_node"], np.array(r["nodes"], np.int64) if r["nodes"] is not None else np.arange(r["first_node"], r["last_node"] + 1), *bt.load(r["blob"])) for r in rows]
+        opened = [(r["first_node"], codecs.nodes_of(*loaded), *loaded) for r in rows if (loaded := bt.load(r["blob"]))]
         firsts = [o[0] for o in opened]
         kept: dict[int, dict[int, list[int]]] = {}
 
@@ -149,7 +149,7 @@ def dfs(packed: pieces.Packed) -> DataFrame:
                 stack += [(w, v) for w in reversed(targets(v)) if w not in seen]
         return pa.table({"node": pa.array(node, pa.int64()), "number": pa.array(number, pa.int64()), "parent": pa.array(parent, pa.int64())})
 
-    one = packed.blobs.select(F.lit(0).alias("g"), "first_node", "last_node", "nodes", "blob")
+    one = packed.blobs.select(F.lit(0).alias("g"), "first_node", "blob")
     return one.groupBy("g").applyInArrow(run, "node long, number long, parent long")
 
 

@@ -56,10 +56,11 @@ class _Reader(DataSourceReader):
         codec = KINDS[manifest["codec"]](**manifest["options"])
         for batch in pq.ParquetFile(partition.file).iter_batches(16):
             for row in batch.to_pylist():
-                nodes = np.array(row["nodes"], np.int64) if row["nodes"] is not None else np.arange(row["first_node"], row["last_node"] + 1)
+                meta, arrays = bt.load(row["blob"])
+                nodes = codecs.nodes_of(meta, arrays)
                 at = np.arange(len(nodes)) if partition.nodes is None else np.flatnonzero(np.isin(nodes, partition.nodes))
                 if len(at):
-                    out = codec.read(*bt.load(row["blob"]), at)
+                    out = codec.read(meta, arrays, at)
                     yield pa.RecordBatch.from_pydict({"src": np.repeat(nodes[at], out.sizes), "dst": out.values})
 
 
