@@ -92,23 +92,29 @@ def best(left: np.ndarray, right: np.ndarray, count: np.ndarray, k: int, min_use
     return enough[order[:k]]
 
 
+def pair_index(left: np.ndarray, right: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Which of the distinct pairs (left, right) each pair (a, b) is, -1 for none of them."""
+    if not len(left) or not len(a):
+        return np.full(len(a), -1, np.int64)
+    symbols = np.unique(np.concatenate((left, right)))
+    code = [np.minimum(np.searchsorted(symbols, x), len(symbols) - 1) for x in (a, b)]
+    known = (symbols[code[0]] == a) & (symbols[code[1]] == b)
+    keys = np.searchsorted(symbols, left) * len(symbols) + np.searchsorted(symbols, right)
+    order = np.argsort(keys)
+    mine = code[0] * len(symbols) + code[1]
+    place = np.minimum(np.searchsorted(keys[order], mine), len(keys) - 1)
+    return np.where(known & (keys[order][place] == mine), order[place], -1)
+
+
 def takes(flat: Flat, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Positions that a simultaneous left-to-right replacement of the pairs takes, and the pair of each."""
     at = inside(flat)
     if not len(at) or not len(left):
         return np.empty(0, np.int64), np.empty(0, np.int64)
-    symbols = np.unique(np.concatenate((left, right)))
-    code = np.searchsorted(symbols, flat.values)
-    code[code == len(symbols)] = 0
-    known = symbols[code] == flat.values
-    at = at[known[at] & known[at + 1]]
-    keys = np.searchsorted(symbols, left) * len(symbols) + np.searchsorted(symbols, right)
-    order = np.argsort(keys)
-    mine = code[at] * len(symbols) + code[at + 1]
-    place = np.minimum(np.searchsorted(keys[order], mine), len(keys) - 1)
-    hit = keys[order][place] == mine
+    index = pair_index(left, right, flat.values[at], flat.values[at + 1])
+    hit = index >= 0
     pair = np.full(len(flat.values), -1, np.int64)
-    pair[at[hit]] = order[place[hit]]
+    pair[at[hit]] = index[hit]
     taken = every_second(at[hit])
     return taken, pair[taken]
 

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from grammargraph.functions import flat as fl
 from grammargraph.functions.flat import Flat
 from grammargraph.operators.components import materialise
+from grammargraph.operators.scratch import Passes
 
 
 @dataclass
@@ -27,8 +28,8 @@ class Compressed:
     log: list[dict] = field(default_factory=list)
 
     def log_frame(self) -> DataFrame:
-        rows = [(x["pass"], x["planned"], x["done"], x["before"], x["after"], 100.0 * x["done"] / x["planned"], x["seconds"]) for x in self.log]
-        return self.cseq.sparkSession.createDataFrame(rows, "pass long, planned long, done long, before long, after long, percent double, seconds double")
+        rows = [(x["pass"], x["planned"], x["done"], x["before"], x["after"], 100.0 * x["done"] / x["planned"], x["seconds"], x["bytes"]) for x in self.log]
+        return self.cseq.sparkSession.createDataFrame(rows, "pass long, planned long, done long, before long, after long, percent double, seconds double, bytes long")
 
 
 def _count_batches(batches):
@@ -43,6 +44,34 @@ def count_pairs(lists: DataFrame, syms: str = "syms") -> DataFrame:
     return part.groupBy("a", "b").agg(F.sum("n").alias("cnt"))
 
 
+#: Rows of a pass: lists with null counts, and a row of counted pairs without a list for every batch.
+_PASS = "node long, syms array<bigint>, a array<bigint>, b array<bigint>, n array<bigint>"
+_PASS_ARROW = pa.schema([("node", pa.int64()), *[(name, pa.list_(pa.int64())) for name in ("syms", "a", "b", "n")]])
+
+
+def _with_counts(node: pa.Array, seqs: Flat) -> pa.RecordBatch:
+    """The lists of a batch, and behind them one row that holds the counts of their pairs."""
+    rows = len(seqs.offsets) - 1
+    lists = pa.ListArray.from_arrays(pa.array(np.append(seqs.offsets, seqs.offsets[-1]), pa.int32()), pa.array(seqs.values, pa.int64()))
+    none = np.arange(rows + 2) == rows + 1
+    counts = [pa.ListArray.from_arrays(pa.array(np.where(none, len(x), 0), pa.int32()), pa.array(x, pa.int64()), mask=pa.array(np.arange(rows + 1) < rows)) for x in fl.pair_counts(seqs)]
+    return pa.RecordBatch.from_arrays([pa.concat_arrays([node.cast(pa.int64()), pa.nulls(1, pa.int64())]), lists, *counts], schema=_PASS_ARROW)
+
+
+def _first_pass(batches):
+    for batch in batches:
+        yield _with_counts(batch.column(0), Flat.from_arrow(batch.column(1)))
+
+
+def _lists(written: DataFrame) -> DataFrame:
+    return written.where("a is null").select("node", "syms")
+
+
+def _counts(written: DataFrame) -> DataFrame:
+    pairs = written.where("a is not null").select(F.explode(F.arrays_zip("a", "b", "n")).alias("p"))
+    return pairs.groupBy("p.a", "p.b").agg(F.sum("p.n").alias("cnt"))
+
+
 def top_k(counts: DataFrame, k: int, min_uses: int = 2) -> DataFrame:
     """The k most frequent pairs; ties by smaller a, then smaller b. Each task sends its own k best only."""
     return counts.where(F.col("cnt") >= min_uses).orderBy(F.desc("cnt"), "a", "b").limit(k)
@@ -51,21 +80,21 @@ def top_k(counts: DataFrame, k: int, min_uses: int = 2) -> DataFrame:
 def sketch_candidates(lists: DataFrame, k: int, syms: str = "syms", items: int = 0) -> DataFrame:
     """(a, b, cnt): exact counts of the pairs that a bounded heavy-hitter sketch proposes; two scans, k rows shuffled.
 
-    For first passes over more different pairs than a shuffle should carry. A pair is sketched as the decimal
-    a * 10^19 + b. The sketch may miss pairs near the k-th place, never miscounts those it proposes.
+    For first passes over more different pairs than a shuffle should carry. A pair is sketched as text, both
+    symbols in decimal. The sketch may miss pairs near the k-th place, never miscounts those it proposes.
     """
     size = items or max(1000, 10 * k)
     lines = lists.where(F.size(syms) >= 2).select(F.explode(F.arrays_zip(F.slice(syms, F.lit(1), F.size(syms) - 1).alias("a"), F.slice(syms, F.lit(2), F.size(syms) - 1).alias("b"))).alias("p"))
     coded = lines.selectExpr("concat(p.a, ' ', p.b) as pair")
     top = coded.agg(F.expr(f"approx_top_k(pair, {k}, {size})").alias("t")).select(F.explode("t").alias("t"))
     chosen = [tuple(map(int, r[0].split())) for r in top.select("t.item").collect() if r[0]]
-    sent = lists.sparkSession.sparkContext.broadcast(chosen)
+    sent = lists.sparkSession.sparkContext.broadcast(np.array(chosen, np.int64).reshape(-1, 2))
 
     def recount(batches):
-        wanted = set(sent.value)
+        left, right = sent.value.T
         for batch in batches:
             a, b, n = fl.pair_counts(Flat.from_arrow(batch.column(0)))
-            keep = np.array([p in wanted for p in zip(a.tolist(), b.tolist())], bool)
+            keep = fl.pair_index(left, right, a, b) >= 0
             yield pa.RecordBatch.from_pydict({"a": a[keep], "b": b[keep], "n": n[keep].astype(np.int64)})
 
     return lists.select(syms).mapInArrow(recount, "a long, b long, n long").groupBy("a", "b").agg(F.sum("n").alias("cnt"))
@@ -92,43 +121,55 @@ def _rewrite(sent, reorder: bool) -> Callable:
             seqs = fl.replaced(seqs, at[kept], name[rule[kept]])
             if reorder:
                 seqs = fl.sorted_lists(seqs)
-            yield pa.RecordBatch.from_arrays([batch.column(0), seqs.to_arrow()], names=["node", "syms"])
+            yield _with_counts(batch.column(0), seqs)
 
     return run
 
 
-def compress(lists: DataFrame, k: int | str = 10_000, gaps: bool = False, reorder: bool = False, min_uses: int = 2, max_rules: int | None = None, max_passes: int | None = None, most_passes: int = 30, least_gain: float = 0.0, counter: str = "exact") -> Compressed:
+def compress(lists: DataFrame, k: int | str = 10_000, gaps: bool = False, reorder: bool = False, min_uses: int = 2, max_rules: int | None = None, max_passes: int | None = None, most_passes: int = 30, least_gain: float = 0.0, counter: str = "exact", ram_bits: int | None = None, store: str | None = None) -> Compressed:
     """Approximate multi-pass pair replacement over rows; with k = 1 it is the exact method.
 
     k = "auto" raises k so that about most_passes passes suffice. The run ends when no pair occurs min_uses
-    times, at max_rules or max_passes, or when a pass shortens the text by less than least_gain of it. Each
-    pass writes its rows to the checkpoint folder, so a lost executor repeats one pass's task at most.
+    times, at max_rules or max_passes, when the rules as pairs would take more than ram_bits, or when a pass
+    shortens the text by less than least_gain of it. A pass reads the last one's table twice - a trial of the k
+    pairs, then the rewriting, which also counts the next pairs - and the last one's table goes when the next
+    is written, so a lost executor repeats one pass's task at most. store names a folder in which the passes
+    and their rules are kept as they come; a later call with the same folder goes on from the last one.
     """
     if gaps and reorder:
         raise ValueError("reordered lists cannot be read as gaps")
     from grammargraph.operators.lists import gap
 
     spark = lists.sparkSession
-    rows = materialise(lists.select("node", (gap(F.col("syms")) if gaps else F.col("syms")).cast("array<bigint>").alias("syms")))
-    first = int(rows.select(F.max(F.array_max("syms"))).first()[0] or -1) + 1
-    size = int(rows.select(F.sum(F.size("syms"))).first()[0] or 0)
+    passes = Passes(spark, store)
+    start = lists.select(F.col("node").cast("long").alias("node"), (gap(F.col("syms")) if gaps else F.col("syms")).cast("array<bigint>").alias("syms")).mapInArrow(_first_pass, _PASS)
     rules: list[tuple[int, int, int, int, int]] = []
     log: list[dict] = []
+    done = passes.last()
+    if done is None:
+        written = passes.keep(0, start)
+        most, size = _lists(written).agg(F.max(F.array_max("syms")), F.sum(F.size("syms"))).first()
+        first, size = (0 if most is None else int(most) + 1), int(size or 0)
+        passes.save(0, {"first": first, "size": size, "rules": rules, "log": log})
+    else:
+        written, first, size, rules, log = passes.read(done[0], start), done[1]["first"], done[1]["size"], [tuple(r) for r in done[1]["rules"]], done[1]["log"]
     while (max_rules is None or len(rules) < max_rules) and (max_passes is None or len(log) < max_passes):
         began = time.perf_counter()
-        counts = count_pairs(rows) if counter == "exact" else sketch_candidates(rows, k if isinstance(k, int) else 10_000)
+        counts = _counts(written) if counter == "exact" else sketch_candidates(_lists(written), k if isinstance(k, int) else 10_000)
         if k == "auto":
             counts = materialise(counts.where(F.col("cnt") >= min_uses))
             width = max(1000, -(-counts.count() // max(1, most_passes - len(log))))
         else:
             width = int(k)
         room = width if max_rules is None else min(width, max_rules - len(rules))
-        chosen = top_k(counts, room, min_uses).collect()
+        if ram_bits is not None:
+            room = min(room, rules_within(ram_bits, first + len(rules) + room) - len(rules))
+        chosen = top_k(counts, room, min_uses).collect() if room > 0 else []
         if not chosen:
             break
         for part in (chosen, chosen[:1]):
             left, right = np.array([r["a"] for r in part], np.int64), np.array([r["b"] for r in part], np.int64)
-            tried = rows.select("syms").mapInArrow(_uses(spark.sparkContext.broadcast((left, right))), "r long, n long").groupBy("r").agg(F.sum("n").alias("n"))
+            tried = _lists(written).select("syms").mapInArrow(_uses(spark.sparkContext.broadcast((left, right))), "r long, n long").groupBy("r").agg(F.sum("n").alias("n"))
             uses = {r["r"]: r["n"] for r in tried.where(F.col("n") >= min_uses).collect()}
             if uses:
                 break
@@ -137,18 +178,32 @@ def compress(lists: DataFrame, k: int | str = 10_000, gaps: bool = False, reorde
         name = np.full(len(part), -1, np.int64)
         for place, r in enumerate(sorted(uses)):
             name[r] = first + len(rules) + place
-        rows = materialise(rows.mapInArrow(_rewrite(spark.sparkContext.broadcast((left, right, name)), reorder), "node long, syms array<bigint>"))
-        rules += [(int(name[r]), int(left[r]), int(right[r]), len(log) + 1, int(uses[r])) for r in sorted(uses)]
+        turn = len(log) + 1
+        written = passes.keep(turn, _lists(written).mapInArrow(_rewrite(spark.sparkContext.broadcast((left, right, name)), reorder), _PASS))
+        rules += [(int(name[r]), int(left[r]), int(right[r]), turn, int(uses[r])) for r in sorted(uses)]
         before, size = size, size - sum(uses.values())
-        log.append({"pass": len(log) + 1, "planned": len(part), "done": len(uses), "before": before, "after": size, "seconds": time.perf_counter() - began})
+        log.append({"pass": turn, "planned": len(part), "done": len(uses), "before": before, "after": size, "seconds": time.perf_counter() - began, "bytes": passes.bytes(turn)})
+        passes.save(turn, {"first": first, "size": size, "rules": rules, "log": log})
+        passes.drop(turn - 1)
         if before - size < least_gain * before:
             break
     table = spark.createDataFrame(rules, "sym long, left long, right long, pass long, uses long")
-    return Compressed(rows, table, first, gaps, log)
+    return Compressed(_lists(written), table, first, gaps, log)
+
+
+def rules_within(ram_bits: int, widest: int) -> int:
+    """Rules whose pairs fit into so many bits at the width of the largest symbol."""
+    return max(0, ram_bits // (2 * max(1, int(widest).bit_length())))
+
+
+#: Rules that expand() sends to every task, 16 bytes each; more of them are joined level by level.
+SENT_RULES = 16_000_000
 
 
 def expand(c: Compressed) -> DataFrame:
-    """(node, syms): all lists read back. The rules are as many as the run was allowed to make (max_rules)."""
+    """(node, syms): all lists read back. Up to SENT_RULES rules are broadcast; with more of them, the same lists come from joins."""
+    if c.rules.count() > SENT_RULES:
+        return _lists_by_joins(c)
     rules = c.rules.orderBy("sym").select("left", "right").collect()
     left, right = np.array([r[0] for r in rules], np.int64), np.array([r[1] for r in rules], np.int64)
     sent, first, gaps = c.cseq.sparkSession.sparkContext.broadcast((left, right)), c.first, c.gaps
@@ -162,6 +217,14 @@ def expand(c: Compressed) -> DataFrame:
     return c.cseq.mapInArrow(run, "node long, syms array<bigint>")
 
 
+def _lists_by_joins(c: Compressed) -> DataFrame:
+    symbols = expand_by_joins(c)
+    if c.gaps:
+        symbols = symbols.selectExpr("node", "pos", "sum(sym) over (partition by node order by pos) as sym")
+    lists = symbols.groupBy("node").agg(F.transform(F.sort_array(F.collect_list(F.struct("pos", "sym"))), lambda x: x["sym"]).alias("syms"))
+    return c.cseq.select("node").join(lists, "node", "left").select("node", F.coalesce("syms", F.expr("cast(array() as array<bigint>)")).alias("syms"))
+
+
 def expand_by_joins(c: Compressed) -> DataFrame:
     """(node, pos, sym) without a broadcast, for rule sets beyond memory: one join with the rules per level of nesting.
 

@@ -78,6 +78,16 @@ def io_blocks(passes: int, symbols: int, block: int, k: int) -> int:
     return passes * (-(-symbols // block) + k)
 
 
+def semi_external(degrees: DataFrame, block: int, id_bytes: int = 4) -> DataFrame:
+    """(edges, scan_blocks, random_blocks) of plain lists on disk with the nodes in memory, from degrees(node, size).
+
+    A scan reads all m ids once; reading the lists apart in any order touches each one's own blocks.
+    """
+    each = F.when(F.col("size") > 0, F.ceil(F.col("size") * id_bytes / F.lit(block))).otherwise(0)
+    total = degrees.agg(F.sum("size").alias("edges"), F.sum(each).alias("random_blocks"))
+    return total.select(F.col("edges").cast("long").alias("edges"), F.ceil(F.col("edges") * id_bytes / F.lit(block)).alias("scan_blocks"), F.col("random_blocks").cast("long").alias("random_blocks"))
+
+
 def memory_budget(symbols: int, mem_ratio: float, k: int) -> dict[str, int]:
     """Integers held while building: the text, the table's share, and a heap of k."""
     return {"text": symbols, "table": math.ceil(symbols * mem_ratio), "heap": k}

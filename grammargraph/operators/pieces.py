@@ -15,8 +15,13 @@ from grammargraph.functions.flat import Flat
 from grammargraph.operators import codecs
 from grammargraph.operators.components import materialise
 
-#: Nodes whose degrees one task walks through for the exact greedy cut; larger graphs are cut by strides.
-GREEDY_NODES = 10_000_000
+#: Nodes whose degrees one task walks through for the exact greedy cut; for more of them it is refused.
+GREEDY_NODES = 100_000_000
+#: Bytes a vector kernel holds per edge of a piece - symbols, positions, both sides, pair keys and a sort buffer - and those of a task.
+KERNEL_BYTES = 80
+TASK_BYTES = 4 << 30
+#: Asked nodes that are sent to all pieces, 8 bytes each; more of them travel to their pieces instead.
+ASKED = 4_000_000
 _PIECE = "piece int, first_node long, last_node long, edges long"
 
 
@@ -36,16 +41,17 @@ def _greedy(most: int):
     return run
 
 
-def cut(lists: DataFrame, most: int, method: str = "auto") -> DataFrame:
+def cut(lists: DataFrame, most: int, method: str = "greedy") -> DataFrame:
     """(piece, first_node, last_node, edges): consecutive nodes, closed just before `most` edges would be passed.
 
     A list above the limit is a piece of its own. "greedy" is exact and walks the degrees (16 bytes a node)
-    in one task; "stride" deals nodes by their cumulated edges, so a piece may exceed the limit by one list.
+    in one task, for GREEDY_NODES nodes at most; "stride" deals nodes by their cumulated edges at any size, so a
+    piece may exceed the limit by one list.
     """
     sizes = lists.select("node", F.size("syms").cast("long").alias("size"))
-    if method == "auto":
-        method = "greedy" if sizes.count() <= GREEDY_NODES else "stride"
     if method == "greedy":
+        if (n := sizes.count()) > GREEDY_NODES:
+            raise ValueError(f"{n} nodes are too many for one task; cut by stride")
         return sizes.withColumn("g", F.lit(0)).groupBy("g").applyInArrow(_greedy(most), _PIECE)
     summed = running(sizes, "node", "size")
     return summed.withColumn("s", F.floor(F.col("before") / F.lit(most))).groupBy("s").agg(F.min("node").alias("first_node"), F.max("node").alias("last_node"), F.sum("size").alias("edges")).selectExpr("cast(row_number() over (order by s) - 1 as int) as piece", "first_node", "last_node", "edges")
@@ -93,7 +99,7 @@ class Packed:
 _BLOB = "piece int, first_node long, last_node long, lists long, edges long, blob binary, bits map<string,long>, meta string"
 
 
-def _with_piece(rows: DataFrame, pieces: DataFrame) -> DataFrame:
+def with_piece(rows: DataFrame, pieces: DataFrame) -> DataFrame:
     """rows(node, syms) with their piece, found in the broadcast table of first nodes; nothing is shuffled."""
     first = sorted((r["first_node"], r["piece"]) for r in pieces.select("first_node", "piece").collect())
     sent = rows.sparkSession.sparkContext.broadcast((np.array([f for f, _ in first], np.int64), np.array([p for _, p in first], np.int32)))
@@ -123,12 +129,18 @@ def _encode(codec: codecs.Codec):
 
 
 def pack(lists: DataFrame, codec: codecs.Codec, pieces: DataFrame | None = None) -> Packed:
-    """Encode each piece's lists apart; without pieces all lists are one. One shuffle by piece, then no exchange."""
+    """Encode each piece's lists apart. One shuffle by piece, then no exchange.
+
+    Without pieces, lists that one task can hold are one piece, and others are cut by stride to what it can hold.
+    """
     rows = lists.select("node", F.col("syms").cast("array<bigint>").alias("syms"))
+    if pieces is None and int(rows.select(F.sum(F.size("syms"))).first()[0] or 0) > TASK_BYTES // KERNEL_BYTES:
+        rows = materialise(rows)
+        pieces = cut(rows, TASK_BYTES // KERNEL_BYTES, "stride")
     if pieces is None:
         dealt = rows.withColumn("piece", F.lit(0))
     else:
-        dealt = _with_piece(rows, pieces)
+        dealt = with_piece(rows, pieces)
     return Packed(materialise(dealt.groupBy("piece").applyInArrow(_encode(codec), _BLOB)), codec)
 
 
@@ -148,25 +160,51 @@ def edges(packed: Packed, unordered: bool = False) -> DataFrame:
     return packed.blobs.select("blob").mapInArrow(run, "src long, dst long")
 
 
+def _lists_of(codec: codecs.Codec, blob: bytes, want: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, neighbour) pairs of those of the sorted wanted nodes that the piece has."""
+    meta, arrays = bt.load(blob)
+    have = codecs.nodes_of(meta, arrays)
+    low, high = np.searchsorted(have, want), np.searchsorted(have, want, "right")  # a hub has several rows
+    at = np.repeat(low - np.concatenate(([0], np.cumsum(high - low)[:-1])), high - low) + np.arange((high - low).sum())
+    out = codec.read(meta, arrays, at)
+    return np.repeat(have[at], out.sizes), out.values
+
+
 def neighbors(packed: Packed, nodes: DataFrame) -> DataFrame:
-    """(node, nbr) of the asked nodes: asked nodes travel to their piece, which expands only their lists."""
-    asked = locate(nodes.select("node").distinct(), packed.pieces()).select("piece", "node")
-    codec = packed.codec
+    """(node, nbr) of the asked nodes. Pieces stay where they are: the asked nodes are sent to them, and only asked lists are expanded.
+
+    More than ASKED nodes travel to their pieces by a shuffle, after pieces that nobody asks have been left out.
+    """
+    codec, asked = packed.codec, nodes.select(F.col("node").cast("long").alias("node")).where("node is not null").distinct()
+    few = asked.limit(ASKED + 1).toArrow().column("node").to_numpy()
+    if len(few) <= ASKED:
+        bounds = packed.blobs.select("piece", "first_node", "last_node").toArrow().to_pydict()  # a row a piece
+        want = np.sort(few)
+        met = np.searchsorted(want, bounds["last_node"], "right") > np.searchsorted(want, bounds["first_node"])
+        blobs = packed.blobs.select("piece", "first_node", "last_node", "blob")
+        if met.sum() <= 1000:
+            blobs = blobs.where(F.col("piece").isin([p for p, m in zip(bounds["piece"], met) if m]))
+        sent = packed.blobs.sparkSession.sparkContext.broadcast(want)
+
+        def look(batches):
+            for batch in batches:
+                for row in batch.to_pylist():
+                    low, high = np.searchsorted(sent.value, [row["first_node"], row["last_node"] + 1])
+                    if low < high:
+                        node, nbr = _lists_of(codec, row["blob"], sent.value[low:high])
+                        yield pa.RecordBatch.from_pydict({"node": node, "nbr": nbr})
+
+        return blobs.drop("piece").mapInArrow(look, "node long, nbr long")
+    placed = materialise(locate(asked, packed.pieces()).select("piece", "node"))
+    held = packed.blobs.select("piece", "blob").join(F.broadcast(placed.select("piece").distinct()), "piece", "left_semi")  # a row a piece
 
     def run(key, left: pa.Table, right: pa.Table) -> pa.Table:
-        got_node, got = np.empty(0, np.int64), np.empty(0, np.int64)
+        node = nbr = np.empty(0, np.int64)
         if left.num_rows and right.num_rows:
-            row = left.to_pylist()[0]
-            have, (meta, arrays) = _nodes(row), bt.load(row["blob"])
-            want = np.unique(right.column("node").to_numpy())
-            low, high = np.searchsorted(have, want), np.searchsorted(have, want, "right")  # a hub has several rows
-            at = np.repeat(low - np.concatenate(([0], np.cumsum(high - low)[:-1])), high - low) + np.arange((high - low).sum())
-            out = codec.read(meta, arrays, at)
-            got_node, got = np.repeat(have[at], out.sizes), out.values
-        return pa.table({"node": got_node, "nbr": got})
+            node, nbr = _lists_of(codec, left.column("blob")[0].as_py(), np.unique(right.column("node").to_numpy()))
+        return pa.table({"node": node, "nbr": nbr})
 
-    blobs = packed.blobs.select("piece", "first_node", "last_node", "nodes", "blob")
-    return blobs.groupBy("piece").cogroup(asked.groupBy("piece")).applyInArrow(run, "node long, nbr long")
+    return held.groupBy("piece").cogroup(placed.groupBy("piece")).applyInArrow(run, "node long, nbr long")
 
 
 def has_edge(packed: Packed, pairs: DataFrame) -> DataFrame:
@@ -219,4 +257,4 @@ def bitmap_words(lists: DataFrame) -> DataFrame:
 
 
 
-__all__ = ["Packed", "bitmap_words", "bits_by_component", "cut", "edges", "has_edge", "locate", "neighbors", "pack", "random_access", "running", "symbol_counts"]
+__all__ = ["Packed", "bitmap_words", "bits_by_component", "cut", "edges", "has_edge", "locate", "neighbors", "pack", "random_access", "running", "symbol_counts", "with_piece"]

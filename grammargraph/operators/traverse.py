@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Callable
 
 import numpy as np
@@ -105,14 +106,19 @@ def scc(edges: DataFrame) -> DataFrame:
 
 
 def dfs(packed: pieces.Packed) -> DataFrame:
-    """(node, number, parent): preorder of the whole graph, neighbours by rising id, restarts at the smallest unvisited.
+    """(node, number, parent): preorder of the whole graph, neighbours by rising id, restarts at the smallest unvisited."""
+    return search(packed, breadth=False)
+
+
+def search(packed: pieces.Packed, breadth: bool) -> DataFrame:
+    """(node, number, parent): depth-first preorder, or breadth-first order, of the whole graph with restarts.
 
     The order is sequential by nature, so the packed lists (not the edges) go into one task; above DFS_BYTES
     it is refused. Targets that have no list of their own are visited as leaves.
     """
     total = packed.blobs.select(F.sum(F.length("blob"))).first()[0] or 0
     if total > DFS_BYTES:
-        raise ValueError(f"{total} bytes of packed lists: too many for a sequential search, use bfs")
+        raise ValueError(f"{total} bytes of packed lists: too many for a sequential search, use bfs() from given sources")
     codec = packed.codec
 
     def run(table: pa.Table) -> pa.Table:
@@ -137,16 +143,16 @@ def dfs(packed: pieces.Packed) -> DataFrame:
         seen: set[int] = set()
         node, number, parent = [], [], []
         for root in [v for o in opened for v in o[1].tolist()]:
-            stack = [(root, None)]
-            while stack:
-                v, up = stack.pop()
+            waiting = deque([(root, None)])
+            while waiting:
+                v, up = waiting.popleft() if breadth else waiting.pop()
                 if v in seen:
                     continue
                 seen.add(v)
                 node.append(v)
                 number.append(len(number))
                 parent.append(up)
-                stack += [(w, v) for w in reversed(targets(v)) if w not in seen]
+                waiting.extend((w, v) for w in (targets(v) if breadth else reversed(targets(v))) if w not in seen)
         return pa.table({"node": pa.array(node, pa.int64()), "number": pa.array(number, pa.int64()), "parent": pa.array(parent, pa.int64())})
 
     one = packed.blobs.select(F.lit(0).alias("g"), "first_node", "blob")

@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-#: Bytes a vector kernel holds per edge of a piece: symbols, positions, both sides, pair keys and a sort buffer.
-KERNEL_BYTES = 80
+from grammargraph.operators.pieces import KERNEL_BYTES, TASK_BYTES
+
 #: Bytes of one broadcast rule: two sides, twice while it is looked up.
 RULE_BYTES = 32
 GLOBAL_EDGES = 100_000_000
@@ -23,12 +23,7 @@ class Plan:
     shuffle_bytes: int
 
 
-def rules_within(ram_bits: int, widest: int) -> int:
-    """Rules whose pairs fit into so many bits at the width of the largest symbol."""
-    return max(0, ram_bits // (2 * max(1, int(widest).bit_length())))
-
-
-def plan(edges: int, task_bytes: int = 4 << 30, broadcast_bytes: int = 256 << 20) -> Plan:
+def plan(edges: int, task_bytes: int = TASK_BYTES, broadcast_bytes: int = 256 << 20) -> Plan:
     """The run for a graph of `edges` edges on tasks with task_bytes of memory, broadcasting at most broadcast_bytes."""
     most = broadcast_bytes // RULE_BYTES
     piece = max(1, min(edges, task_bytes // KERNEL_BYTES))

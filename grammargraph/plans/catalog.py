@@ -223,9 +223,9 @@ def pair_conflicts_g2(s: SparkSession, d: str) -> DataFrame:
 
 
 # Codecs: every one really packs and unpacks; the oracle is the graph's own SQL ----------------------------------
-def _pack(s: SparkSession, d: str, name: str, codec: Codec, most: int | None = None) -> pieces.Packed:
+def _pack(s: SparkSession, d: str, name: str, codec: Codec, most: int = 20_000) -> pieces.Packed:
     built = materialise(adjacency(s, d, name))
-    return pieces.pack(built, codec, pieces.cut(built, most) if most else None)
+    return pieces.pack(built, codec, pieces.cut(built, most))
 
 
 CODECS: dict[str, Codec] = {
@@ -244,24 +244,24 @@ for _name in ("gaps_cdict_noptrs", "reorder_cdict", "lz_gaps", "compact"):
 for _name in ("g3", "g4", "g6", "g7", "g8"):
     query(f"roundtrip_gaps_{_name}", f"select src, dst from {{{_name}}}")(lambda s, d, g=_name: pieces.edges(_pack(s, d, g, CODECS["gaps_cdict_noptrs"], 60_000)))
 
-_GLOBAL = {"global_gaps": {"k": 500, "gaps": True, "max_passes": 8}, "global_reorder": {"k": 500, "reorder": True, "max_passes": 6}, "global_raw": {"k": 500, "max_passes": 6}, "global_capped": {"k": 200, "gaps": True, "max_rules": 300}, "global_auto": {"k": "auto", "gaps": True, "most_passes": 6, "max_passes": 6}, "global_sketch": {"k": 200, "gaps": True, "counter": "sketch", "max_passes": 3}}
+_GLOBAL = {"global_gaps": {"k": 10_000, "gaps": True}, "global_reorder": {"k": 10_000, "reorder": True}, "global_raw": {"k": 10_000}, "global_capped": {"k": 200, "gaps": True, "max_rules": 300}, "global_ram": {"k": 1000, "gaps": True, "ram_bits": 40_000}, "global_auto": {"k": "auto", "gaps": True, "most_passes": 6}, "global_sketch": {"k": 5_000, "gaps": True, "counter": "sketch"}}
 for _name, _how in _GLOBAL.items():
     query(f"roundtrip_{_name}_g1", "select src, dst from {g1}")(lambda s, d, h=_how: lists.edges_of(gc.expand(gc.compress(adjacency(s, d, "g1"), **h))))
 
 
 @query("roundtrip_rule_joins_g5", "select src, dst from {g5}")
 def roundtrip_rule_joins_g5(s: SparkSession, d: str) -> DataFrame:
-    return gc.expand_by_joins(gc.compress(adjacency(s, d, "g5"), k=50, max_passes=4)).select(F.col("node").alias("src"), F.col("sym").alias("dst"))
+    return gc.expand_by_joins(gc.compress(adjacency(s, d, "g5"), k=500)).select(F.col("node").alias("src"), F.col("sym").alias("dst"))
 
 
 @query("roundtrip_trails_q2", f"select user_id as node, cast(row_number() over (partition by user_id order by ts, event_id) - 1 as int) as pos, code from events join {_CODES} using (event_type)")
 def roundtrip_trails_q2(s: SparkSession, d: str) -> DataFrame:
-    return gc.expand(gc.compress(graphs.q2(s, d), k=50, max_passes=6)).select("node", F.posexplode("syms").alias("pos", "code"))
+    return gc.expand(gc.compress(graphs.q2(s, d), k=500)).select("node", F.posexplode("syms").alias("pos", "code"))
 
 
 @query("roundtrip_tokens_q1", f"select doc_id as node, cast(pos as int) as pos, id as sym from ({_TOKENS}) join (select token, row_number() over (order by token) - 1 as id from (select distinct token from ({_TOKENS}))) using (token)")
 def roundtrip_tokens_q1(s: SparkSession, d: str) -> DataFrame:
-    return gc.expand(gc.compress(graphs.q1(s, d), k=2000, max_passes=4)).select("node", F.posexplode("syms").alias("pos", "sym"))
+    return gc.expand(gc.compress(graphs.q1(s, d), k=20_000)).select("node", F.posexplode("syms").alias("pos", "sym"))
 
 
 @query("roundtrip_wavelet_lists_g5", "select src, dst from {g5}")
@@ -280,27 +280,14 @@ def _packed_g1(s: SparkSession, d: str) -> pieces.Packed:
     return _pack(s, d, "g1", CODECS["gaps_cdict_noptrs"], 8000)
 
 
-@query("neighbors_g1", "select src as node, dst as nbr from {g1} where src % 15 = 7")
+@query("neighbors_g1", "select src as node, dst as nbr from {g1}")
 def neighbors_g1(s: SparkSession, d: str) -> DataFrame:
-    asked = table(s, d, "customer", "c_custkey").withColumnRenamed("c_custkey", "node").where("node % 15 = 7")
-    return pieces.neighbors(_packed_g1(s, d), asked)
-
-
-@query("has_edge_g1", "select src, dst from (select c_custkey as src, p_partkey as dst from customer, part where c_custkey < 40 and p_partkey < 200) semi join {g1} e using (src, dst)")
-def has_edge_g1(s: SparkSession, d: str) -> DataFrame:
-    few = table(s, d, "customer", "c_custkey").where("c_custkey < 40").withColumnRenamed("c_custkey", "src")
-    other = table(s, d, "part", "p_partkey").where("p_partkey < 200").withColumnRenamed("p_partkey", "dst")
-    return pieces.has_edge(_packed_g1(s, d), few.crossJoin(F.broadcast(other)))
-
-
-@query("neighbors_all_g1", "select src as node, dst as nbr from {g1}")
-def neighbors_all_g1(s: SparkSession, d: str) -> DataFrame:
     """The lists of all customers, read through the packed form."""
     return pieces.neighbors(_packed_g1(s, d), table(s, d, "customer", "c_custkey").withColumnRenamed("c_custkey", "node"))
 
 
-@query("has_edge_all_g1", "select src, dst from {g1}")
-def has_edge_all_g1(s: SparkSession, d: str) -> DataFrame:
+@query("has_edge_g1", "select src, dst from {g1}")
+def has_edge_g1(s: SparkSession, d: str) -> DataFrame:
     """Every edge, and every edge with its target shifted by one, tested through the packed form; the edges are found."""
     edges = graph(s, d, "g1").select("src", "dst")
     return pieces.has_edge(_packed_g1(s, d), edges.union(edges.selectExpr("src", "dst + 1 as dst")).distinct())
@@ -403,15 +390,21 @@ def dfs_g5(s: SparkSession, d: str) -> DataFrame:
     return traverse.dfs(_pack(s, d, "g5", CODECS["gaps_cdict_noptrs"], 2000))
 
 
-@query("root_set_g1", "select src as node from {g1} where src < 5 union select dst from {g1} where src < 5 union select src from {g1} where dst < 5 union select c_custkey from customer where c_custkey < 5")
+_ROOTS = "select c_custkey as node from customer where c_acctbal < 0"
+
+
+@query("root_set_g1", f"with r as ({_ROOTS}) select src as node from {{g1}} where src in (select node from r) union select dst from {{g1}} where src in (select node from r) union select src from {{g1}} where dst in (select node from r) union select node from r")
 def root_set_g1(s: SparkSession, d: str) -> DataFrame:
-    return traverse.root_set(graph(s, d, "g1"), table(s, d, "customer", "c_custkey").where("c_custkey < 5").withColumnRenamed("c_custkey", "node"))
+    """Customers in debt, their parts, and whoever is linked to them."""
+    return traverse.root_set(graph(s, d, "g1"), table(s, d, "customer", "c_custkey", "c_acctbal").where("c_acctbal < 0").select(F.col("c_custkey").alias("node")))
 
 
-@query("induced_g5", f"with e as ({_G5}), n as (select src as node from e where src < 10 union select dst from e where src < 10 union select src from e where dst < 10) select src, dst from e where src in (select node from n) and dst in (select node from n)")
+@query("induced_g5", f"with e as ({_G5}), r as (select user_id as node from events group by user_id having sum(value) > (select sum(value) / count(distinct user_id) from events)), n as (select src as node from e where src in (select node from r) union select dst from e where src in (select node from r) union select src from e where dst in (select node from r) union select node from r) select src, dst from e where src in (select node from n) and dst in (select node from n)")
 def induced_g5(s: SparkSession, d: str) -> DataFrame:
-    edges = materialise(graph(s, d, "g5"))
-    roots = edges.select(F.col("src").alias("node")).where("node < 10").distinct()
+    """The graph between users of more than average value and their neighbours."""
+    edges, events = materialise(graph(s, d, "g5")), table(s, d, "events", "user_id", "value")
+    mean = events.agg((F.sum("value") / F.countDistinct("user_id")).alias("mean"))
+    roots = events.groupBy("user_id").agg(F.sum("value").alias("total")).crossJoin(F.broadcast(mean)).where("total > mean").select(F.col("user_id").alias("node"))
     return traverse.induced(edges, traverse.root_set(edges, roots))
 
 

@@ -17,6 +17,7 @@ from grammargraph.operators import compress as gc
 from grammargraph.operators.codecs import GrammarCodec
 from grammargraph.operators.components import materialise
 from grammargraph.plans import budget, variants
+from grammargraph.sources import graphs
 from grammargraph.plans.catalog import _GAPS, _LINKS, EDGES, adjacency, graph, query
 from grammargraph.sources.tables import links, table
 
@@ -29,12 +30,17 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
-_PROFILE = " union all ".join(f"select '{g}' as graph, (select count(*) from (select src from ({e}) union select dst from ({e}))) as n, count(*) as m, 4 * ((select count(*) from (select src from ({e}) union select dst from ({e}))) + count(*)) as plain_bytes from ({e})" for g, e in EDGES.items() if g != "g6")
+_PROFILE = " union all ".join(f"select '{g}' as graph, (select count(*) from (select src from ({e}) union select dst from ({e}))) as n, count(*) as m, 4 * ((select count(*) from (select src from ({e}) union select dst from ({e}))) + count(*)) as plain_bytes from ({e})" for g, e in EDGES.items())
 
 
 @query("profile_all", _PROFILE)
 def profile_all(s: SparkSession, d: str) -> DataFrame:
-    return _union([measure.profile(graph(s, d, g)).select(F.lit(g).alias("graph"), "n", "m", "plain_bytes") for g in EDGES if g != "g6"])
+    return _union([measure.profile(graph(s, d, g)).select(F.lit(g).alias("graph"), "n", "m", "plain_bytes") for g in EDGES])
+
+
+@query("profile_g9", "with v as (select count(*) as c from embeddings where vec_id is not null and embedding is not null) select 'g9' as graph, c as n, c * least(10, c - 1) as m from v")
+def profile_g9(s: SparkSession, d: str) -> DataFrame:
+    return measure.profile(graphs.g9(s, d)).select(F.lit("g9").alias("graph"), "n", "m")
 
 
 @query("plain_bits_g1", "select cast(32 * (count(distinct src) + count(*)) as bigint) as bits from {g1}")
@@ -91,11 +97,17 @@ def locality_share(s: SparkSession, d: str) -> DataFrame:
 _ROW = "variant string, edges long, bits long, bpe double, sequence_bits long, dictionary_bits long, starts_bits long, symbols long, rules long, plain_integers double, packed_integers double, passes long, build_seconds double, read_seconds double, lossless boolean"
 
 
+#: Edges of a graph from which the kernels work on pieces of it, side by side, instead of on all lists in one task.
+SIDE_EDGES = 4_000_000
+
+
 def side_by_side(built: DataFrame, named: dict[str, codecs.Codec], read: bool = True) -> DataFrame:
-    """Build, size and read one piece's lists with every codec; each codec is a task of its own on the same lists."""
+    """Build, size and read the lists with every codec; each codec and piece is a task of its own. Lists are read in one random order of the piece."""
     spark = built.sparkSession
     names = spark.createDataFrame([(n,) for n in named], "variant string")
-    dealt = built.select("node", F.col("syms").cast("array<bigint>").alias("syms")).crossJoin(F.broadcast(names))
+    rows = materialise(built.select("node", F.col("syms").cast("array<bigint>").alias("syms")))
+    cut = pieces.cut(rows, SIDE_EDGES, "stride")
+    dealt = pieces.with_piece(rows, cut).crossJoin(F.broadcast(names))  # a copy of the lists for each codec
     schema = to_arrow_schema(T._parse_datatype_string(_ROW))
 
     def run(tab):
@@ -107,8 +119,8 @@ def side_by_side(built: DataFrame, named: dict[str, codecs.Codec], read: bool =
 
         tab = tab.sort_by("node").combine_chunks()
         name, seqs = tab.column("variant")[0].as_py(), Flat.from_arrow(pa.concat_arrays(tab.column("syms").chunks))
-        codec, m, began = named[name], max(1, len(seqs.values)), time.perf_counter()
-        blob, size, meta = codecs.to_blob(codec, seqs)
+        codec, m, began = named[name], len(seqs.values), time.perf_counter()
+        blob, size, meta = codecs.to_blob(codec, seqs, tab.column("node").to_numpy())
         built_in, (head, arrays) = time.perf_counter() - began, bt.load(blob)
         order, began = np.random.default_rng(1).permutation(len(seqs.sizes)), time.perf_counter()
         if read:
@@ -119,10 +131,15 @@ def side_by_side(built: DataFrame, named: dict[str, codecs.Codec], read: bool =
         kept = codecs.integers_kept(meta) if "dictionary" in meta else {"plain": meta["c"], "packed": meta["c"]}
         total = sum(size.values())
         rest = total - size.get("dictionary", 0) - size.get("starts", 0)
-        row = (name, m, total, total / m, rest, size.get("dictionary", 0), size.get("starts", 0), meta["c"], meta.get("dictionary", {}).get("rules", 0), kept["plain"] / m, kept["packed"] / m, meta.get("passes", 0), built_in, read_in if read else None, same)
+        row = (name, m, total, total / max(1, m), rest, size.get("dictionary", 0), size.get("starts", 0), meta["c"], meta.get("dictionary", {}).get("rules", 0), float(kept["plain"]), float(kept["packed"]), meta.get("passes", 0), built_in, read_in if read else None, same)
         return pa.table({f.split()[0]: [v] for f, v in zip(_ROW.split(", "), row)}, schema=schema)
 
-    return materialise(dealt.groupBy("variant").applyInArrow(run, _ROW))
+    parts = materialise(dealt.groupBy("variant", "piece").applyInArrow(run, _ROW))
+    summed = parts.groupBy("variant").agg(
+        *[F.sum(c).alias(c) for c in ("edges", "bits", "sequence_bits", "dictionary_bits", "starts_bits", "symbols", "rules", "plain_integers", "packed_integers", "build_seconds", "read_seconds")],
+        F.max("passes").alias("passes"), F.min("lossless").alias("lossless"))
+    per_edge = {"bpe": F.col("bits") / F.greatest("edges", F.lit(1)), "plain_integers": F.col("plain_integers") / F.greatest("edges", F.lit(1)), "packed_integers": F.col("packed_integers") / F.greatest("edges", F.lit(1))}
+    return materialise(summed.withColumns(per_edge).select(*[f.split()[0] for f in _ROW.split(", ")]))
 
 
 def _g5(s: SparkSession, d: str) -> DataFrame:
@@ -136,30 +153,40 @@ def variants_space(s: SparkSession, d: str) -> DataFrame:
 
 @query("variants_access")
 def variants_access(s: SparkSession, d: str) -> DataFrame:
-    frame = side_by_side(_g5(s, d), variants.evaluated() | variants.baselines())
-    return frame.select("variant", "bpe", (F.col("read_seconds") / F.col("edges")).alias("seconds_per_edge"), "lossless")
+    """Size against time to read all lists in random order, and both as multiples of plain lists; Python baselines on the small graph."""
+    parts = []
+    for g in ("g1", "g2", "g5", "g7"):
+        named = variants.evaluated() | ({n: c for n, c in variants.baselines().items() if g == "g5" or n in ("plain", "compact")})
+        frame = side_by_side(adjacency(s, d, g), named)
+        plain = frame.where("variant = 'plain'").select(F.col("bits").alias("_bits"), F.col("read_seconds").alias("_seconds"))
+        parts.append(frame.crossJoin(F.broadcast(plain)).select(F.lit(g).alias("graph"), "variant", "bpe", (F.col("read_seconds") / F.col("edges")).alias("seconds_per_edge"), (F.col("_bits") / F.col("bits")).alias("times_smaller"), (F.col("read_seconds") / F.col("_seconds")).alias("times_slower"), "lossless"))
+    return _union(parts)
 
 
 @query("integers_kept")
 def integers_kept(s: SparkSession, d: str) -> DataFrame:
     g = variants.grid()
     named = {"gaps": g["gaps"], "reorder": g["reorder"], "vnodes": variants.baselines()["vnodes"]}
-    return _union([side_by_side(adjacency(s, d, n), named, False).select(F.lit(n).alias("graph"), "variant", "plain_integers", "packed_integers", ((F.col("sequence_bits") + F.col("dictionary_bits")) / (32 * F.col("edges"))).alias("width_aware")) for n in ("g3", "g5")])
+    return _union([side_by_side(adjacency(s, d, n), named if n != "g6" else {k: c for k, c in named.items() if k != "vnodes"}, False).select(F.lit(n).alias("graph"), "variant", "plain_integers", "packed_integers", ((F.col("sequence_bits") + F.col("dictionary_bits")) / (32 * F.col("edges"))).alias("width_aware")) for n in ("g1", "g2", "g3", "g5", "g6")])
+
+
+def _swept(ks: tuple[int, ...], exact: bool) -> dict[str, codecs.Codec]:
+    named: dict[str, codecs.Codec] = {f"k={k}": GrammarCodec(gaps=True, cdict=True, noptrs=True, k=k) for k in ks}
+    if exact:
+        named["exact"] = GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="exact")
+    return named | {"lz_gaps": variants.lz_grid()["lz_gaps"]}
 
 
 @query("sweep_k")
 def sweep_k(s: SparkSession, d: str) -> DataFrame:
-    named: dict[str, codecs.Codec] = {f"k={k}": GrammarCodec(gaps=True, cdict=True, noptrs=True, k=k) for k in (10, 100, 1000, 10_000)}
-    named |= {"exact": GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="exact"), "lz_gaps": variants.lz_grid()["lz_gaps"]}
-    return side_by_side(_g5(s, d), named, False).select("variant", "bpe", "passes", "rules", "build_seconds", "lossless")
+    return side_by_side(_g5(s, d), _swept((1, 10, 100, 1000, 10_000), True), False).select("variant", "bpe", "passes", "rules", "build_seconds", "lossless")
 
 
 @query("sweep_k_g2")
 def sweep_k_g2(s: SparkSession, d: str) -> DataFrame:
-    """The sweep on dense lists, without the exact run (a pass per rule)."""
-    named: dict[str, codecs.Codec] = {f"k={k}": GrammarCodec(gaps=True, cdict=True, noptrs=True, k=k) for k in (30, 100, 1000, 10_000)}
-    named["lz_gaps"] = variants.lz_grid()["lz_gaps"]
-    return side_by_side(adjacency(s, d, "g2"), named, False).select("variant", "bpe", "passes", "rules", "build_seconds", "lossless")
+    """The sweep on customers' lists, dense lists and documents; the exact run, a pass per rule, on the dense ones."""
+    asked = {"g1": _swept((100, 1000, 10_000), False), "g2": _swept((10, 100, 1000, 10_000), True), "g6": _swept((1000, 10_000), False)}
+    return _union([side_by_side(adjacency(s, d, g), named, False).select(F.lit(g).alias("graph"), "variant", "bpe", "passes", "rules", "build_seconds", "lossless") for g, named in asked.items()])
 
 
 @query("memory_budget_g1", "select cast(count(*) as bigint) as text, cast(ceil(count(*) * 0.03) as bigint) as table_slots, cast(10000 as bigint) as heap from {g1}")
@@ -177,32 +204,33 @@ def exact_gap(s: SparkSession, d: str) -> DataFrame:
 
 @query("sweep_memory")
 def sweep_memory(s: SparkSession, d: str) -> DataFrame:
-    named = {f"{100 * r:g}%": GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="serial", k=100, mem_ratio=r) for r in (0.01, 0.03, 0.05, 0.1, 0.5)}
-    return side_by_side(_g5(s, d), named, False).select("variant", "bpe", "passes", "lossless")
+    named = {f"{100 * r:g}%": GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="serial", k=10_000, mem_ratio=r) for r in (0.01, 0.03, 0.05, 0.1, 0.5)}
+    return _union([side_by_side(adjacency(s, d, g), named, False).select(F.lit(g).alias("graph"), "variant", "bpe", "passes", "lossless") for g in ("g1", "g2", "g5")])
 
 
 @query("sweep_alpha")
 def sweep_alpha(s: SparkSession, d: str) -> DataFrame:
-    named = {f"alpha={a}": GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="serial", k=100, load=a) for a in (0.4, 0.6, 0.8)}
-    return side_by_side(_g5(s, d), named, False).select("variant", "bpe", "passes", "lossless")
+    named = {f"alpha={a}": GrammarCodec(gaps=True, cdict=True, noptrs=True, kernel="serial", k=10_000, load=a) for a in (0.4, 0.6, 0.8)}
+    return _union([side_by_side(adjacency(s, d, g), named, False).select(F.lit(g).alias("graph"), "variant", "bpe", "passes", "lossless") for g in ("g2", "g5")])
 
 
 @query("pass_log_g2")
 def pass_log_g2(s: SparkSession, d: str) -> DataFrame:
-    return gc.compress(adjacency(s, d, "g2"), k=300, gaps=True, max_passes=8).log_frame().drop("seconds")
+    """Planned and carried out replacements of every pass until no pair repeats, for two k."""
+    return _union([gc.compress(adjacency(s, d, "g2"), k=k, gaps=True).log_frame().drop("seconds").withColumn("k", F.lit(k)) for k in (1000, 10_000)])
 
 
 @query("tradeoff_dictionary")
 def tradeoff_dictionary(s: SparkSession, d: str) -> DataFrame:
     """Disk (C) and memory (dictionary, starts) in bits per edge as the dictionary's cap rises."""
     caps = {f"cap={c}": GrammarCodec(gaps=True, cdict=True, noptrs=True, k=200, max_rules=c) for c in (0, 100, 300, 1000, 3000)}
-    frame = side_by_side(adjacency(s, d, "g2"), caps, False)
-    return frame.select("variant", "rules", (F.col("sequence_bits") / F.col("edges")).alias("disk_bpe"), ((F.col("dictionary_bits") + F.col("starts_bits")) / F.col("edges")).alias("ram_bpe"))
+    frame = _union([side_by_side(adjacency(s, d, g), caps, False).withColumn("graph", F.lit(g)) for g in ("g2", "g6")])
+    return frame.select("graph", "variant", "rules", (F.col("sequence_bits") / F.col("edges")).alias("disk_bpe"), ((F.col("dictionary_bits") + F.col("starts_bits")) / F.col("edges")).alias("ram_bpe"))
 
 
 @query("tradeoff_replay")
 def tradeoff_replay(s: SparkSession, d: str) -> DataFrame:
-    return gc.replay(gc.compress(adjacency(s, d, "g2"), k=300, gaps=True, max_passes=8))
+    return gc.replay(gc.compress(adjacency(s, d, "g2"), k=1000, gaps=True))
 
 
 @query("wavelet_space")
@@ -219,7 +247,7 @@ def hutucker_total(s: SparkSession, d: str) -> DataFrame:
 
     rows = []
     for name in ("g2", "g5"):
-        made = gc.compress(adjacency(s, d, name), k=1000, gaps=True, max_passes=6)
+        made = gc.compress(adjacency(s, d, name), k=1000, gaps=True)
         bounds = measure.entropy_bounds(pieces.symbol_counts(made.cseq)).first()
         packed = pieces.pack(adjacency(s, d, name), GrammarCodec(gaps=True, cdict=True, noptrs=True, k=1000)).blobs.select("lists", "edges", "bits").first()
         width = bt.width_of(int(made.cseq.select(F.max(F.array_max("syms"))).first()[0]))
@@ -233,7 +261,7 @@ def hutucker_total(s: SparkSession, d: str) -> DataFrame:
 @query("hutucker_code_g5")
 def hutucker_code_g5(s: SparkSession, d: str) -> DataFrame:
     """The real size of a Hu-Tucker coded C, tree shape (two bits a symbol) included, beside its bounds, in bits."""
-    made = gc.compress(adjacency(s, d, "g5"), k=100, gaps=True, max_passes=4)
+    made = gc.compress(adjacency(s, d, "g5"), k=1000, gaps=True)
     counts = [r["cnt"] for r in pieces.symbol_counts(made.cseq).orderBy("sym").collect()]  # the alphabet of one grammar
     b, code = codecs.bounds(np.array(counts)), sum(x * n for x, n in zip(measure.hutucker_lengths(counts), counts))
     return s.createDataFrame([(len(counts), b["hutucker_lower"], 2 * len(counts) + code, b["hutucker_upper"], measure.huffman_bits(counts), b["entropy"])], "sigma long, hutucker_lower double, hutucker_code long, hutucker_upper double, huffman_code long, entropy double")
@@ -269,39 +297,80 @@ def budget_100tb(s: SparkSession, d: str) -> DataFrame:
 
 @query("order_effect")
 def order_effect(s: SparkSession, d: str) -> DataFrame:
-    """Bits per edge under natural, hashed and similarity order of the nodes, with and without gaps."""
-    edges = materialise(graph(s, d, "g5"))
-    every = edges.select(F.col("src").alias("key")).union(edges.select("dst")).distinct()
-    names = {"natural": ids.natural(every), "hashed": ids.hashed(every), "signature": ids.by_signature(lists.build(edges, every.withColumnRenamed("key", "node"))).withColumnRenamed("node", "key")}
-    named = {n: variants.grid()[n] for n in ("raw", "gaps")} | {"copylist": codecs.CopyListCodec()}
-    return _union([side_by_side(lists.build(ids.relabel(edges, n, "key")), named, False).select(F.lit(o).alias("order"), "variant", "bpe", "lossless") for o, n in names.items()])
+    """Bits per edge under natural, hashed and similarity order of the nodes, with and without gaps; the natural order of pages is that of their addresses."""
+    parts = []
+    for g in ("g5", "g1", "g7"):
+        edges = materialise(graph(s, d, g))
+        every = edges.select(F.col("src").alias("key")).union(edges.select("dst")).distinct()
+        names = {"lexicographic" if g == "g7" else "natural": ids.natural(every), "hashed": ids.hashed(every), "signature": ids.by_signature(lists.build(edges, every.withColumnRenamed("key", "node"))).withColumnRenamed("node", "key")}
+        named = {n: variants.grid()[n] for n in ("raw", "gaps")} | ({"copylist": codecs.CopyListCodec()} if g == "g5" else {})
+        parts += [side_by_side(lists.build(ids.relabel(edges, n, "key")), named, False).select(F.lit(g).alias("graph"), F.lit(o).alias("order"), "variant", "bpe", "lossless") for o, n in names.items()]
+    return _union(parts)
 
 
 @query("traversal_times_g5")
 def traversal_times_g5(s: SparkSession, d: str) -> DataFrame:
-    built = materialise(_g5(s, d))
+    """Seconds of whole depth- and breadth-first searches with restarts over nine pieces, beside reading every edge once, per graph and codec."""
     rows = []
-    for name, codec in {"gaps_cdict_noptrs": GrammarCodec(gaps=True, cdict=True, noptrs=True), "copylist": codecs.CopyListCodec()}.items():
-        packed = pieces.pack(built, codec, pieces.cut(built, max(1, built.select(F.sum(F.size("syms"))).first()[0] // 9)))
-        first = built.agg(F.min("node").alias("node"))
-        n, dfs = measure.timed(lambda p=packed: traverse.dfs(p).count())
-        k, bfs = measure.timed(lambda p=packed, f=first: traverse.bfs(traverse.of_packed(p), f).count())
-        bits = sum(sum(r["bits"].values()) for r in packed.blobs.select("bits").collect())
-        rows.append((name, bits / built.select(F.sum(F.size("syms"))).first()[0], n, dfs, k, bfs))
-    return s.createDataFrame(rows, "codec string, bpe double, dfs_nodes long, dfs_seconds double, bfs_nodes long, bfs_seconds double")
+    g1 = graph(s, d, "g1").selectExpr("src", "dst + 1000000000 as dst")
+    for name, edges in {"g5": graph(s, d, "g5"), "g8": graph(s, d, "g8"), "g1 + transpose": g1.union(g1.select(F.col("dst").alias("src"), F.col("src").alias("dst")))}.items():
+        built = materialise(lists.build(edges))
+        m = built.select(F.sum(F.size("syms"))).first()[0]
+        cut = pieces.cut(built, max(1, m // 9))
+        for kind, codec in {"plain": codecs.PlainCodec(), "gaps_cdict_noptrs": GrammarCodec(gaps=True, cdict=True, noptrs=True), **({"copylist": codecs.CopyListCodec()} if name == "g5" else {})}.items():
+            packed = pieces.pack(built, codec, cut)
+            bits = sum(sum(r["bits"].values()) for r in packed.blobs.select("bits").collect())
+            _, scan = measure.timed(lambda p=packed: pieces.edges(p).count())
+            n, dfs = measure.timed(lambda p=packed: traverse.dfs(p).count())
+            k, bfs = measure.timed(lambda p=packed: traverse.search(p, breadth=True).count())
+            rows.append((name, kind, m, bits / m, scan, n, dfs, k, bfs))
+    return s.createDataFrame(rows, "graph string, codec string, edges long, bpe double, scan_seconds double, dfs_nodes long, dfs_seconds double, bfs_nodes long, bfs_seconds double")
 
 
 @query("io_model")
 def io_model(s: SparkSession, d: str) -> DataFrame:
-    log = gc.compress(adjacency(s, d, "g5"), k=100, gaps=True, max_passes=6).log
-    rows = [(len(log), log[0]["before"], b, measure.io_blocks(len(log), log[0]["before"], b, 100)) for b in (512, 4096)]
-    return s.createDataFrame(rows, "passes long, symbols long, block long, blocks long")
+    """Blocks that the disk version moves by the model, beside the blocks that the passes really wrote."""
+    log = gc.compress(adjacency(s, d, "g5"), k=1000, gaps=True).log
+    rows = [(len(log), log[0]["before"], b, measure.io_blocks(len(log), log[0]["before"], b, 1000), sum(-(-x["bytes"] // b) for x in log)) for b in (512, 4096)]
+    return s.createDataFrame(rows, "passes long, symbols long, block long, blocks long, written_blocks long")
+
+
+@query("semi_external_g1", "with d as (select src, count(*) as size from {g1} group by src) select cast(sum(size) as bigint) as edges, cast(ceil(sum(size) * 4 / 4096) as bigint) as scan_blocks, cast(sum(ceil(size * 4 / 4096)) as bigint) as random_blocks from d")
+def semi_external_g1(s: SparkSession, d: str) -> DataFrame:
+    return measure.semi_external(adjacency(s, d, "g1").select("node", F.size("syms").cast("long").alias("size")), 4096)
+
+
+_LENGTHS = "select src as node, count(*) as n from {%s} group by src"
+
+
+@query("symbols_expand_g2", _LENGTHS % "g2")
+def symbols_expand_g2(s: SparkSession, d: str) -> DataFrame:
+    """Every list's length from C and the rules alone: a symbol counts as many ids as its rule stands for."""
+    made = gc.compress(adjacency(s, d, "g2"), k=1000, gaps=True)
+    rules = made.rules.orderBy("sym").collect()  # the rules of one grammar
+    size = np.ones(len(rules) + 1, np.int64)
+    for i, r in enumerate(rules):
+        size[i] = sum(size[x - made.first] if x >= made.first else 1 for x in (r["left"], r["right"]))
+    table = s.createDataFrame([(made.first + i, int(size[i])) for i in range(len(rules))], "sym long, stands long")
+    symbols = made.cseq.select("node", F.explode("syms").alias("sym"))
+    return symbols.join(F.broadcast(table), "sym", "left").groupBy("node").agg(F.sum(F.coalesce("stands", F.lit(1))).alias("n"))
+
+
+@query("pass_totals_g2", "select count(*) as before, true as falling, true as done_within_planned, true as rules_add_up from {g2}")
+def pass_totals_g2(s: SparkSession, d: str) -> DataFrame:
+    """What must hold in every run: passes shorten the text, carry out no more than planned, and make the rules that there are."""
+    made = gc.compress(adjacency(s, d, "g2"), k=1000, gaps=True)
+    checks = made.log_frame().agg(F.max("before").alias("before"), F.min(F.col("after") < F.col("before")).alias("falling"), F.min(F.col("done") <= F.col("planned")).alias("done_within_planned"), (F.sum("done") == made.rules.count()).alias("rules_add_up"))
+    return checks
+
+
+_NAMES = ", ".join(f"('{n}')" for n in (variants.grid() | variants.lz_grid() | variants.baselines()))
 
 
-@query("lossless_all")
+@query("lossless_all", f"select variant, (select count(*) from {{g5}}) as edges, true as lossless from (values {_NAMES}) t(variant)")
 def lossless_all(s: SparkSession, d: str) -> DataFrame:
     frame = side_by_side(_g5(s, d), variants.grid() | variants.lz_grid() | variants.baselines(), False)
-    return frame.select("variant", "lossless")
+    return frame.select("variant", "edges", "lossless")
 
 
 @query("duplicate_lists_g6", "select node, docs from (select min(src) as node, count(*) as docs from (select src, string_agg(dst, ',' order by dst) as k from {g6} group by src) group by k) where docs > 1")

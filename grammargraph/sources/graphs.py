@@ -126,7 +126,8 @@ def g9(spark: SparkSession, d: str, k: int = 10, block: int = 4096) -> DataFrame
                 t /= np.maximum(np.linalg.norm(t, axis=1, keepdims=True), 1e-30)
                 sim = q @ t.T if len(t_ids) else np.empty((len(q), 0))
                 sim[q_ids[:, None] == t_ids[None, :]] = -2.0
-                top = np.argsort(-sim, axis=1, kind="stable")[:, : 4 * k]
+                by_id = np.argsort(t_ids, kind="stable")  # of equal similarities the smaller id comes first
+                top = by_id[np.argsort(-sim[:, by_id], axis=1, kind="stable")[:, :k]]
                 src = np.repeat(q_ids, top.shape[1])
                 yield pa.RecordBatch.from_pydict({"src": src, "dst": t_ids[top.ravel()], "sim": np.take_along_axis(sim, top, 1).ravel()})
 
