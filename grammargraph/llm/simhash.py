@@ -224,9 +224,9 @@ def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: flo
 
     In each round the nodes of a key are compared with one of them, its hub: under their fingerprints' keys and
     under rare runs, then under rare runs again. That settles families of copies in linear time. Then every pair
-    that shares a rare key, still lies in two components and may be similar by its numbers is compared.
+    that shares a rare key, is not known to be linked and may be similar by its numbers is compared.
     """
-    found = tried = groups = None
+    found = groups = None
     # what both hold is neither's own, so it is at most what the smaller one shares with any text
     overlap = F.least(F.col("a_n") - F.col("a_own"), F.col("b_n") - F.col("b_own"))
     possible = (F.col("a_at") != F.col("b_at")) & (overlap >= least * (F.col("a_n") + F.col("b_n") - overlap) - 1e-9)
@@ -253,15 +253,24 @@ def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: flo
 
     for turn in range(ROUNDS):
         pairs = with_hubs(rare, turn) if turn else with_hubs(close, turn).union(with_hubs(rare, turn)).distinct()
-        pairs = scratch.keep(pairs if tried is None else pairs.join(tried, ["a", "b"], "left_anti"))
-        tried = pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b"))
-        links = scratch.keep(similar_pairs(pairs, sets, least))
+        links = scratch.keep(similar_pairs(scratch.keep(pairs), sets, least))
         found = links if found is None else found.union(links)
-        groups = scratch.keep(connected_components(found))
+        groups = scratch.keep(near_labels(found))
     rows = placed(rare)
     rest = scratch.keep(rows.join(open_keys(rows, 0).select("key"), "key"))
     joined = ends(rest, "a").join(ends(rest, "b"), "key").where("a_node < b_node")
-    return found.union(similar_pairs(fit(joined).join(tried, ["a", "b"], "left_anti"), sets, least))
+    return found.union(similar_pairs(fit(joined), sets, least))
+
+
+def near_labels(links: DataFrame) -> DataFrame:
+    """(node, component): the smallest node within two links. Nodes with one label are surely linked, and a hub's nodes have one.
+
+    That settles families in two steps; whole components, which take more, are only needed at the end.
+    """
+    both = links.select(F.col("a").alias("node"), F.col("b").alias("other")).union(links.select("b", "a"))
+    one = both.groupBy("node").agg(F.least("node", F.min("other")).alias("label"))
+    two = both.join(one.withColumnRenamed("node", "other"), "other").groupBy("node").agg(F.min("label").alias("component"))
+    return two.join(one, "node").select("node", F.least("component", "label").alias("component"))
 
 
 def similar_groups(docs: DataFrame, size: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text", row_col: str | None = None) -> DataFrame:
