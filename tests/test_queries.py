@@ -168,7 +168,74 @@ def test_budget_stays_within_broadcasts():
     for m in (10**6, 10**9, 6_250_000_000_000):
         plan = budget.plan(m)
         assert plan.pieces * plan.piece_edges >= m and plan.max_rules * budget.RULE_BYTES <= 256 << 20 and plan.offsets_bytes < 64 << 20
-    assert budget.rules_within(1000, 255) == 62
+    assert compress.rules_within(1000, 255) == 62
+
+
+def test_the_largest_symbol_may_be_zero(spark):
+    frame = spark.createDataFrame([(1, [0, 0, 0, 0]), (2, [0, 0]), (3, [])], "node long, syms array<long>")
+    for k in (1, 10):
+        made = compress.compress(frame, k=k)
+        assert made.first == 1 and sorted(map(tuple, compress.expand(made).collect())) == [(1, [0, 0, 0, 0]), (2, [0, 0]), (3, [])]
+
+
+def test_passes_resume_stop_at_memory_and_leave_one_table(spark, tmp_path):
+    rows = [(i, sorted({(i % 7) + j * (1 + i % 3) for j in range(12)})) for i in range(40)]
+    frame = spark.createDataFrame(rows, "node long, syms array<long>")
+    whole = compress.compress(frame, k=30)
+    compress.compress(frame, k=30, max_passes=2, store=str(tmp_path))
+    assert sorted(p.name for p in tmp_path.iterdir() if p.name.startswith("pass-")) == ["pass-00002"]
+    again = compress.compress(frame, k=30, store=str(tmp_path))
+    assert sorted(map(tuple, again.rules.collect())) == sorted(map(tuple, whole.rules.collect())) and len(again.log) == len(whole.log) > 2
+    assert sorted(map(tuple, compress.expand(again).collect())) == rows
+    assert all(x["bytes"] > 0 for x in again.log)
+    small = compress.compress(frame, k=30, ram_bits=200)
+    n = small.rules.count()
+    assert 0 < n < whole.rules.count() and 2 * n * (small.first + n).bit_length() <= 200
+
+
+def test_rules_beyond_a_broadcast_are_joined(spark, monkeypatch):
+    rows = [(1, [1, 2, 3, 4, 5]), (2, [1, 2, 4, 5]), (3, [])]
+    frame = spark.createDataFrame(rows, "node long, syms array<long>")
+    for gaps in (False, True):
+        made = compress.compress(frame, k=1, gaps=gaps)
+        monkeypatch.setattr(compress, "SENT_RULES", 0)
+        joined = sorted(map(tuple, compress.expand(made).collect()))
+        monkeypatch.undo()
+        assert joined == sorted(map(tuple, compress.expand(made).collect())) == rows
+
+
+def test_lookups_move_no_pieces(spark, monkeypatch):
+    packed = catalog._pack(spark, SF, "g1", catalog.CODECS["gaps_cdict_noptrs"], 300)
+    asked = spark.range(40).selectExpr("id * 3 as node")
+    few = pieces.neighbors(packed, asked)
+    plan = few._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "MapInArrow" in plan
+    want = sorted(map(tuple, few.collect()))
+    assert want == [(a, b) for a, b in edge_set(graphs.g1(spark, SF)) if a % 3 == 0 and a < 120]
+    monkeypatch.setattr(pieces, "ASKED", 5)
+    assert sorted(map(tuple, pieces.neighbors(packed, asked).collect())) == want
+    assert pieces.neighbors(packed, asked.where("node < 0")).count() == 0
+
+
+def test_cuts_do_not_change_silently(spark, monkeypatch):
+    built = catalog.adjacency(spark, SF, "g5")
+    monkeypatch.setattr(pieces, "GREEDY_NODES", 3)
+    with pytest.raises(ValueError):
+        pieces.cut(built, 100)
+    monkeypatch.setattr(pieces, "TASK_BYTES", 80 * 60)
+    packed = pieces.pack(built, catalog.CODECS["gaps"])
+    assert packed.blobs.count() > 1 and edge_set(pieces.edges(packed)) == edge_set(graphs.g5(spark, SF))
+
+
+def test_breadth_first_search_of_the_whole_graph(spark):
+    packed = catalog._pack(spark, SF, "g5", catalog.CODECS["gaps"], 200)
+    edges = set(edge_set(graphs.g5(spark, SF)))
+    order = sorted(traverse.search(packed, breadth=True).collect(), key=lambda r: r["number"])
+    place = {r["node"]: r["number"] for r in order}
+    assert len(place) == len(order) and {x for e in edges for x in e} == set(place)
+    assert all(r["parent"] is None or (r["parent"], r["node"]) in edges and place[r["parent"]] < r["number"] for r in order)
+    parents = [place[r["parent"]] if r["parent"] is not None else r["number"] for r in order]
+    assert all(a <= b for a, b in zip(parents, parents[1:]))
 
 
 def test_rules_are_expanded_in_sql(spark):
