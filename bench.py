@@ -12,7 +12,7 @@ import sys
 import time
 
 from grammargraph.operators import compress, lists, pieces
-from grammargraph.operators.codecs import GrammarCodec
+from grammargraph.operators.codecs import GrammarCodec, PlainCodec
 from grammargraph.plans import catalog, measures, relational  # noqa: F401
 from grammargraph.session import local
 
@@ -41,9 +41,11 @@ def main() -> None:
         bits = sum(sum(r["bits"].values()) for r in packed.blobs.select("bits").collect())
         access = pieces.random_access(packed).selectExpr("sum(seconds) / sum(edges)").first()[0]
         extra |= {f"g1 {name}: build MB/s": round(4e-6 * (n + m) / took, 2), f"g1 {name}: bits per edge": round(bits / m, 3), f"g1 {name}: microseconds per edge read": round(1e6 * access, 3)}
+    plain = pieces.random_access(pieces.pack(built, PlainCodec())).selectExpr("sum(seconds) / sum(edges)").first()[0]
+    extra["g1 plain lists: microseconds per edge read"] = round(1e6 * plain, 3)
     began = time.perf_counter()
-    compress.compress(built, k=10_000, gaps=True, max_passes=10)
-    extra["g1 all rows: build MB/s"] = round(4e-6 * (n + m) / (time.perf_counter() - began), 2)
+    made = compress.compress(built, k=10_000, gaps=True)  # until no pair repeats
+    extra |= {"g1 all rows: build MB/s": round(4e-6 * (n + m) / (time.perf_counter() - began), 2), "g1 all rows: passes": len(made.log)}
     print(json.dumps({"metric": "total seconds of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf, "figures": extra}))
 
 

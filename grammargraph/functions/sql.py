@@ -23,7 +23,11 @@ def ungap_list(syms: pd.Series) -> pd.Series:
 
 @F.pandas_udf(T.LongType())
 def zeta_bits(values: pd.Series, k: pd.Series) -> pd.Series:
-    return pd.Series([int(bt.zeta_length(np.array([x]), int(j))[0]) for x, j in zip(values, k)])
+    out = np.zeros(len(values), np.int64)
+    for j in k.unique():
+        mine = (k == j).to_numpy()
+        out[mine] = bt.zeta_length(values[mine].to_numpy(), int(j))
+    return pd.Series(out)
 
 
 @F.pandas_udf(T.BinaryType())

@@ -89,10 +89,17 @@ def join_segments(segments: DataFrame) -> DataFrame:
 def materialize_sequence(lists: DataFrame, markers: bool = True, piece: Column | None = None) -> DataFrame:
     """(piece, pos, sym): the lists one after another in node order, each led by -node if markers (+1 keeps node 0 apart).
 
-    Positions count inside a piece. For tests and small pieces: a piece is numbered in one task.
+    Positions count inside a piece, each numbered in one task; without pieces, the whole sequence is numbered by
+    sorted ranges and their totals.
     """
+    from grammargraph.operators.pieces import running
+
     lead = F.array(-F.col("node") - 1) if markers else F.expr("cast(array() as array<bigint>)")
-    rows = lists.select((piece if piece is not None else F.lit(0)).alias("piece"), "node", F.posexplode(F.concat(lead, "syms")).alias("i", "sym"))
+    whole = F.concat(lead, "syms")
+    if piece is None:
+        placed = running(lists.select("node", whole.alias("syms"), F.size(whole).cast("long").alias("_n")), "node", "_n")
+        return placed.select(F.lit(0).alias("piece"), "before", F.posexplode("syms").alias("i", "sym")).selectExpr("piece", "cast(before + i as long) as pos", "sym")
+    rows = lists.select(piece.alias("piece"), "node", F.posexplode(whole).alias("i", "sym"))
     return rows.selectExpr("piece", "row_number() over (partition by piece order by node, i) - 1 as pos", "sym")
 
 

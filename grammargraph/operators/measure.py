@@ -41,30 +41,32 @@ def huffman_bits(counts: list[int]) -> int:
 
 
 def hutucker_lengths(weights: list[int]) -> list[int]:
-    """Depths of the optimal order-preserving code: combine compatible pairs (only leaves block), then read off levels.
+    """Depths of the optimal order-preserving code.
 
-    Quadratic in the number of symbols; for the piece-sized alphabets of tests and measures.
+    The first neighbours whose outer weights do not fall become one, which moves left past all lighter ones;
+    the depths in the tree of these steps are those of an ordered one. Only the place where a step changed the
+    row is looked at again, so that most rows take little more than a step a symbol.
     """
     n = len(weights)
     if n < 2:
         return [1] * n
-    row: list[tuple[int, bool, list[int]]] = [(w, True, [i]) for i, w in enumerate(weights)]
-    depth = [0] * n
+    row, pairs, at = [(w, i) for i, w in enumerate(weights)], [], 1
     while len(row) > 1:
-        pick = None
-        for i in range(len(row)):
-            for j in range(i + 1, len(row)):
-                key = (row[i][0] + row[j][0], i, j)
-                if pick is None or key < pick:
-                    pick = key
-                if row[j][1]:
-                    break
-        _, i, j = pick
-        for leaf in row[i][2] + row[j][2]:
-            depth[leaf] += 1
-        row[i] = (row[i][0] + row[j][0], False, row[i][2] + row[j][2])
-        del row[j]
-    return depth
+        while at + 1 < len(row) and row[at - 1][0] > row[at + 1][0]:
+            at += 1
+        (a, left), (b, right) = row[at - 1 : at + 1]
+        del row[at - 1 : at + 1]
+        to = at - 1
+        while to and row[to - 1][0] < a + b:
+            to -= 1
+        row.insert(to, (a + b, n + len(pairs)))
+        pairs.append((left, right))
+        at = max(1, to - 1)
+    depth = [0] * (n + len(pairs))
+    for i in range(len(pairs) - 1, -1, -1):  # a pair is made after what it holds
+        for child in pairs[i]:
+            depth[child] = depth[n + i] + 1
+    return depth[:n]
 
 
 def timed(action: Callable[[], object]) -> tuple[object, float]:

@@ -11,12 +11,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grammargraph.functions import bits as bt
+from grammargraph.functions.flat import Flat
 from grammargraph.operators import codecs, pieces
 from grammargraph.operators.components import connected_components, materialise
 
 Neighbors = Callable[[DataFrame], DataFrame]
 #: Bytes of packed lists that the sequential depth-first search takes into one task.
 DFS_BYTES = 2 << 30
+#: Edges that a sequential search keeps decoded, 8 bytes each.
+DECODED = 50_000_000
 
 
 def of_edges(edges: DataFrame) -> Neighbors:
@@ -125,20 +128,20 @@ def search(packed: pieces.Packed, breadth: bool) -> DataFrame:
         rows = sorted(table.to_pylist(), key=lambda r: r["first_node"])
         opened = [(r["first_node"], codecs.nodes_of(*loaded), *loaded) for r in rows if (loaded := bt.load(r["blob"]))]
         firsts = [o[0] for o in opened]
-        kept: dict[int, dict[int, list[int]]] = {}
+        kept: dict[int, Flat] = {}
 
         def targets(v: int) -> list[int]:
             p = int(np.searchsorted(firsts, v, "right")) - 1
             if p < 0:
                 return []
-            if p not in kept:  # the piece in use stays decoded, as locality suggests
-                if len(kept) >= 4:
+            _, nodes, meta, arrays = opened[p]
+            if p not in kept:  # pieces stay decoded as long as there is room, the oldest go first
+                kept[p] = codec.read(meta, arrays, np.arange(len(nodes)))
+                while len(kept) > 1 and sum(len(x.values) for x in kept.values()) > DECODED:
                     kept.pop(next(iter(kept)))
-                _, nodes, meta, arrays = opened[p]
-                kept[p] = {}
-                for u, row in zip(nodes.tolist(), codec.read(meta, arrays, np.arange(len(nodes))).lists()):
-                    kept[p].setdefault(u, []).extend(row)  # a hub has several rows
-            return sorted(kept[p].get(v, []))
+            lists, low, high = kept[p], *np.searchsorted(nodes, [v, v + 1])
+            # a hub has several rows
+            return np.sort(lists.values[lists.offsets[low] : lists.offsets[high]]).tolist()
 
         seen: set[int] = set()
         node, number, parent = [], [], []

@@ -239,6 +239,35 @@ def wavelet_space(s: SparkSession, d: str) -> DataFrame:
     return side_by_side(_g5(s, d), named).select("variant", "bpe", "read_seconds", "lossless")
 
 
+@query("wavelet_access_g1")
+def wavelet_access_g1(s: SparkSession, d: str) -> DataFrame:
+    """Bits and seconds per symbol of direct access, eight random places at a time, to the gaps of each piece, per sampling."""
+    gapped = materialise(adjacency(s, d, "g1").select("node", lists.gap(F.col("syms")).cast("array<bigint>").alias("syms")))
+    samples = s.createDataFrame([(8,), (32,), (128,), (0,)], "sample int")  # 0: none
+    dealt = pieces.with_piece(gapped, pieces.cut(gapped, SIDE_EDGES, "stride")).crossJoin(F.broadcast(samples))
+
+    def run(tab):
+        import time
+
+        import pyarrow as pa
+
+        from grammargraph.functions.flat import Flat
+        from grammargraph.operators import wavelet
+
+        tab = tab.sort_by("node").combine_chunks()
+        sample, c = tab.column("sample")[0].as_py(), Flat.from_arrow(pa.concat_arrays(tab.column("syms").chunks)).values
+        tree, places = wavelet.build(c, sample or None), np.random.default_rng(1).integers(0, len(c), (200, 8))
+        same = all((tree.access(p) == c[p]).all() for p in places[:20])
+        began = time.perf_counter()
+        for p in places:
+            tree.access(p)
+        row = {"sample": pa.array([sample], pa.int32()), "symbols": [len(c)], "bits": [tree.bits()], "seconds": [(time.perf_counter() - began) / places.size], "lossless": [same]}
+        return pa.table(row)
+
+    parts = dealt.groupBy("sample", "piece").applyInArrow(run, "sample int, symbols long, bits long, seconds double, lossless boolean")
+    return materialise(parts.groupBy("sample").agg((F.sum("bits") / F.sum("symbols")).alias("bits_per_symbol"), F.avg("seconds").alias("seconds_per_access"), F.min("lossless").alias("lossless")))
+
+
 @query("hutucker_total")
 def hutucker_total(s: SparkSession, d: str) -> DataFrame:
     """C under zero-order codes as a share of its fixed width, and the whole structure's bits per edge with either list starts."""

@@ -179,10 +179,11 @@ def approx_distinct_pairs(s: SparkSession, d: str) -> DataFrame:
 
 @query("array_overlap_lists", "select distinct a.o_orderkey as o1, b.o_orderkey as o2 from orders a join orders b on a.o_custkey = b.o_custkey and a.o_orderkey < b.o_orderkey join lineitem x on x.l_orderkey = a.o_orderkey join lineitem y on y.l_orderkey = b.o_orderkey and x.l_partkey = y.l_partkey")
 def array_overlap_lists(s: SparkSession, d: str) -> DataFrame:
+    """Orders of one customer that share a part, met under the part they share."""
     owner = table(s, d, "orders", "o_orderkey", "o_custkey")
-    rows = adjacency(s, d, "g4").join(owner, F.col("node") == F.col("o_orderkey")).select("o_custkey", "node", "syms")
-    right = rows.select("o_custkey", F.col("node").alias("o2"), F.col("syms").alias("other"))
-    return rows.withColumnRenamed("node", "o1").join(right, "o_custkey").where("o1 < o2").where(F.arrays_overlap("syms", "other")).select("o1", "o2")
+    rows = adjacency(s, d, "g4").join(owner, F.col("node") == F.col("o_orderkey")).select("o_custkey", "node", F.explode("syms").alias("part"))
+    right = rows.withColumnRenamed("node", "o2")
+    return rows.withColumnRenamed("node", "o1").join(right, ["o_custkey", "part"]).where("o1 < o2").select("o1", "o2").distinct()
 
 
 @query("map_symbol_counts", "select user_id as node, event_type, count(*) as n from events group by 1, 2")
