@@ -203,6 +203,12 @@ def close_keys(sets: DataFrame, owners: DataFrame) -> DataFrame:
     return prints.select(F.explode(variant_keys(F.col("fp"))).alias("key"), "node", "n", "own")
 
 
+def sketches_allow(least: float) -> Column:
+    """False where a_sketch and b_sketch differ in more bits than sets of a_n and b_n elements that are so similar can differ in elements."""
+    apart = F.aggregate(F.zip_with("a_sketch", "b_sketch", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda total, x: total + x)
+    return apart <= (F.col("a_n") + F.col("b_n")) * ((1 - least) / (1 + least)) + 1e-6
+
+
 def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """The links (a, b, a_n, b_n) whose sets(node, sketch, s) of word runs have a Jaccard similarity of at least `least`.
 
@@ -210,9 +216,7 @@ def similar_pairs(links: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """
     for end in ("a", "b"):
         links = links.join(sets.select(F.col("node").alias(end), F.col("sketch").alias(f"{end}_sketch")), end)
-    apart = F.aggregate(F.zip_with("a_sketch", "b_sketch", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda total, x: total + x)
-    # of sets with n and m elements that are so similar, at most (n + m) (1 - least) / (1 + least) are in one only
-    near = links.where(apart <= (F.col("a_n") + F.col("b_n")) * ((1 - least) / (1 + least)) + 1e-6).select("a", "b")
+    near = links.where(sketches_allow(least)).select("a", "b")
     for end in ("a", "b"):
         near = near.join(sets.select(F.col("node").alias(end), F.col("s").alias(f"{end}_s")), end)
     shared = F.size(F.array_intersect("a_s", "b_s"))
@@ -224,7 +228,7 @@ def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: flo
 
     In each round the nodes of a key are compared with one of them, its hub: under their fingerprints' keys and
     under rare runs, then under rare runs again. That settles families of copies in linear time. Then every pair
-    that shares a rare key, is not known to be linked and may be similar by its numbers is compared.
+    that shares a rare key, still lies in two components and may be similar by its numbers and sketches is compared.
     """
     found = groups = None
     # what both hold is neither's own, so it is at most what the smaller one shares with any text
@@ -235,8 +239,8 @@ def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: flo
     def placed(keys: DataFrame) -> DataFrame:
         return keys.withColumn("at", F.col("node")) if groups is None else keys.join(groups, "node", "left").withColumn("at", F.coalesce("component", "node")).drop("component")
 
-    def ends(rows: DataFrame, end: str, source: str = "") -> DataFrame:
-        return rows.select("key", *[F.col(source + c).alias(f"{end}_{c}") for c in columns])
+    def ends(rows: DataFrame, end: str, source: str = "", sketch: bool = False) -> DataFrame:
+        return rows.select("key", *[F.col(source + c).alias(f"{end}_{c}") for c in (*columns, *(["sketch"] if sketch else []))])
 
     def open_keys(rows: DataFrame, turn: int) -> DataFrame:
         hub = F.min(F.struct(F.xxhash64(F.lit(turn), "node").alias("h"), *columns)).alias("hub")
@@ -255,17 +259,18 @@ def similar_links(close: DataFrame, rare: DataFrame, sets: DataFrame, least: flo
         pairs = with_hubs(rare, turn) if turn else with_hubs(close, turn).union(with_hubs(rare, turn)).distinct()
         links = scratch.keep(similar_pairs(scratch.keep(pairs), sets, least))
         found = links if found is None else found.union(links)
-        groups = scratch.keep(near_labels(found))
+        groups = scratch.keep(near_labels(found) if turn < ROUNDS - 1 else connected_components(found))
     rows = placed(rare)
-    rest = scratch.keep(rows.join(open_keys(rows, 0).select("key"), "key"))
-    joined = ends(rest, "a").join(ends(rest, "b"), "key").where("a_node < b_node")
+    rest = scratch.keep(rows.join(open_keys(rows, 0).select("key"), "key").join(sets.select("node", "sketch"), "node"))
+    sketched = [ends(rest, end, sketch=True) for end in ("a", "b")]
+    joined = sketched[0].join(sketched[1], "key").where((F.col("a_node") < F.col("b_node")) & possible & sketches_allow(least))
     return found.union(similar_pairs(fit(joined), sets, least))
 
 
 def near_labels(links: DataFrame) -> DataFrame:
     """(node, component): the smallest node within two links. Nodes with one label are surely linked, and a hub's nodes have one.
 
-    That settles families in two steps; whole components, which take more, are only needed at the end.
+    That settles families in two steps; whole components, which take more, are only needed before all pairs.
     """
     both = links.select(F.col("a").alias("node"), F.col("b").alias("other")).union(links.select("b", "a"))
     one = both.groupBy("node").agg(F.least("node", F.min("other")).alias("label"))
