@@ -65,8 +65,10 @@ def test_variant_orderings(spark):
 
 
 def test_dictionary_cap_moves_bits_from_memory_to_disk(spark):
-    rows = sorted(measures.tradeoff_dictionary(spark, SF).collect(), key=lambda r: r["rules"])
-    assert [r["disk_bpe"] for r in rows] == sorted((r["disk_bpe"] for r in rows), reverse=True)
+    every = sorted(measures.tradeoff_dictionary(spark, SF).collect(), key=lambda r: r["rules"])
+    for g in ("g2", "g6"):
+        rows = [r for r in every if r["graph"] == g]
+        assert len(rows) == 5 and [r["disk_bpe"] for r in rows] == sorted((r["disk_bpe"] for r in rows), reverse=True)
 
 
 def test_wavelet_space_falls_with_sampling(spark):
