@@ -1,9 +1,10 @@
 """SimHash near-duplicates through deletion-variant signatures.
 
 A fingerprint is cut into so few segments that, of two fingerprints within the distance, one segment
-differs in at most one bit. Every segment is indexed whole and under each one-bit wildcard; fingerprints
-that share an index key are compared. Keys shared by many fingerprints are not expanded into pairs: their
-fingerprints meet at stars of all one-bit neighbours, which is exact for a distance of two.
+differs in at most one bit. Every segment is indexed under each one-bit wildcard; fingerprints that share an
+index key are compared. One quarter of two such halves is equal, so a fingerprint travels once for each of its
+four quarters and the keys are made where it arrives. Keys shared by many fingerprints are not expanded into
+pairs: their fingerprints meet at stars of all one-bit neighbours, which is exact for a distance of two.
 
 Similarity of sets of word runs has no fingerprints: similar_groups finds every pair by exact sieves.
 """
@@ -75,30 +76,94 @@ def variant_keys(fp: Column) -> Column:
     return F.array(*keys)
 
 
-def one_bit_stars(fp: Column) -> Column:
-    """fp and its 64 one-bit neighbours; two fingerprints differ in at most 2 bits if and only if they share one."""
-    return F.array(fp, *[fp.bitwiseXOR(F.lit(_signed(1 << bit)).cast("long")) for bit in range(64)])
+def _pairs_near(fp: np.ndarray, key: np.ndarray, pairwise: int, full: np.ndarray) -> list[np.ndarray]:
+    """(i, j) of the rows that share a key and differ in at most 2 bits; rows of keys of over pairwise rows are marked in full."""
+    order = np.argsort(key, kind="stable")
+    starts = np.flatnonzero(np.concatenate((np.ones(min(1, len(key)), bool), key[order[1:]] != key[order[:-1]])))
+    sizes = np.diff(np.append(starts, len(key)))
+    full[order[np.repeat(sizes > pairwise, sizes)]] = True
+    left = np.repeat(sizes, sizes) - np.arange(len(key)) + np.repeat(starts, sizes) - 1  # rows of the key behind each
+    left[np.repeat(sizes > pairwise, sizes)] = 0
+    found, at = [], np.flatnonzero(left)
+    for step in range(1, pairwise):
+        at = at[left[at] >= step]
+        if not len(at):
+            break
+        i, j = order[at], order[at + step]
+        close = np.bitwise_count(fp[i] ^ fp[j]) <= 2
+        found.append(np.column_stack((i[close], j[close])))
+    return found
 
 
-def links_within_two(distinct: DataFrame, pairwise: int = PAIRWISE) -> DataFrame:
+#: Stars that a task sorts at a time, 16 bytes each.
+STARS = 4_000_000
+
+
+def _starred(fp: np.ndarray, node: np.ndarray) -> list[np.ndarray]:
+    """Links of nodes to the smallest one at each of their stars: the fingerprint and its 64 one-bit neighbours.
+
+    Two fingerprints differ in at most 2 bits if and only if they share a star; a star itself is no node.
+    """
+    flips = np.append(np.uint64(1) << np.arange(64, dtype=np.uint64), np.uint64(0))
+    parts, found = -(-65 * len(fp) // STARS), []
+    order = np.argsort(node, kind="stable")
+    fp, node = fp[order], node[order]
+    for part in range(parts):
+        stars, rows = [], []
+        for flip in flips:
+            star = fp ^ flip
+            mine = np.flatnonzero((star * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(32)) % np.uint64(parts) == part)
+            stars.append(star[mine])
+            rows.append(mine)
+        star, row = np.concatenate(stars), np.concatenate(rows)
+        by = np.lexsort((row, star))
+        star, row = star[by], row[by]
+        starts = np.flatnonzero(np.concatenate((np.ones(min(1, len(star)), bool), star[1:] != star[:-1])))
+        least = np.repeat(row[starts], np.diff(np.append(starts, len(star))))
+        found.append(np.unique(np.column_stack((node[row], node[least]))[row != least], axis=0))
+    return found
+
+
+def _near(pairwise: int) -> Callable:
+    def run(batches):
+        columns = [[batch.column(i).to_numpy() for i in range(3)] for batch in batches if batch.num_rows]
+        if not columns:
+            return
+        fp, node, q = (np.concatenate(x) for x in zip(*columns))
+        fp, full, links = fp.view(np.uint64), np.zeros(len(fp), bool), []
+        # the quarter that q shares stays whole, its neighbour in the half is made the wildcards of
+        q = q.astype(np.uint64)
+        fixed, free = ((fp >> (q ^ np.uint64(x)) * np.uint64(16)) & np.uint64(0xFFFF) for x in (0, 1))
+        base = (q << np.uint64(32)) | (fixed << np.uint64(16))
+        for bit in range(16):
+            found = _pairs_near(fp, base | (free & np.uint64(0xFFFF & ~(1 << bit))), pairwise, full)
+            if found:
+                links.append(np.unique(node[np.concatenate(found)], axis=0))
+        if full.any():
+            some, first = np.unique(fp[full], return_index=True)
+            links += _starred(some, node[full][first])
+        if links:
+            a, b = np.unique(np.sort(np.concatenate(links), axis=1), axis=0).T
+            yield pa.RecordBatch.from_pydict({"a": pa.array(b, pa.int64()), "b": pa.array(a, pa.int64())})
+
+    return run
+
+
+#: Rows (a fingerprint has four) of a task that compares them.
+NEAR_ROWS = 80_000
+
+
+def links_within_two(distinct: DataFrame, pairwise: int = PAIRWISE, width: int = 0) -> DataFrame:
     """Links (a, b) between the nodes of distinct(fp, node) that join exactly the components of distance <= 2.
 
-    Keys with one fingerprint go; keys with up to pairwise fingerprints are expanded and verified; the
-    fingerprints of fuller keys are linked to the smallest fingerprint at each of their one-bit stars.
+    Of two such fingerprints a half differs in at most one bit, so one of its quarters is equal: rows are dealt
+    out by each quarter, to width tasks, and meet there under the wildcards of its neighbour. Keys with up to
+    pairwise fingerprints are expanded and verified; the fingerprints of fuller keys are linked to the smallest
+    one at each of their one-bit stars.
     """
-    close = lambda x, y: F.bit_count(F.col(x).bitwiseXOR(F.col(y))) <= 2
-    keyed = distinct.select("fp", "node", F.explode(variant_keys(F.col("fp"))).alias("key"))
-    entry = F.struct("fp", "node")
-    shared = cut(keyed.groupBy("key").agg(F.count("*").alias("n"), F.min(entry).alias("lo"), F.max(entry).alias("hi")).where("n > 1"))
-    twos = shared.where("n = 2").select(F.col("lo.fp").alias("f"), F.col("lo.node").alias("a"), F.col("hi.fp").alias("g"), F.col("hi.node").alias("b")).where(close("f", "g"))
-    few = salted_lookup(keyed, shared.where(f"n > 2 and n <= {pairwise}").select("key"), ["key"], F.col("fp"))
-    some = few.select("key", F.col("fp").alias("f"), F.col("node").alias("a")).join(few.select("key", F.col("fp").alias("g"), F.col("node").alias("b")), "key").where("f < g").where(close("f", "g"))
-    full = salted_lookup(keyed, shared.where(f"n > {pairwise}").select("key"), ["key"], F.col("fp")).select("fp", "node").distinct()
-    stars = full.select("fp", "node", F.explode(one_bit_stars(F.col("fp"))).alias("star"))
-    # each fingerprint hangs on the smallest one at its star; the star itself is no node
-    centres = stars.groupBy("star").agg(F.min(entry).alias("lo"), F.count("*").alias("n")).where("n > 1").select("star", F.col("lo.node").alias("b"))
-    starred = salted_lookup(stars, centres, ["star"], F.col("fp")).where("node <> b").select(F.col("node").alias("a"), "b")
-    return twos.select("a", "b").union(some.select("a", "b")).union(starred).distinct()
+    width = width or int(distinct.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = distinct.select("fp", F.col("node").cast("long").alias("node"), F.posexplode(F.array(*[F.shiftrightunsigned("fp", 16 * q).bitwiseAND(F.lit(0xFFFF)) for q in range(4)])).alias("q", "part"))
+    return dealt.repartition(width, "q", "part").select("fp", "node", "q").mapInArrow(_near(pairwise), "a long, b long").distinct()
 
 
 def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -110,10 +175,10 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, id_col: str = "doc_id"
     """
     marked = cut(fingerprints(docs, size, id_col, text_col))
     distinct = cut(marked.groupBy("fp").agg(F.min(id_col).alias("node")))
-    # each row is about to become its 66 index keys, so rows are dealt out by number and not by their bytes
-    width = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), distinct.count() // 20_000)
-    groups = connected_components(links_within_two(distinct.where("node is not null").repartition(width, "fp")))
-    named = distinct.join(groups, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
+    # a row's work is in its wildcards, so rows are dealt out by number and not by their bytes
+    width = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 4 * distinct.count() // NEAR_ROWS)
+    groups = connected_components(links_within_two(distinct.where("node is not null"), width=width))
+    named = distinct.join(groups, "node", "left").select("fp", F.coalesce(F.col("component").cast(distinct.schema["node"].dataType), "node").alias("component_id"))
     return salted_lookup(marked, named, ["fp"], F.coalesce(F.col(id_col), F.lit(-1)), 8)
 
 

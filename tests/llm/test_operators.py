@@ -185,6 +185,26 @@ def test_links_join_exactly_the_components(spark, pairwise):
     assert {i: groups.get(i, i) for i in first.values()} == plain_groups({i: prints[i] for i in first.values()})
 
 
+def test_links_travel_by_quarters_and_not_by_keys(spark):
+    """A fingerprint is shuffled once a quarter; its keys, 66 rows before, are made where it arrives."""
+    from pyspark.sql import functions as F
+
+    links = simhash.links_within_two(spark.range(100).select(F.xxhash64("id").alias("fp"), F.col("id").alias("node")))
+    plan = links._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Generate") == 1 and plan.count("posexplode(array(") == 1 and "Join" not in plan and plan.count("65535") == 4
+
+
+def test_many_stars_are_sorted_in_parts(monkeypatch):
+    rng = np.random.default_rng(3)
+    centre = rng.integers(0, 1 << 62, 3, dtype=np.uint64)
+    fp = np.unique(centre[rng.integers(0, 3, 400)] ^ (np.uint64(1) << rng.integers(0, 64, 400, dtype=np.uint64)) ^ (np.uint64(1) << rng.integers(0, 64, 400, dtype=np.uint64)))
+    whole = simhash._starred(fp, np.arange(len(fp)))
+    monkeypatch.setattr(simhash, "STARS", 1000)
+    parts = simhash._starred(fp, np.arange(len(fp)))
+    assert len(whole) == 1 and len(parts) > 20
+    assert (np.unique(np.concatenate(parts), axis=0) == whole[0]).all()
+
+
 def test_simhash_edge_cases(odd, nothing):
     rows = simhash.near_duplicate_groups(odd, size=3).collect()
     assert len(rows) == odd.count()
