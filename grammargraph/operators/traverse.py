@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from array import array
 from collections import deque
 from collections.abc import Callable
 
@@ -18,8 +19,8 @@ from grammargraph.operators.components import connected_components, materialise
 Neighbors = Callable[[DataFrame], DataFrame]
 #: Bytes of packed lists that the sequential depth-first search takes into one task.
 DFS_BYTES = 2 << 30
-#: Edges that a sequential search keeps decoded, 8 bytes each.
-DECODED = 50_000_000
+#: Edges that a sequential search takes decoded, 4 bytes each; of larger graphs it keeps so many and decodes pieces again.
+DECODED = 400_000_000
 
 
 def of_edges(edges: DataFrame) -> Neighbors:
@@ -119,49 +120,120 @@ def search(packed: pieces.Packed, breadth: bool) -> DataFrame:
     The order is sequential by nature, so the packed lists (not the edges) go into one task; above DFS_BYTES
     it is refused. Targets that have no list of their own are visited as leaves.
     """
-    total = packed.blobs.select(F.sum(F.length("blob"))).first()[0] or 0
-    if total > DFS_BYTES:
+    total, m = packed.blobs.select(F.sum(F.length("blob")), F.sum("edges")).first()
+    if (total or 0) > DFS_BYTES:
         raise ValueError(f"{total} bytes of packed lists: too many for a sequential search, use bfs() from given sources")
-    codec = packed.codec
+    codec, whole = packed.codec, (m or 0) <= DECODED
 
     def run(table: pa.Table) -> pa.Table:
         rows = sorted(table.to_pylist(), key=lambda r: r["first_node"])
         opened = [(r["first_node"], codecs.nodes_of(*loaded), *loaded) for r in rows if (loaded := bt.load(r["blob"]))]
-        firsts = [o[0] for o in opened]
-        kept: dict[int, Flat] = {}
-
-        def targets(v: int) -> list[int]:
-            p = int(np.searchsorted(firsts, v, "right")) - 1
-            if p < 0:
-                return []
-            _, nodes, meta, arrays = opened[p]
-            if p not in kept:  # pieces stay decoded as long as there is room, the oldest go first
-                kept[p] = codec.read(meta, arrays, np.arange(len(nodes)))
-                while len(kept) > 1 and sum(len(x.values) for x in kept.values()) > DECODED:
-                    kept.pop(next(iter(kept)))
-            lists, low, high = kept[p], *np.searchsorted(nodes, [v, v + 1])
-            # a hub has several rows
-            return np.sort(lists.values[lists.offsets[low] : lists.offsets[high]]).tolist()
-
-        seen: set[int] = set()
-        node, number, parent = [], [], []
-        for root in [v for o in opened for v in o[1].tolist()]:
-            waiting = deque([(root, None)])
-            while waiting:
-                v, up = waiting.popleft() if breadth else waiting.pop()
-                if v in seen:
-                    continue
-                seen.add(v)
-                node.append(v)
-                number.append(len(number))
-                parent.append(up)
-                waiting.extend((w, v) for w in (targets(v) if breadth else reversed(targets(v))) if w not in seen)
-        return pa.table({"node": pa.array(node, pa.int64()), "number": pa.array(number, pa.int64()), "parent": pa.array(parent, pa.int64())})
+        node, parent, names = _ordered(codec, opened, breadth) if whole else _walked(codec, opened, breadth)
+        above = np.array(parent, np.int64)
+        up = pa.array(names[above] if len(names) else above, pa.int64(), mask=above < 0)
+        return pa.table({"node": pa.array(names[node], pa.int64()), "number": pa.array(np.arange(len(node)), pa.int64()), "parent": up})
 
     one = packed.blobs.select(F.lit(0).alias("g"), "first_node", "blob")
     return one.groupBy("g").applyInArrow(run, "node long, number long, parent long")
 
 
+def _numbered(codec, opened: list) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(names, roots, offsets, targets): all lists decoded, nodes as places in the sorted names, targets rising."""
+    names = np.unique(np.concatenate([np.empty(0, np.int64), *[nodes for _, nodes, _, _ in opened]]))
+    parts = []
+    for _, nodes, meta, arrays in opened:
+        lists = codec.read(meta, arrays, np.arange(len(nodes)))
+        seen, place = np.unique(lists.values, return_inverse=True)
+        parts.append((nodes, lists.sizes, seen, place.astype(np.int32)))
+        names = np.union1d(names, seen)
+    size, targets, roots = np.zeros(len(names), np.int64), [], []
+    for i, (nodes, sizes, seen, place) in enumerate(parts):
+        source, target = np.searchsorted(names, nodes), np.searchsorted(names, seen).astype(np.int32)[place]
+        np.add.at(size, source, sizes)  # a hub has several rows
+        owner = np.repeat(source, sizes)
+        if ((owner[1:] == owner[:-1]) & (target[1:] < target[:-1])).any():
+            target = target[np.lexsort((target, owner))]
+        targets.append(target)
+        roots.append(source)
+        parts[i] = None
+    join = lambda x: np.concatenate(x) if x else np.empty(0, np.int32)
+    return names, join(roots), np.concatenate(([0], np.cumsum(size))), join(targets)
+
+
+def _ordered(codec, opened: list, breadth: bool) -> tuple:
+    """(order, parents, names) of a search over numbered nodes: places in names, -1 above a root."""
+    names, roots, offsets, targets = _numbered(codec, opened)
+    ends, flat = array("q", offsets.tobytes()), array("i", targets.tobytes())
+    del targets
+    seen, order, parent = bytearray(len(names)), array("i"), array("i")
+    for root in array("i", roots.astype(np.int32).tobytes()):
+        if seen[root]:
+            continue
+        seen[root] = 1
+        at = len(order)
+        order.append(root)
+        parent.append(-1)
+        if breadth:
+            while at < len(order):
+                v = order[at]
+                at += 1
+                for w in flat[ends[v] : ends[v + 1]]:
+                    if not seen[w]:
+                        seen[w] = 1
+                        order.append(w)
+                        parent.append(v)
+            continue
+        path, rest = [root], [iter(flat[ends[root] : ends[root + 1]])]
+        while path:
+            v = path[-1]
+            for w in rest[-1]:
+                if not seen[w]:
+                    seen[w] = 1
+                    order.append(w)
+                    parent.append(v)
+                    if ends[w] < ends[w + 1]:
+                        path.append(w)
+                        rest.append(iter(flat[ends[w] : ends[w + 1]]))
+                        break
+            else:
+                path.pop()
+                rest.pop()
+    return np.frombuffer(order, np.int32), np.frombuffer(parent, np.int32), names
+
+
+def _walked(codec, opened: list, breadth: bool) -> tuple:
+    """The same over nodes by name, for lists that a task cannot hold decoded."""
+    firsts = [o[0] for o in opened]
+    kept: dict[int, Flat] = {}
+
+    def targets(v: int) -> list[int]:
+        p = int(np.searchsorted(firsts, v, "right")) - 1
+        if p < 0:
+            return []
+        _, nodes, meta, arrays = opened[p]
+        if p not in kept:  # pieces stay decoded as long as there is room, the oldest go first
+            kept[p] = codec.read(meta, arrays, np.arange(len(nodes)))
+            while len(kept) > 1 and sum(len(x.values) for x in kept.values()) > DECODED:
+                kept.pop(next(iter(kept)))
+        lists, low, high = kept[p], *np.searchsorted(nodes, [v, v + 1])
+        # a hub has several rows
+        return np.sort(lists.values[lists.offsets[low] : lists.offsets[high]]).tolist()
+
+    number: dict[int, int] = {}
+    parent: list[int] = []
+    for root in [v for o in opened for v in o[1].tolist()]:
+        waiting = deque([(root, -1)])
+        while waiting:
+            v, up = waiting.popleft() if breadth else waiting.pop()
+            if v in number:
+                continue
+            number[v] = len(number)
+            parent.append(up)
+            waiting.extend((w, number[v]) for w in (targets(v) if breadth else reversed(targets(v))) if w not in number)
+    names = np.fromiter(number, np.int64, len(number))
+    return np.arange(len(names)), parent, names
+
+
 def induced(edges: DataFrame, nodes: DataFrame) -> DataFrame:
     """Edges with both ends in nodes(node)."""
     return edges.join(nodes.select(F.col("node").alias("src")), "src", "left_semi").join(nodes.select(F.col("node").alias("dst")), "dst", "left_semi")
